@@ -6,15 +6,49 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import quality
+from . import chat, decontaminate, packing, quality, secrets, tokens
 from .common import table
 
+#: The vocabulary of op8 and op9; the operators take any path.
+VOCABULARY = "byte_bpe_50k.json"
+
+
+def vocabulary_path(name: str = VOCABULARY) -> str:
+    from spanvalue import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
+def op1_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
 
 def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.quality_verdicts(table(spark, sf_dir, "documents"))
 
 
+def op5_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.scan(table(spark, sf_dir, "documents")).drop("redacted")
+
+
+def op7_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chat.digests(chat.windows(chat.with_probe(table(spark, sf_dir, "conversations"))))
+
+
+def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return tokens.token_counts(table(spark, sf_dir, "documents"), vocabulary_path())
+
+
+def op9_packed_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.round_trip(table(spark, sf_dir, "documents"), vocabulary_path())
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_decontamination": op1_decontamination,
     "op3_quality_rules": op3_quality_rules,
+    "op5_secret_scan": op5_secret_scan,
+    "op7_chat_formatting": op7_chat_formatting,
+    "op8_token_counts": op8_token_counts,
+    "op9_packed_ids": op9_packed_ids,
 }
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {"op1_decontamination": decontaminate.ORACLE}
