@@ -190,4 +190,6 @@ def keep_good(docs: DataFrame, text: str = "text", threshold: float = 0.5) -> Da
     """The documents that pass, with their own columns. The features are computed once to
     fit and once to filter: cheaper than moving whole texts through a join."""
     model = fit(features(docs.select(text), text))
-    return judge(features(docs, text), model, threshold).filter("kept").select(*[F.col(f"`{c}`") for c in docs.columns])
+    # the row number keeps the optimiser from copying the features into the filter
+    featured = features(docs, text).withColumn("_row", F.monotonically_increasing_id())
+    return judge(featured, model, threshold).filter(F.col("kept") & (F.col("_row") >= 0)).select(*[F.col(f"`{c}`") for c in docs.columns])
