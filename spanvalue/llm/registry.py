@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat, decontaminate, packing, quality, secrets, tokens
+from . import chat, decontaminate, lines, mixing, packing, quality, secrets, tokens
 from .common import table
 
 #: The vocabulary of op8 and op9; the operators take any path.
@@ -23,6 +23,10 @@ def op1_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lines.report(table(spark, sf_dir, "documents"))
+
+
 def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.quality_verdicts(table(spark, sf_dir, "documents"))
 
@@ -43,12 +47,22 @@ def op9_packed_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.round_trip(table(spark, sf_dir, "documents"), vocabulary_path())
 
 
+def op10_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.report(table(spark, sf_dir, "documents"), mixing.DEFAULT)
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_decontamination": op1_decontamination,
+    "op2_line_dedup": op2_line_dedup,
     "op3_quality_rules": op3_quality_rules,
     "op5_secret_scan": op5_secret_scan,
     "op7_chat_formatting": op7_chat_formatting,
     "op8_token_counts": op8_token_counts,
     "op9_packed_ids": op9_packed_ids,
+    "op10_source_mixing": op10_source_mixing,
+}
+ORACLES: dict[str, str] = {
+    "op1_decontamination": decontaminate.ORACLE,
+    "op2_line_dedup": lines.ORACLE,
+    "op10_source_mixing": mixing.ORACLE,
 }
-ORACLES: dict[str, str] = {"op1_decontamination": decontaminate.ORACLE}
