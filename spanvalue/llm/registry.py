@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat, decontaminate, lines, mixing, packing, quality, secrets, tokens
+from . import chat, decontaminate, lines, mixing, packing, pii, quality, secrets, tokens
 from .common import table
 
 #: The vocabulary of op8 and op9; the operators take any path.
@@ -35,6 +35,10 @@ def op5_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.scan(table(spark, sf_dir, "documents")).drop("redacted")
 
 
+def op6_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.scan(table(spark, sf_dir, "documents")).drop("redacted")
+
+
 def op7_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.digests(chat.windows(chat.with_probe(table(spark, sf_dir, "conversations"))))
 
@@ -56,6 +60,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_line_dedup": op2_line_dedup,
     "op3_quality_rules": op3_quality_rules,
     "op5_secret_scan": op5_secret_scan,
+    "op6_personal_data": op6_personal_data,
     "op7_chat_formatting": op7_chat_formatting,
     "op8_token_counts": op8_token_counts,
     "op9_packed_ids": op9_packed_ids,
