@@ -46,14 +46,14 @@ def benchmark_windows(benchmark: DataFrame, item: str = "item_id", text: str = "
     return one.groupBy("k", "window").agg(F.array_sort(F.collect_set("item")).alias("items")).withColumn("h", F.xxhash64("window"))
 
 
-def scan(docs: DataFrame, benchmark: DataFrame, text: str = "text", item: str = "item_id", size: int = 10, max_broadcast: int = 500_000) -> DataFrame:
-    """One row per input row: its columns, ``n_words``, ``hits`` (word position, window
+def scan(docs: DataFrame, benchmark: DataFrame, text: str = "text", item: str = "item_id", size: int = 10, max_broadcast: int = 500_000, keep: list[str] | None = None) -> DataFrame:
+    """One row per input row: its columns (or those in ``keep``), ``n_words``, ``hits`` (word position, window
     length; sorted) and ``items`` (ids of items with an occurring window, sorted strings)."""
     windows = cut(benchmark_windows(benchmark, item, text if text in benchmark.columns else "text", size))
     known = windows.groupBy("k").count().collect()  # at most ``size`` rows
     lengths = sorted(r["k"] for r in known) or [size]
     blocks = max(1, -(-sum(r["count"] for r in known) // max_broadcast))
-    columns = list(docs.columns)
+    columns = list(docs.columns) if keep is None else keep
     rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in columns]).alias("_row"), F.monotonically_increasing_id().alias("_r"), normal_words(text_of(text)).alias("_w"))
     n = F.size("_w")
     hashed = rows.select("_row", "_r", "_w", n.alias("_n"), F.concat(*[_window_hashes(F.col("_w"), n, k) for k in lengths]).alias("_h"))
@@ -130,7 +130,7 @@ def remove_spans(docs: DataFrame, benchmark: DataFrame, text: str = "text", **op
 
 def report(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", text: str = "text", **options) -> DataFrame:
     """Per document: n_words, n_hit, n_items, items_sha256, contaminated."""
-    found = scan(docs.select(key, text), benchmark, text=text, **options)
+    found = scan(docs, benchmark, text=text, keep=[key], **options)
     n_hit = covered_words(F.col("hits"))
     return found.select(
         key, "n_words", n_hit.alias("n_hit"), F.size("items").cast("long").alias("n_items"),
