@@ -10,22 +10,27 @@ from __future__ import annotations
 
 import heapq
 import json
-from collections.abc import Iterator
-
 import regex
 
-_BOUND = regex.compile(r"\s ")
+# White space, which before a space forbids the plain cut.
+_GAPS = [c + " " for c in " \n\t\r\x0b\x0c"]
+_WIDE_GAPS = [c + " " for c in "\x85\xa0\u1680\u2000\u2001\u2002\u2003\u2004\u2005\u2006\u2007\u2008\u2009\u200a\u2028\u2029\u202f\u205f\u3000"]
 _SPLIT = regex.compile(r"(?<=\S) ")
 
 # The pre-tokenising pattern of the byte-level vocabulary.
 PIECES = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 
 
+def _plain_cut(text: str) -> bool:
+    """Every space of the text follows a character that is no white space."""
+    if text[:1] == " " or any(g in text for g in _GAPS):
+        return False
+    return text.isascii() or not any(g in text for g in _WIDE_GAPS)
+
+
 def chunks(text: str) -> list[str]:
     """Pieces of ``text`` without the space that each but the first begins with."""
-    if " " in text and _BOUND.search(text) is None and text[0] != " ":
-        return text.split(" ")
-    return _SPLIT.split(text)
+    return text.split(" ") if _plain_cut(text) else _SPLIT.split(text)
 
 
 def byte_symbols() -> dict[int, str]:
@@ -126,52 +131,75 @@ class TokenCounter:
 class CachedEncoder:
     """Ids of texts by the tokenizers library, remembered by piece and chunk as bytes of little-endian unsigned 32-bit ids."""
 
-    def __init__(self, path: str, limit: int = 700_000):
+    def __init__(self, path: str, limit: int = 700_000, piece_limit: int = 1_000_000):
         import os
 
+        import numpy as np
+
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        self.library, self.limit = Tokenizer.from_file(path), limit
+        self.library, self.limit, self.piece_limit = Tokenizer.from_file(path), limit, piece_limit
         self.size = self.library.get_vocab_size()
+        self.lengths = np.zeros(self.size, dtype=np.int64)  # bytes of each token: a symbol stands for a byte
+        for token, i in self.library.get_vocab().items():
+            self.lengths[i] = len(token)
         self.special = [t.content for t in self.library.get_added_tokens_decoder().values()]
         self.pieces = regex.compile(PIECES)
         self.of_piece: dict[str, bytes] = {}
         self.of_chunk: dict[str, bytes] = {}
 
-    def _library(self, texts: list[str]) -> Iterator[bytes]:
+    def _library(self, texts: list[str]) -> list[bytes]:
+        """Ids of pieces. Pieces that begin with a space and a non-space are encoded in one text, as they cannot merge; token lengths tell them apart."""
         import numpy as np
 
-        for e in self.library.encode_batch_fast(texts, add_special_tokens=False):
-            yield np.array(e.ids, dtype="<u4").tobytes()
+        out: dict[int, bytes] = {}
+        joined = [i for i, t in enumerate(texts) if len(t) > 1 and t[0] == " " and not t[1].isspace() and not any(s in t for s in self.special)]
+        if joined:
+            (e,) = self.library.encode_batch_fast(["".join([texts[i] for i in joined])], add_special_tokens=False)
+            ids = np.array(e.ids, dtype="<u4")
+            ends = np.searchsorted(np.cumsum(self.lengths[ids]), np.cumsum([len(texts[i].encode()) for i in joined])) + 1
+            raw, at = ids.tobytes(), 0
+            for i, end in zip(joined, (4 * ends).tolist(), strict=True):
+                out[i] = raw[at:end]
+                at = end
+        rest = [i for i in range(len(texts)) if i not in out]
+        for i, e in zip(rest, self.library.encode_batch_fast([texts[i] for i in rest], add_special_tokens=False), strict=True):
+            out[i] = np.array(e.ids, dtype="<u4").tobytes()
+        return [out[i] for i in range(len(texts))]
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Ids of each text."""
         if len(self.of_chunk) > self.limit:
             self.of_chunk.clear()
-        if len(self.of_piece) > self.limit:
+        if len(self.of_piece) > self.piece_limit:
             self.of_piece.clear()
         known, pieces = self.of_chunk, self.of_piece
         odd = {i for i, t in enumerate(texts) if any(s in t for s in self.special)}
-        cut = [None if i in odd or not t else chunks(t) for i, t in enumerate(texts)]
+        found: list[tuple[list[str], list[str], list[bytes | None]] | None] = []
         fresh: set[str] = set()
-        for c in cut:
-            if c:
-                fresh.update(c[1:])
-        made = {c: self.pieces.findall(" " + c) for c in fresh if c not in known}
-        first = [self.pieces.findall(c[0]) if c else [] for c in cut]
+        for i, t in enumerate(texts):
+            if i in odd or not t:
+                found.append(None)
+                continue
+            head, *rest = chunks(t)
+            have = list(map(known.get, rest))
+            if None in have:
+                fresh.update([c for c, v in zip(rest, have, strict=True) if v is None])
+            found.append((self.pieces.findall(head), rest, have))
+        made = {c: self.pieces.findall(" " + c) for c in fresh}
         want = {p for ps in made.values() for p in ps if p not in pieces}
-        want.update(p for ps in first for p in ps if p not in pieces)
-        want = list(want)
-        pieces.update(zip(want, self._library(want), strict=True))
+        want.update(p for f in found if f for p in f[0] if p not in pieces)
+        ordered = list(want)
+        pieces.update(zip(ordered, self._library(ordered), strict=True))
         for c, ps in made.items():
             known[c] = b"".join([pieces[p] for p in ps])
         out = []
-        for i, c in enumerate(cut):
-            if i in odd:
-                out.append(next(self._library([texts[i]])))
-            elif not c:
-                out.append(b"")
+        for i, f in enumerate(found):
+            if f is None:
+                out.append(self._library([texts[i]])[0] if i in odd else b"")
             else:
-                out.append(b"".join([*[pieces[p] for p in first[i]], *map(known.__getitem__, c[1:])]))
+                head, rest, have = f
+                have = list(map(known.__getitem__, rest)) if None in have else have
+                out.append(b"".join([*[pieces[p] for p in head], *have]))
         return out
