@@ -72,7 +72,9 @@ def segment_pieces(rel: DataFrame, step: int = 4) -> DataFrame:
     cut = rel.select("id", "lo", "hi", "value", cell)
     x1, x2 = F.greatest("lo", F.shiftleft("cell", step)), F.least("hi", F.shiftleft("cell", step) + (1 << step) - 1)
     keyed = cut.withColumns({"first": zorder(x1, F.col("value")) + 1, "last": zorder(x2, F.col("value")) + 1})
-    return keyed.withColumn("node", fork_node(F.col("first"), F.col("last")))
+    from ..plans.shared import cut as materialise
+
+    return materialise(keyed.withColumn("node", fork_node(F.col("first"), F.col("last"))))  # an index of its own
 
 
 def spatial_segments(pieces: DataFrame, q: CombinedQuery, bits: int, max_runs: int = 32) -> DataFrame:
