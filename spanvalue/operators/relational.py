@@ -7,6 +7,8 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -70,7 +72,7 @@ TEXTS: dict[str, str | tuple[str, str]] = {
     "win_dense_rank": "SELECT id, dense_rank() OVER (PARTITION BY value ORDER BY lo) AS r FROM @ship_supp t",
     "win_row_number": "SELECT id, row_number() OVER (PARTITION BY value ORDER BY lo, id) AS r FROM @ship_supp t",
     "win_ntile": "SELECT id, ntile(4) OVER (PARTITION BY value ORDER BY lo, id) AS r FROM @ship_supp t",
-    "win_percent_rank": "SELECT id, round(percent_rank() OVER (PARTITION BY value ORDER BY lo), 6) AS r, round(cume_dist() OVER (PARTITION BY value ORDER BY lo), 6) AS c FROM @ship_supp t",
+    "win_percent_rank": "SELECT id, percent_rank() OVER (PARTITION BY value ORDER BY lo) AS r, cume_dist() OVER (PARTITION BY value ORDER BY lo) AS c FROM @ship_supp t",
     "win_lag_lead": "SELECT event_id, lag(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS a, lead(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS b FROM #events e",
     "win_rows_frame": "SELECT id, CAST(sum(hi - lo) OVER (PARTITION BY value ORDER BY lo, id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS BIGINT) AS s FROM @ship_supp t",
     "win_range_frame": "SELECT id, count(*) OVER (PARTITION BY value ORDER BY lo RANGE BETWEEN 7 PRECEDING AND 7 FOLLOWING) AS n FROM @ship_supp t",
@@ -96,7 +98,7 @@ TEXTS: dict[str, str | tuple[str, str]] = {
     "fn_bits": ("SELECT id, lo & hi AS a, lo | hi AS o, lo ^ hi AS x, shiftright(hi, 3) AS r, shiftleft(lo, 2) AS l, CAST(bit_count(hi) AS BIGINT) AS c FROM @ship t", "SELECT id, lo & hi AS a, lo | hi AS o, xor(lo, hi) AS x, hi >> 3 AS r, lo << 2 AS l, CAST(bit_count(hi) AS BIGINT) AS c FROM @ship t"),
     "fn_string": "SELECT p_partkey, upper(p_brand) AS u, length(p_brand) AS n, substring(p_brand, 1, 5) AS s, lpad(p_brand, 12, '*') AS l, concat_ws('/', p_brand, CAST(p_size AS VARCHAR(9))) AS c FROM #part p",
     "fn_array": ("SELECT vec_id, round(aggregate(transform(embedding, x -> CAST(x AS DOUBLE) * x), 0D, (a, x) -> a + x), 4) AS n, size(filter(embedding, x -> x > 0)) AS p FROM #embeddings e", "SELECT vec_id, round(list_sum(list_transform(embedding, lambda x: CAST(x AS DOUBLE) * x)), 4) AS n, CAST(len(list_filter(embedding, lambda x: x > 0)) AS INTEGER) AS p FROM embeddings e"),
-    "fn_map": ("SELECT p_partkey, element_at(map_from_entries(array(struct('size', p_size), struct('key', CAST(p_partkey AS INT)))), 'size') AS s FROM #part p", "SELECT p_partkey, p_size AS s FROM part p"),
+    "fn_map": ("SELECT p_partkey, element_at(map_from_entries(array(struct('size' AS k, p_size AS v), struct('key' AS k, CAST(p_partkey AS INT) AS v))), 'size') AS s FROM #part p", "SELECT p_partkey, p_size AS s FROM part p"),
     "fn_struct": ("SELECT id, s.a AS a, s.b - s.a AS len FROM (SELECT id, named_struct('a', lo, 'b', hi) AS s FROM @ship t) x", "SELECT id, lo AS a, hi - lo AS len FROM @ship t"),
     "fn_json": ("SELECT event_id, CAST(get_json_object(props, '$.k') AS BIGINT) AS k FROM #events e", "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events e"),
     "fn_decimal": "SELECT o_orderkey, CAST(CAST(o_totalprice AS DECIMAL(12,2)) * 2 AS DOUBLE) AS d FROM #orders o",
@@ -138,9 +140,6 @@ _LATERAL = f"SELECT p, id FROM (VALUES (1000::BIGINT), (1500)) q(p) JOIN ({relat
 
 
 def _depth_udaf(spark: SparkSession, sf_dir: str) -> DataFrame:
-    import numpy as np
-    import pandas as pd
-
     @F.pandas_udf("long")
     def depth(lo: pd.Series, hi: pd.Series) -> int:
         days = np.concatenate([lo.to_numpy(), hi.to_numpy() + 1])
