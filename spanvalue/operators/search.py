@@ -41,9 +41,16 @@ class SpanIndex:
 
 
 def in_memory(rel: DataFrame, height: int, layouts: tuple[str, ...] = ("nvb",)) -> SpanIndex:
-    """An index that registers on the fly, for relations not worth a dataset."""
+    """An index that registers on the fly, for relations not worth a dataset.
+
+    Curve keys are materialised: a run list compares the key many times, and the optimiser
+    would copy the whole key expression into each comparison.
+    """
+    from ..plans.shared import cut
+
     known = {**LAYOUTS, "nb": NB}
-    return SpanIndex(height, {n: {t: known[n].keyed(entries(rel, t)) for t in ("lo", "hi")} for n in layouts})
+    trees = {n: {t: known[n].keyed(entries(rel, t)) for t in ("lo", "hi")} for n in layouts}
+    return SpanIndex(height, {n: {t: cut(d) if known[n].merged else d for t, d in both.items()} for n, both in trees.items()})
 
 
 def write_index(rel: DataFrame, height: int, path: str, layouts: tuple[str, ...]) -> SpanIndex:
