@@ -204,7 +204,8 @@ def test_written_layout_is_sorted_and_complete(spark, tmp_path):
         assert df.count() == len(answer(rows, CombinedQuery(1, 255))) and df.columns[-1:] == ["bound" if layout.merged is None else "key"]
         files = layouts.manifest(spark, paths["hi"], layout).collect()
         assert sum(f.n_rows for f in files) == df.count()
-        spans_of = sorted((tuple(f.min_key), tuple(f.max_key)) for f in files)
+        plain = lambda k: tuple((x is not None, x or 0) for x in k)  # noqa: E731  nulls first, as Spark sorts
+        spans_of = sorted((plain(f.min_key), plain(f.max_key)) for f in files)
         assert all(spans_of[i][1] <= spans_of[i + 1][0] for i in range(len(spans_of) - 1))
     placed = layouts.positions(layouts.entries(rel, "lo"), ["node", "value", "bound", "id"]).collect()
     assert sorted(r.pos for r in placed) == list(range(len(placed)))
@@ -214,6 +215,7 @@ def test_written_layout_is_sorted_and_complete(spark, tmp_path):
 def test_plans_prune_and_do_not_shuffle(spark, tmp_path):
     _, rel = spans(spark)
     ix = search.write_index(rel, 8, str(tmp_path), ("nvb",))
+    spark.conf.set("spark.sql.maxMetadataStringLength", "4000")
     plan = search.combined(ix, CombinedQuery(40, 90, 3, 20), "nvb")._jdf.queryExecution().toString()
     assert "In(node" in plan and "GreaterThanOrEqual(bound,40)" in plan and "Exchange" not in plan and "CartesianProduct" not in plan
 
