@@ -131,7 +131,7 @@ class TokenCounter:
 class CachedEncoder:
     """Ids of texts by the tokenizers library, remembered by piece and chunk as bytes of little-endian unsigned 32-bit ids."""
 
-    def __init__(self, path: str, limit: int = 700_000, piece_limit: int = 1_000_000):
+    def __init__(self, path: str, limit: int = 1_300_000, piece_limit: int = 1_300_000):
         import os
 
         import numpy as np

@@ -212,14 +212,19 @@ def _may_overlap(na: Column, pa_: Column, nb: Column, pb: Column, num: int, den:
     return (F.least(na, nb) * den >= F.greatest(na, nb) * num) & (1 + F.least(na - pa_, nb - pb) - 1 >= need)
 
 
-def _stars(shared: DataFrame, num: int, den: int) -> DataFrame:
+#: Rows of ids up to which a semi-join broadcasts them; beyond, both sides are shuffled.
+MAX_BROADCAST_IDS = 1_000_000
+
+
+def _stars(shared: DataFrame, suffixes: DataFrame, num: int, den: int) -> DataFrame:
     """Pairs (a, b) of each key's best connected class b with the key's other classes."""
     degree = shared.groupBy("c").agg(F.count(F.lit(1)).alias("degree"))
     ranked = shared.join(degree, "c")
-    best = F.max(F.struct("degree", (-F.col("c")).alias("m"), "n", "pos", "suffix")).alias("x")
-    middle = ranked.groupBy("key").agg(best).select("key", (-F.col("x.m")).alias("b"), F.col("x.n").alias("nb"), F.col("x.pos").alias("pb"), F.col("x.suffix").alias("sb"))
+    best = F.max(F.struct("degree", (-F.col("c")).alias("m"), "n", "pos")).alias("x")
+    middle = ranked.groupBy("key").agg(best).select("key", (-F.col("x.m")).alias("b"), F.col("x.n").alias("nb"), F.col("x.pos").alias("pb"))
     met = shared.join(middle, "key").filter(F.col("c") != F.col("b"))
-    near = met.filter(_may_overlap(F.col("n"), F.col("pos"), F.col("nb"), F.col("pb"), num, den))
+    near = met.filter(_may_overlap(F.col("n"), F.col("pos"), F.col("nb"), F.col("pb"), num, den)).select("c", "n", "b", "nb").distinct()
+    near = near.join(suffixes, "c").join(suffixes.select(F.col("c").alias("b"), F.col("suffix").alias("sb")), "b")
 
     def close(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for x in batches:
@@ -227,14 +232,14 @@ def _stars(shared: DataFrame, num: int, den: int) -> DataFrame:
                 keep = ~_far(_histograms(x.column(2)), _histograms(x.column(5)), x.column(1).to_numpy(), x.column(4).to_numpy(), num, den)
                 yield pa.RecordBatch.from_arrays([x.column(0), x.column(3)], ["a", "b"]).filter(pa.array(keep))
 
-    return near.select("c", "n", "suffix", "b", "nb", "sb").mapInArrow(close, "a long, b long").distinct()
+    return near.select("c", "n", "suffix", "b", "nb", "sb").mapInArrow(close, "a long, b long")
 
 
-def _crossings(shared: DataFrame, num: int, den: int) -> DataFrame:
+def _crossings(shared: DataFrame, suffixes: DataFrame, num: int, den: int) -> DataFrame:
     """Pairs of classes with different labels that share a key and pass all filters. ``shared`` has ``label``."""
     sized = shared.withColumn("blocks", F.ceil(F.count(F.lit(1)).over(Window.partitionBy("key")) / BLOCK))
     mixed = shared.groupBy("key").agg(F.min("label").alias("x"), F.max("label").alias("y")).filter("x <> y").select("key")
-    own = sized.join(mixed, "key", "left_semi").withColumn("own", F.pmod(F.xxhash64("c"), "blocks"))
+    own = sized.join(mixed, "key", "left_semi").join(suffixes, "c").withColumn("own", F.pmod(F.xxhash64("c"), "blocks"))
     dealt = own.select("key", "c", "n", "pos", "label", "suffix", "own", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("other"))
     dealt = dealt.select("key", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "c", "n", "pos", "label", "suffix")
 
@@ -312,6 +317,18 @@ def verify(pairs: DataFrame, texts: DataFrame, size: int, num: int, den: int) ->
     return met.mapInArrow(run, "a long, b long")
 
 
+def _verified(pairs: DataFrame, texts: DataFrame, size: int, num: int, den: int) -> DataFrame:
+    """Links among candidate pairs, which are found once and read twice. Whole texts travel in small Arrow batches."""
+    spark, name = pairs.sparkSession, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    found = cut(pairs)
+    before = spark.conf.get(name)
+    spark.conf.set(name, "128")
+    try:
+        return cut(verify(found, texts, size, num, den))
+    finally:
+        spark.conf.set(name, before)
+
+
 def components(links: DataFrame) -> DataFrame:
     """c, label: the least class of each linked class's component, by alternating star contraction."""
     edges = cut(links.select(F.least("a", "b").alias("u"), F.greatest("a", "b").alias("v")).distinct())
@@ -345,19 +362,23 @@ def classes(docs: DataFrame, key: str = "doc_id", text: str = "text", size: int
     filled = seen.filter("n > 0")
     kinds = filled.groupBy("digest", "n").agg(F.min("id").alias("c"), F.any_value("prefix").alias("prefix"), F.any_value("suffix").alias("suffix"))
     kinds = cut(kinds)
-    entries = kinds.select("c", "n", "suffix", F.posexplode("prefix").alias("pos", "key"))
-    found = entries.select("key", "c", "n", "pos").withColumn("k", F.count(F.lit(1)).over(Window.partitionBy("key"))).filter("k > 1").drop("k")
-    shared = cut(found.join(kinds.select("c", "suffix"), "c").select("key", "c", "n", "pos", "suffix"))
-    texts = rows.select("id", "text").join(shared.select(F.col("c").alias("id")).distinct(), "id", "left_semi").dropDuplicates(["id"])
-    texts = cut(texts)
-    one = cut(verify(_stars(shared, num, den), texts, size, num, den)) if contract else None
+    suffixes = kinds.select("c", "suffix")
+    place = F.shiftleft("n", 32).bitwiseOR(F.col("pos").cast("long")).alias("place")  # one number: less to shuffle
+    entries = kinds.select("c", "n", F.posexplode("prefix").alias("pos", "key")).select("key", "c", place)
+    found = entries.withColumn("k", F.count(F.lit(1)).over(Window.partitionBy("key"))).filter("k > 1").drop("k")
+    shared = cut(found).select("key", "c", F.shiftright("place", 32).alias("n"), F.col("place").bitwiseAND(F.lit((1 << 32) - 1)).alias("pos"))
+    wanted = cut(shared.select(F.col("c").alias("id")).distinct())
+    if wanted.limit(MAX_BROADCAST_IDS + 1).count() <= MAX_BROADCAST_IDS:
+        wanted = F.broadcast(wanted)
+    texts = cut(rows.select("id", "text").join(wanted, "id", "left_semi").dropDuplicates(["id"]))
+    one = _verified(_stars(shared, suffixes, num, den), texts, size, num, den) if contract else None
     if one is None:
         labelled = shared.withColumn("label", F.col("c"))
     else:
         labels = components(one)
         labelled = shared.join(labels, "c", "left").withColumn("label", F.coalesce("label", "c"))
-    two = verify(_crossings(labelled, num, den), texts, size, num, den)
-    links = cut(two if one is None else one.unionByName(two))
+    two = _verified(_crossings(labelled, suffixes, num, den), texts, size, num, den)
+    links = two if one is None else one.unionByName(two)
     members = seen.join(kinds.select("digest", "n", "c"), ["digest", "n"], "left").select("id", "n", "c")
     return members, links
 
