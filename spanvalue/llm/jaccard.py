@@ -13,8 +13,8 @@
    components that passes the length, positional and suffix filters. So each pair that can
    reach the threshold is in one component already or is verified, and none is emitted twice.
 
-Shingle sets are compared as sorted 64-bit hashes in numpy; a text goes to each pair's
-verification once, a much-tested class is salted.
+Shingle sets are compared as sorted 64-bit hashes in numpy; only texts of candidate pairs are
+read again, each goes to each pair's verification once, a much-tested class is salted.
 
 A null text, or one without words, has the empty set and is linked with nothing. Rows that
 repeat an id are one document. Null ids get a hidden id from their text; it is never
@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import cut, text_of
+from .common import cut, free, store, text_of
 
 CELLS, CHUNKS, SUFFIX = 1 << 20, 32, 64
 #: Bytes of text that are hashed at once, and members of a key that are compared in one block.
@@ -243,47 +243,43 @@ def _crossings(shared: DataFrame, suffixes: DataFrame, num: int, den: int) -> Da
     dealt = own.select("key", "c", "n", "pos", "label", "suffix", "own", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("other"))
     dealt = dealt.select("key", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "c", "n", "pos", "label", "suffix")
 
-    def compare(rows: list[pa.RecordBatch]) -> pa.RecordBatch | None:
-        t = pa.Table.from_batches(rows)
+    def compare(t: pa.Table, key: np.ndarray) -> Iterator[pa.RecordBatch]:
+        """Pairs of rows with equal keys, which stand together: the rows one apart, two apart and so on, all keys at once."""
         own, c, n, pos, label = (t.column(k).to_numpy() for k in ("own", "c", "n", "pos", "label"))
-        sig = _histograms(t.column("suffix").combine_chunks())
-        block_pair = t.column("i")[0].as_py() != t.column("j")[0].as_py()
-        a_out, b_out = [], []
-        for r in range(0, len(c), 256):
-            i = np.arange(r, min(r + 256, len(c)))[:, None]
-            j = np.arange(len(c))[None]
-            ok = (label[i] != label[j]) & (c[i] < c[j]) & (np.minimum(n[i], n[j]) * den >= np.maximum(n[i], n[j]) * num)
-            ok &= np.minimum(n[i] - pos[i], n[j] - pos[j]) >= _least(n[i] + n[j], num, num + den)
-            if block_pair:
-                ok &= own[i] != own[j]
-            x, y = np.nonzero(ok)
-            x = x + r
+        sig = _histograms(t.column("suffix"))
+        first = np.concatenate([[True], (key[1:] != key[:-1]).any(axis=1)])
+        edges = np.append(np.flatnonzero(first), len(c))
+        last = np.repeat(edges[1:], np.diff(edges))
+        crossing = key[:, 1] != key[:, 2]  # two blocks of a large key: only pairs between them
+        x, step = np.arange(len(c)), 0
+        while len(x := x[x + (step := step + 1) < last[x]]):
             for at in range(0, len(x), 1 << 16):
-                p, q = x[at : at + (1 << 16)], y[at : at + (1 << 16)]
+                p = x[at : at + (1 << 16)]
+                q = p + step
+                low, high = np.minimum(n[p], n[q]), np.maximum(n[p], n[q])
+                ok = (label[p] != label[q]) & (c[p] != c[q]) & (low * den >= high * num) & ~(crossing[p] & (own[p] == own[q]))
+                ok &= np.minimum(n[p] - pos[p], n[q] - pos[q]) >= _least(low + high, num, num + den)
+                p, q = p[ok], q[ok]
                 keep = ~_far(sig[p], sig[q], n[p], n[q], num, den)
-                a_out.append(c[p[keep]])
-                b_out.append(c[q[keep]])
-        if not a_out:
-            return None
-        return pa.RecordBatch.from_arrays([pa.array(np.concatenate(a_out)), pa.array(np.concatenate(b_out))], ["a", "b"])
+                if keep.any():
+                    p, q = c[p[keep]], c[q[keep]]
+                    yield pa.RecordBatch.from_arrays([pa.array(np.minimum(p, q)), pa.array(np.maximum(p, q))], ["a", "b"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
-        now = None
         for b in batches:
             if not b.num_rows:
                 continue
-            k = np.stack([b.column(x).to_numpy() for x in range(3)], axis=1)
-            cuts = [0, *(np.flatnonzero((k[1:] != k[:-1]).any(axis=1)) + 1).tolist(), len(k)]
-            for s, e in zip(cuts[:-1], cuts[1:], strict=True):
-                if now is not None and tuple(k[s]) != now:
-                    if (made := compare(held)) is not None:
-                        yield made
-                    held = []
-                now = tuple(k[s])
-                held.append(b.slice(s, e - s))
-        if held and (made := compare(held)) is not None:
-            yield made
+            t = pa.Table.from_batches([*held, b])
+            key = np.stack([t.column(x).to_numpy() for x in range(3)], axis=1)
+            cuts = np.flatnonzero((key[1:] != key[:-1]).any(axis=1)) + 1
+            whole = int(cuts[-1]) if len(cuts) else 0  # the last key may go on in the next batch
+            if whole:
+                yield from compare(t.slice(0, whole), key[:whole])
+            held = t.slice(whole).to_batches()
+        if held:
+            t = pa.Table.from_batches(held)
+            yield from compare(t, np.stack([t.column(x).to_numpy() for x in range(3)], axis=1))
 
     return dealt.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j").mapInArrow(run, "a long, b long").distinct()
 
@@ -317,16 +313,25 @@ def verify(pairs: DataFrame, texts: DataFrame, size: int, num: int, den: int) ->
     return met.mapInArrow(run, "a long, b long")
 
 
-def _verified(pairs: DataFrame, texts: DataFrame, size: int, num: int, den: int) -> DataFrame:
-    """Links among candidate pairs, which are found once and read twice. Whole texts travel in small Arrow batches."""
+def _known(ids: DataFrame) -> DataFrame:
+    """``ids``, broadcast if they are few enough."""
+    ids = cut(ids)
+    return F.broadcast(ids) if ids.limit(MAX_BROADCAST_IDS + 1).count() <= MAX_BROADCAST_IDS else ids
+
+
+def _verified(pairs: DataFrame, rows: DataFrame, size: int, num: int, den: int) -> DataFrame:
+    """Links among candidate pairs, which are found once. Only their texts leave the scan, in small Arrow batches."""
     spark, name = pairs.sparkSession, "spark.sql.execution.arrow.maxRecordsPerBatch"
     found = cut(pairs)
+    wanted = _known(found.select(F.explode(F.array("a", "b")).alias("id")).distinct())
+    texts = store(rows.select("id", "text").join(wanted, "id", "left_semi").dropDuplicates(["id"]))
     before = spark.conf.get(name)
     spark.conf.set(name, "128")
     try:
         return cut(verify(found, texts, size, num, den))
     finally:
         spark.conf.set(name, before)
+        free(texts)
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -358,28 +363,26 @@ def classes(docs: DataFrame, key: str = "doc_id", text: str = "text", size: int
     """(documents: id, n, c) and (links between classes: a, b). With ``contract`` the links span every component; without, they are all of them."""
     num, den = threshold
     rows = _prepared(docs, key, text)
-    seen = cut(profiles(rows, rarity(rows, size), size, num, den))
+    seen = store(profiles(rows, rarity(rows, size), size, num, den))
     filled = seen.filter("n > 0")
     kinds = filled.groupBy("digest", "n").agg(F.min("id").alias("c"), F.any_value("prefix").alias("prefix"), F.any_value("suffix").alias("suffix"))
-    kinds = cut(kinds)
+    kinds = store(kinds)
+    members = store(seen.select("id", "n", "digest").join(kinds.select("digest", "n", "c"), ["digest", "n"], "left").select("id", "n", "c"))
+    free(seen)
     suffixes = kinds.select("c", "suffix")
     place = F.shiftleft("n", 32).bitwiseOR(F.col("pos").cast("long")).alias("place")  # one number: less to shuffle
     entries = kinds.select("c", "n", F.posexplode("prefix").alias("pos", "key")).select("key", "c", place)
     found = entries.withColumn("k", F.count(F.lit(1)).over(Window.partitionBy("key"))).filter("k > 1").drop("k")
     shared = cut(found).select("key", "c", F.shiftright("place", 32).alias("n"), F.col("place").bitwiseAND(F.lit((1 << 32) - 1)).alias("pos"))
-    wanted = cut(shared.select(F.col("c").alias("id")).distinct())
-    if wanted.limit(MAX_BROADCAST_IDS + 1).count() <= MAX_BROADCAST_IDS:
-        wanted = F.broadcast(wanted)
-    texts = cut(rows.select("id", "text").join(wanted, "id", "left_semi").dropDuplicates(["id"]))
-    one = _verified(_stars(shared, suffixes, num, den), texts, size, num, den) if contract else None
+    one = _verified(_stars(shared, suffixes, num, den), rows, size, num, den) if contract else None
     if one is None:
         labelled = shared.withColumn("label", F.col("c"))
     else:
         labels = components(one)
         labelled = shared.join(labels, "c", "left").withColumn("label", F.coalesce("label", "c"))
-    two = _verified(_crossings(labelled, suffixes, num, den), texts, size, num, den)
+    two = _verified(_crossings(labelled, suffixes, num, den), rows, size, num, den)
     links = two if one is None else one.unionByName(two)
-    members = seen.join(kinds.select("digest", "n", "c"), ["digest", "n"], "left").select("id", "n", "c")
+    free(kinds)
     return members, links
 
 
