@@ -334,8 +334,31 @@ def _verified(pairs: DataFrame, rows: DataFrame, size: int, num: int, den: int)
         free(texts)
 
 
-def components(links: DataFrame) -> DataFrame:
-    """c, label: the least class of each linked class's component, by alternating star contraction."""
+#: Links up to which one task finds the components; beyond, the links are contracted by joins.
+LOCAL_LINKS = 1 << 19
+
+
+def _components_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """c, label of all links in the batches: least labels over links, then labels of labels, until nothing changes."""
+    found = [np.stack([b.column(0).to_numpy(), b.column(1).to_numpy()]) for b in batches if b.num_rows]
+    if not found:
+        return
+    names, ends = np.unique(np.concatenate(found, axis=1), return_inverse=True)
+    u, v = ends.reshape(2, -1)
+    label, before = np.arange(len(names)), None
+    while before is None or (label != before).any():
+        before = label.copy()
+        least = np.minimum(label[u], label[v])
+        for side in (label[u], label[v], u, v):
+            np.minimum.at(label, side, least)
+        label = label[label]
+    yield pa.RecordBatch.from_arrays([pa.array(names), pa.array(names[label])], ["c", "label"])
+
+
+def components(links: DataFrame, local: int = LOCAL_LINKS) -> DataFrame:
+    """c, label: the least class of each linked class's component. Up to ``local`` links in one task, else by alternating star contraction."""
+    if links.limit(local + 1).count() <= local:
+        return cut(links.select("a", "b").coalesce(1).mapInArrow(_components_of, "c long, label long"))
     edges = cut(links.select(F.least("a", "b").alias("u"), F.greatest("a", "b").alias("v")).distinct())
     before = None
     while True:

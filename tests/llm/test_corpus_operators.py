@@ -188,3 +188,16 @@ def test_viterbi_matches_enumeration():
 
 def test_every_query_is_registered():
     assert sorted(int(n[2:].split("_")[0]) for n in registry.QUERIES) == list(range(1, 11))
+
+
+def test_components_local_and_joined_agree(spark):
+    import random
+
+    from spanvalue.llm import jaccard
+
+    rng = random.Random(7)
+    rows = [(rng.randrange(300), rng.randrange(300)) for _ in range(220)] + [(1000 + k, 1001 + k) for k in range(40)]
+    links = spark.createDataFrame([r for r in rows if r[0] != r[1]], "a long, b long")
+    near, far = ({(r.c, r.label) for r in jaccard.components(links, n).collect()} for n in (1 << 19, 0))
+    assert near == far
+    assert jaccard.components(links.limit(0)).count() == 0
