@@ -13,6 +13,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..sources.datasets import relation, relation_sql, table
+from . import batch
 
 TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
 _SHIP, _LIFE, _PRES = "@ship", "@life", "@presence"
@@ -53,10 +54,8 @@ TEXTS: dict[str, str | tuple[str, str]] = {
     "join_full_outer": "SELECT coalesce(a.d, b.d) AS d, a.n AS n_lo, b.n AS n_hi FROM (SELECT lo AS d, count(*) AS n FROM @ship x GROUP BY lo) a FULL OUTER JOIN (SELECT hi AS d, count(*) AS n FROM @ship y GROUP BY hi) b ON a.d = b.d",
     "join_semi": ("SELECT o_orderkey FROM #orders o LEFT SEMI JOIN #lineitem l ON o_orderkey = l_orderkey AND l_quantity > 40", "SELECT o_orderkey FROM orders o SEMI JOIN lineitem l ON o_orderkey = l_orderkey AND l_quantity > 40"),
     "join_anti": ("SELECT o_orderkey FROM #orders o LEFT ANTI JOIN #lineitem l ON o_orderkey = l_orderkey", "SELECT o_orderkey FROM orders o ANTI JOIN lineitem l ON o_orderkey = l_orderkey"),
-    "join_theta": "SELECT a.id AS id_a, b.id AS id_b FROM (SELECT * FROM @life x WHERE value % 500 = 7) a JOIN (SELECT * FROM @life y WHERE value % 500 = 8) b ON a.lo < b.lo AND a.hi > b.hi",
     "cross_join": "SELECT r_name, n_name FROM #region a CROSS JOIN #nation b",
     "join_range": "SELECT w.w, count(*) AS n FROM (SELECT n_nationkey AS w, n_nationkey * 100 + 1 AS a, n_nationkey * 100 + 30 AS b FROM #nation x) w JOIN @ship s ON s.lo BETWEEN w.a AND w.b GROUP BY w.w",
-    "join_interval_value": "SELECT a.id AS id_a, b.id AS id_b FROM (SELECT * FROM @ship x WHERE value % 400 = 3) a JOIN (SELECT * FROM @ship y WHERE value % 400 = 4) b ON a.lo <= b.hi AND a.hi >= b.lo AND abs(a.value - b.value) < 500000",
     "agg_basic": "SELECT l_returnflag, count(*) AS n, min(l_quantity) AS a, max(l_quantity) AS b, round(avg(l_quantity), 4) AS m, CAST(sum(l_quantity) AS BIGINT) AS s FROM #lineitem l GROUP BY l_returnflag",
     "agg_distinct": "SELECT value, count(DISTINCT lo) AS n FROM @ship_supp t GROUP BY value",
     "agg_percentile": ("SELECT value, percentile(hi - lo, 0.5) AS p FROM @ship_supp t GROUP BY value", "SELECT value, quantile_cont(hi - lo, 0.5) AS p FROM @ship_supp t GROUP BY value"),
@@ -129,6 +128,24 @@ def as_of(spark: SparkSession, sf_dir: str) -> DataFrame:
 _AS_OF = "SELECT a.event_id, (SELECT b.event_id FROM events b WHERE b.user_id = a.user_id AND b.event_type = 'purchase' AND (b.ts, b.event_id) < (a.ts, a.event_id) ORDER BY b.ts DESC, b.event_id DESC LIMIT 1) AS purchase_id FROM events a"
 
 
+def join_theta(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """For each order, how many orders run strictly inside its span: all orders against all."""
+    life = relation(spark, sf_dir, "life")
+    return batch.inside_counts(life, life, 12)
+
+
+_THETA = oracle("SELECT a.id, count(*) AS n FROM @life a JOIN @life b ON a.lo < b.lo AND a.hi > b.hi GROUP BY a.id")
+
+
+def join_interval_value(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """For each shipment, how many overlap it at a price less than 5,000 away: all shipments against all."""
+    ship = relation(spark, sf_dir, "ship")
+    return batch.overlap_value_join(ship, ship, 500000).groupBy(F.col("id_a").alias("id")).agg(F.count(F.lit(1)).alias("n"))
+
+
+_INTERVAL_VALUE = oracle("SELECT a.id, count(*) AS n FROM @ship a JOIN @ship b ON a.lo <= b.hi AND a.hi >= b.lo AND abs(a.value - b.value) < 500000 GROUP BY a.id")
+
+
 def _lateral(spark: SparkSession, sf_dir: str) -> DataFrame:
     from ..functions.sqlsurface import install
 
@@ -168,6 +185,8 @@ def queries() -> dict[str, tuple[Callable, str | None]]:
         out[name] = (run_sql(mine), oracle(other))
     out |= {f"join_{n}": (_hinted(h), _HINTED) for n, h in (("broadcast", "broadcast"), ("shuffle_hash", "shuffle_hash"), ("sort_merge", "merge"))}
     out["join_asof"] = (as_of, _AS_OF)
+    out["join_theta"] = (join_theta, _THETA)
+    out["join_interval_value"] = (join_interval_value, _INTERVAL_VALUE)
     out["lateral_probe"] = (_lateral, _LATERAL)
     out["udaf_depth"] = (_depth_udaf, out["overlap_depth"][1])
     out["map_groups_coalesce"] = (_coalesced_groups, out["coalesce_spans"][1])

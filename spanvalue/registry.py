@@ -175,11 +175,16 @@ _BQ = workloads.query_sql(workloads.query_rows(2500, ["RI"], 100, 25, 10, 100))
 add("batch_intersect", _batch, f"SELECT q_id, id FROM ({_BQ}) q JOIN ({relation_sql('ship_supp')}) r ON lo <= q_hi AND hi >= q_lo AND value BETWEEN v1 AND v2")
 
 
-def _windows_of_orders(s: SparkSession, d: str) -> DataFrame:
-    return relation(s, d, "life").filter("value % 50 = 7 AND hi - lo < 400")
+_JOINED = "SELECT a.id, count(*) AS n FROM ({}) a JOIN ({}) b ON a.lo <= b.hi AND a.hi >= b.lo GROUP BY a.id"
 
 
-add("join_interval", lambda s, d: batch.overlap_join(relation(s, d, "ship_supp"), _windows_of_orders(s, d), 12), f"SELECT a.id AS id_a, b.id AS id_b FROM ({relation_sql('ship_supp')}) a JOIN (SELECT * FROM ({relation_sql('life')}) x WHERE value % 50 = 7 AND hi - lo < 400) b ON a.lo <= b.hi AND a.hi >= b.lo")
+def _interval_pairs(s: SparkSession, d: str) -> DataFrame:
+    pairs = batch.overlap_join(relation(s, d, "uniform"), relation(s, d, "uniform_short"), 25)
+    return pairs.groupBy(F.col("id_a").alias("id")).agg(F.count(F.lit(1)).alias("n"))
+
+
+add("join_interval", lambda s, d: batch.overlap_counts(relation(s, d, "ship_supp"), relation(s, d, "life"), 12), _JOINED.format(relation_sql("ship_supp"), relation_sql("life")))
+add("join_interval_pairs", _interval_pairs, _JOINED.format(relation_sql("uniform"), relation_sql("uniform_short")))
 
 # --- combined search ---------------------------------------------------------------------------
 

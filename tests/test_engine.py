@@ -1,11 +1,13 @@
 """The engine against worked examples, plain predicates and brute force."""
 
 import random
+from collections import Counter
 
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from spanvalue import registry
 from spanvalue.functions import codecs, curves, sqlsurface
 from spanvalue.operators import baselines, batch, maintain, meter, search, temporal, workloads
 from spanvalue.plans import backbone, domain, planner, probes
@@ -189,6 +191,39 @@ def test_batch_equals_single_queries(spark):
         assert got == sorted((k, i) for k, a, b, v1, v2 in qs for i in answer(rows, CombinedQuery(a, b, v1, v2)))
 
 
+def test_joins_of_whole_relations_equal_brute_force(spark, sf):
+    rows, rel = spans(spark)
+    more, other = spans(spark, 200, seed=9)
+    meet = lambda x, y: x[1] <= y[2] and x[2] >= y[1]
+    valid = lambda rs: [x for x in rs if x[1] is not None and x[2] is not None and x[1] <= x[2]]
+    mine, theirs = valid(rows), valid(more)
+
+    def by_id(test):
+        want = Counter(x[0] for x in mine for y in theirs if test(x, y))
+        return dict(want)
+
+    got = lambda df: {r.id: r.n for r in df.collect()}
+    assert got(batch.overlap_counts(rel, other, 8)) == by_id(meet)
+    assert got(batch.inside_counts(rel, other, 8)) == by_id(lambda x, y: x[1] < y[1] and x[2] > y[2])
+    near = lambda x, y: meet(x, y) and x[4] is not None and y[4] is not None and abs(x[4] - y[4]) < 6
+    pairs = Counter((r.id_a, r.id_b) for r in batch.overlap_value_join(rel, other, 6, 16).collect())
+    assert pairs == Counter((x[0], y[0]) for x in mine for y in theirs if near(x, y))
+    # registered queries: whole relations, not slices
+    found = registry.QUERIES
+    supp, life, ship = ([(r.id, r.lo, r.hi, None, r.value) for r in datasets.relation(spark, sf, n).collect()] for n in ("ship_supp", "life", "ship"))
+
+    def over(a, b, test):
+        lo, hi, v = (np.array([x[k] for x in b]) for k in (1, 2, 4))
+        every = Counter()
+        for x in a:  # an id may stand in several rows
+            every[x[0]] += int(test(x, lo, hi, v).sum())
+        return {k: n for k, n in every.items() if n}
+
+    assert got(found["join_interval"](spark, sf)) == over(supp, life, lambda x, lo, hi, v: (x[1] <= hi) & (x[2] >= lo))
+    assert got(found["join_theta"](spark, sf)) == over(life, life, lambda x, lo, hi, v: (x[1] < lo) & (x[2] > hi))
+    assert got(found["join_interval_value"](spark, sf)) == over(ship, ship, lambda x, lo, hi, v: (x[1] <= hi) & (x[2] >= lo) & (abs(x[4] - v) < 500000))
+
+
 def test_dyadic_cover():
     for a in range(1, 64):
         for b in range(a, 64):
