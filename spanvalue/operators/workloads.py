@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..sources.datasets import RELATIONS, relation
-from .meter import average, mix_pages, profile
+from .meter import mix_pages, profile
 
 #: Sweep of value ranges and span lengths, in per cent of the domain.
 STEPS = (0, 1, 5, 10, 20, 30, 40, 50)
@@ -44,44 +44,66 @@ def query_sql(rows: list[tuple]) -> str:
     return "SELECT * FROM (VALUES " + ", ".join(f"({i}, '{k}', {a}::BIGINT, {b}::BIGINT, {c}::BIGINT, {d}::BIGINT)" for i, k, a, b, c, d in rows) + ") AS q(q_id, q_type, q_lo, q_hi, v1, v2)"
 
 
-def _extent(name: str) -> tuple[int, int]:
-    """Largest bound and largest value that queries of a relation are drawn from."""
-    return {"uniform": (33554431, 33554431), "uniform_short": (33554431, 33554431), "uniform_long": (33554431, 33554431), "ship_supp": (2500, 100), "ship_part": (2500, 2000), "life": (2500, 49999999), "ship": (2500, 10500000)}[name]
+#: Queries of a type and step.
+COUNT = 100
 
 
-def experiment(spark: SparkSession, sf_dir: str, name: str, kinds: list[str], techniques: list[str], count: int = 10, length: int | None = None, span: int | None = None) -> tuple[DataFrame, list[tuple]]:
+def extent(rel: DataFrame) -> tuple[int, int]:
+    """Largest bound and largest value of the data, from which queries are drawn."""
+    top, v_top = rel.filter("lo <= hi").agg(F.max("hi"), F.max("value")).first()
+    return int(top or 1), int(v_top or 1)
+
+
+def drawn_sql(kind: str, count: int) -> str:
+    """``query_rows`` by default widths over the extent of CTE r, in SQL."""
+    size = "1" if kind[1] == "S" else "greatest(1, top // 100)"
+    wide = "1" if kind[0] == "V" else "greatest(1, v_top // 100)"
+    lo, v = f"1 + (i * {7919 * 104729}) % greatest(1, top - size)", f"1 + (i * {15485863 * 31}) % greatest(1, v_top - wide)"
+    sizes = f"SELECT top, v_top, CAST({size} AS BIGINT) AS size, CAST({wide} AS BIGINT) AS wide FROM (SELECT CAST(max(hi) AS BIGINT) AS top, CAST(max(value) AS BIGINT) AS v_top FROM r WHERE lo <= hi) e"
+    at = f"SELECT i, size, wide, {lo} AS q_lo, {v} AS v1 FROM ({sizes}) s, range(1, {count + 1}) n(i)"
+    return f"SELECT CAST(i AS INTEGER) AS q_id, '{kind}' AS q_type, q_lo, q_lo + size - 1 AS q_hi, v1, v1 + wide - 1 AS v2 FROM ({at}) p"
+
+
+def experiment(spark: SparkSession, sf_dir: str, name: str, kinds: list[str], techniques: list[str], count: int = COUNT, length: int | None = None, span: int | None = None) -> tuple[DataFrame, list[tuple]]:
     """Measures by technique, type, query and branch of one relation."""
-    top, v_top = _extent(name)
+    rel = relation(spark, sf_dir, name)
+    top, v_top = extent(rel)
     rows = query_rows(top, kinds, count, length, span, v_top)
-    return profile(relation(spark, sf_dir, name), query_frame(spark, rows), RELATIONS[name][2], techniques, kinds), rows
+    return profile(rel, query_frame(spark, rows), RELATIONS[name][2], techniques, kinds), rows
 
 
 def by_query(measures: DataFrame) -> DataFrame:
     return measures.groupBy("technique", "q_type", "q_id").agg(*[F.sum(c).alias(c) for c in ("n_results", "candidates", "runs", "pages")])
 
 
-def figure(spark: SparkSession, sf_dir: str, name: str, kind: str, count: int = 10, techniques: list[str] | None = None) -> DataFrame:
+def figure(spark: SparkSession, sf_dir: str, name: str, kind: str, count: int = COUNT, techniques: list[str] | None = None) -> DataFrame:
     """One query type, all layouts: technique, q_type, q_id, n_results, candidates, runs, pages."""
     return by_query(experiment(spark, sf_dir, name, [kind], techniques or PLAIN, count)[0])
 
 
-def sweep(spark: SparkSession, sf_dir: str, name: str, kind: str, over: str, count: int = 4, steps: tuple[int, ...] = STEPS, techniques: list[str] | None = None) -> DataFrame:
-    """Mean pages by step of the value range (``over='value'``) or the span length (``over='length'``), with mixes."""
-    top, v_top = _extent(name)
-    out = []
-    for step in steps:
-        size, wide = (None, v_top * step // 100) if over == "value" else (top * step // 100, None)
-        m, rows = experiment(spark, sf_dir, name, [kind], techniques or PLAIN, count, size, wide)
-        from ..plans.shared import cut
-
-        m = cut(m)
-        mixes = [mix_pages(m, n, a, b) for n, (a, b) in MIXES.items()] + [mix_pages(m, n, *ab[kind]) for n, ab in THREE.items()]
-        every = reduce(DataFrame.unionByName, [m, *mixes])
-        out.append(average(every, query_frame(spark, rows)).withColumn("step", F.lit(step)))
-    return reduce(DataFrame.unionByName, out)
-
+def sweep(spark: SparkSession, sf_dir: str, name: str, kind: str, over: str, count: int = COUNT, steps: tuple[int, ...] = STEPS, techniques: list[str] | None = None) -> DataFrame:
+    """Mean pages by step of the value range (``over='value'``) or the span length (``over='length'``), with mixes. The queries of all steps are measured at once."""
+    from ..plans.shared import cut
 
-def load_mix(spark: SparkSession, sf_dir: str, name: str, count: int = 5) -> DataFrame:
+    rel = relation(spark, sf_dir, name)
+    top, v_top = extent(rel)
+    rows = []
+    for j, step in enumerate(steps):
+        size, wide = (None, v_top * step // 100) if over == "value" else (top * step // 100, None)
+        rows += [(j * count + r[0], *r[1:]) for r in query_rows(top, [kind], count, size, wide, v_top)]
+    m = cut(profile(rel, query_frame(spark, rows), RELATIONS[name][2], techniques or PLAIN, [kind]))
+    mixes = [mix_pages(m, n, a, b) for n, (a, b) in MIXES.items()] + [mix_pages(m, n, *ab[kind]) for n, ab in THREE.items()]
+    step_of = F.get(F.array(*[F.lit(x) for x in steps]), F.floor((F.col("q_id") - 1) / count).cast("int"))
+    every = reduce(DataFrame.unionByName, [m, *mixes]).withColumn("step", step_of)
+    names = ("n_results", "candidates", "runs", "pages")
+    # a technique whose queries of a step read nothing counts with zeros
+    shown = [*(techniques or PLAIN), *MIXES, *THREE]
+    nothing = spark.createDataFrame([(t, kind, x, 0) for t in shown for x in steps], "technique string, q_type string, step int, n_results long")
+    every = every.select("technique", "q_type", "step", *names).unionByName(nothing.select("technique", "q_type", "step", *[F.col("n_results").alias(c) for c in names]))
+    return every.groupBy("technique", "q_type", "step").agg(*[F.round(F.sum(c) / count, 4).alias(f"avg_{c}") for c in names]).select("technique", "q_type", *[f"avg_{c}" for c in names], "step")
+
+
+def load_mix(spark: SparkSession, sf_dir: str, name: str, count: int = COUNT) -> DataFrame:
     """Equal shares of the four types: mean pages a technique or mix."""
     from ..plans.shared import cut
 
@@ -109,14 +131,14 @@ def fork_sql(lo: str = "lo", hi: str = "hi", height: int = 25) -> str:
     return f"list_max(list_transform(range(0, {height}), lambda k: CASE WHEN ({hi} >> k) << k >= {lo} THEN (({hi} >> k) << k) | (k::BIGINT << 50) ELSE 0 END)) & ((1::BIGINT << 50) - 1)"
 
 
-def figure_sql(rel_sql: str, rows: list[tuple], height: int, kind: str, techniques: list[str]) -> str:
+def figure_sql(rel_sql: str, count: int, height: int, kind: str, techniques: list[str]) -> str:
     """The same table of measures in SQL: row numbers as positions, pages by integer division, islands by lag."""
     from ..sources.layouts import LAYOUTS, PAGE_ENTRIES
     from .meter import BASELINES, layout_scans
 
     ctes = [f"r AS (SELECT id, lo, hi, value, {fork_sql('lo', 'hi', height)} AS node FROM ({rel_sql}) x)"]
     lists = f"list_filter({path_sql('q_lo', height)}, lambda n: n < q_lo) AS left_nodes, list_filter({path_sql('q_hi', height)}, lambda n: n > q_hi) AS right_nodes"
-    ctes.append(f"q AS (SELECT *, {lists} FROM ({query_sql(rows)}) y)")
+    ctes.append(f"q AS (SELECT *, {lists} FROM ({drawn_sql(kind, count)}) y)")
     parts = []
     for t in techniques:
         layout = LAYOUTS.get(t)

@@ -335,25 +335,23 @@ add("model_runs_curve", lambda s, d: s.createDataFrame([(n, k, b, planner.curve_
 _FIGURES = {"w_fig17": ("VS", "ship_supp"), "w_fig18": ("VI", "ship_supp"), "w_fig19": ("RS", "uniform"), "w_fig20": ("RI", "uniform")}
 _TECH = ["c_luv", "c_vlu", *workloads.PLAIN]
 for _name, (_kind, _rel) in _FIGURES.items():
-    _top, _vtop = workloads._extent(_rel)
-    _rows = workloads.query_rows(_top, [_kind], 10, None, None, _vtop)
-    add(_name, lambda s, d, k=_kind, r=_rel: workloads.figure(s, d, r, k, 10, _TECH), workloads.figure_sql(relation_sql(_rel), _rows, RELATIONS[_rel][2], _kind, _TECH))
-add("w_fig20_long_spans", lambda s, d: workloads.figure(s, d, "uniform_long", "RI", 10, _TECH), workloads.figure_sql(relation_sql("uniform_long"), workloads.query_rows(33554431, ["RI"], 10), 25, "RI", _TECH))
-add("w_fig20_overlapping", lambda s, d: workloads.figure(s, d, "life", "RI", 5, ["vnb", "nvb", "nbv"]), workloads.figure_sql(relation_sql("life"), workloads.query_rows(2500, ["RI"], 5, None, None, 49999999), 12, "RI", ["vnb", "nvb", "nbv"]))
+    add(_name, lambda s, d, k=_kind, r=_rel: workloads.figure(s, d, r, k, workloads.COUNT, _TECH), workloads.figure_sql(relation_sql(_rel), workloads.COUNT, RELATIONS[_rel][2], _kind, _TECH))
+add("w_fig20_long_spans", lambda s, d: workloads.figure(s, d, "uniform_long", "RI", workloads.COUNT, _TECH), workloads.figure_sql(relation_sql("uniform_long"), workloads.COUNT, 25, "RI", _TECH))
+add("w_fig20_overlapping", lambda s, d: workloads.figure(s, d, "life", "RI", workloads.COUNT, ["vnb", "nvb", "nbv"]), workloads.figure_sql(relation_sql("life"), workloads.COUNT, 12, "RI", ["vnb", "nvb", "nbv"]))
 for _n in workloads.PLAIN:
-    _sql = workloads.figure_sql(relation_sql("ship_supp"), workloads.query_rows(2500, ["RI"], 10, None, None, 100), 12, "RI", [_n])
-    add(f"observed_runs_{_n}", lambda s, d, n=_n: workloads.figure(s, d, "ship_supp", "RI", 10, [n]).select("q_id", "runs"), f"SELECT q_id, runs FROM ({_sql}) x")
-    add(f"page_reads_{_n}", lambda s, d, n=_n: workloads.figure(s, d, "ship_supp", "RI", 10, [n]).select("q_id", "pages"), f"SELECT q_id, pages FROM ({_sql}) x")
-_sql = workloads.figure_sql(relation_sql("ship_supp"), workloads.query_rows(2500, ["RI"], 10, None, None, 100), 12, "RI", _TECH)
-add("candidate_ratio", lambda s, d: workloads.figure(s, d, "ship_supp", "RI", 10, _TECH).groupBy("technique").agg(F.round(F.sum("candidates") / F.sum("n_results"), 6).alias("ratio")), f"SELECT technique, round(sum(candidates) / sum(n_results), 6) AS ratio FROM ({_sql}) x GROUP BY 1")
-add("avg_page_reads", lambda s, d: workloads.figure(s, d, "ship_supp", "RI", 10, _TECH).groupBy("technique").agg(F.round(F.sum("pages") / 10, 4).alias("avg_pages")), f"SELECT technique, round(sum(pages) / 10, 4) AS avg_pages FROM ({_sql}) x GROUP BY 1")
-add("w_fig21", lambda s, d: workloads.sweep(s, d, "uniform", "RS", "value", 3, (0, 10, 50)))
-add("w_fig22", lambda s, d: workloads.sweep(s, d, "uniform", "RI", "value", 3, (0, 10, 50)))
-add("w_fig23", lambda s, d: workloads.sweep(s, d, "uniform", "RI", "length", 3, (0, 10, 50)))
-add("w_fig23_values", lambda s, d: workloads.sweep(s, d, "ship_supp", "VI", "length", 3, (0, 10, 50)))
-add("w_fig24", lambda s, d: workloads.load_mix(s, d, "uniform", 4))
+    _sql = workloads.figure_sql(relation_sql("ship_supp"), workloads.COUNT, 12, "RI", [_n])
+    add(f"observed_runs_{_n}", lambda s, d, n=_n: workloads.figure(s, d, "ship_supp", "RI", workloads.COUNT, [n]).select("q_id", "runs"), f"SELECT q_id, runs FROM ({_sql}) x")
+    add(f"page_reads_{_n}", lambda s, d, n=_n: workloads.figure(s, d, "ship_supp", "RI", workloads.COUNT, [n]).select("q_id", "pages"), f"SELECT q_id, pages FROM ({_sql}) x")
+_sql = workloads.figure_sql(relation_sql("ship_supp"), workloads.COUNT, 12, "RI", _TECH)
+add("candidate_ratio", lambda s, d: workloads.figure(s, d, "ship_supp", "RI", workloads.COUNT, _TECH).groupBy("technique").agg(F.round(F.sum("candidates") / F.sum("n_results"), 6).alias("ratio")), f"SELECT technique, round(sum(candidates) / sum(n_results), 6) AS ratio FROM ({_sql}) x GROUP BY 1")
+add("avg_page_reads", lambda s, d: workloads.figure(s, d, "ship_supp", "RI", workloads.COUNT, _TECH).groupBy("technique").agg(F.round(F.sum("pages") / workloads.COUNT, 4).alias("avg_pages")), f"SELECT technique, round(sum(pages) / {workloads.COUNT}, 4) AS avg_pages FROM ({_sql}) x GROUP BY 1")
+add("w_fig21", lambda s, d: workloads.sweep(s, d, "uniform", "RS", "value"))
+add("w_fig22", lambda s, d: workloads.sweep(s, d, "uniform", "RI", "value"))
+add("w_fig23", lambda s, d: workloads.sweep(s, d, "uniform", "RI", "length"))
+add("w_fig23_values", lambda s, d: workloads.sweep(s, d, "ship_supp", "VI", "length"))
+add("w_fig24", lambda s, d: workloads.load_mix(s, d, "uniform"))
 for _rel in ("uniform_short", "uniform", "uniform_long"):
-    add(f"w_lengths_{_rel}", lambda s, d, r=_rel: workloads.figure(s, d, r, "RS", 5, ["nvb", "n_vb_z"]), workloads.figure_sql(relation_sql(_rel), workloads.query_rows(33554431, ["RS"], 5), 25, "RS", ["nvb", "n_vb_z"]))
+    add(f"w_lengths_{_rel}", lambda s, d, r=_rel: workloads.figure(s, d, r, "RS", workloads.COUNT, ["nvb", "n_vb_z"]), workloads.figure_sql(relation_sql(_rel), workloads.COUNT, 25, "RS", ["nvb", "n_vb_z"]))
 add("w_undefined_value", lambda s, d: search.branch_counts(index(s, d, "uniform", "nbv"), CombinedQuery(16777216, 17112760), "nbv"), f"SELECT CASE WHEN node < 16777216 THEN 1 WHEN node > 17112760 THEN 2 ELSE 3 END AS branch, count(*) AS n FROM (SELECT *, {workloads.fork_sql()} AS node FROM ({relation_sql('uniform')}) r) x WHERE lo <= 17112760 AND hi >= 16777216 GROUP BY 1")
 add("w_undefined_interval", lambda s, d: search.planned(index(s, d, "uniform", "vnb"), CombinedQuery(None, None, 16000000, 16335544)), plain_sql("uniform", CombinedQuery(None, None, 16000000, 16335544)))
 

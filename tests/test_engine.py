@@ -270,6 +270,28 @@ def test_model_bounds_observed_runs(spark):
     assert len({per.get((t, "VI"), 0) for t in ("vnb", "nvb", "n_vb_z")}) == 1
 
 
+def test_experiments_draw_100_queries_over_the_data_and_all_steps(spark, sf):
+    rel = datasets.relation(spark, sf, "ship_supp").collect()
+    lo, hi, v = (np.array([r[c] for r in rel]) for c in ("lo", "hi", "value"))
+    top, v_top = workloads.extent(datasets.relation(spark, sf, "ship_supp"))
+    assert (top, v_top) == (hi.max(), v.max())
+    wide = spark.createDataFrame([("a", 1, 5, 3), ("b", 2, 90, 70000), ("bad", 99, 1, 10**9)], "id string, lo long, hi long, value long")
+    assert workloads.extent(wide) == (90, 70000)
+    made, rows = workloads.experiment(spark, sf, "ship_supp", ["VI"], ["vnb", "c_vlu"])
+    assert len(rows) == 100 and max(r[4] for r in rows) >= 0.9 * v_top
+    want = {r[0]: int(((lo <= r[3]) & (hi >= r[2]) & (v >= r[4]) & (v <= r[5])).sum()) for r in rows}
+    for t in ("vnb", "c_vlu"):
+        got = {r.q_id: r.n_results for r in workloads.by_query(made.filter(F.col("technique") == t)).collect()}
+        assert {q: got.get(q, 0) for q in want} == want
+    shown = registry.QUERIES["w_fig23_values"](spark, sf).collect()
+    for j in workloads.STEPS:
+        of = [r for r in shown if r.step == j]
+        assert {r.technique for r in of} == {*workloads.PLAIN, *workloads.MIXES, *workloads.THREE}
+        drawn = workloads.query_rows(top, ["VI"], 100, top * j // 100, None, v_top)
+        mean = sum(int(((lo <= r[3]) & (hi >= r[2]) & (v == r[4])).sum()) for r in drawn) / 100
+        assert {r.avg_n_results for r in of} == {round(mean, 4)}
+
+
 def test_codecs(spark):
     rel = spark.createDataFrame([("b",), ("a",), ("b",), (None,), ("ab",)], "value string")
     assert {r.value: r.code for r in codecs.dictionary(rel).collect()} == {"a": 1, "ab": 2, "b": 3}
