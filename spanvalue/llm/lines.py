@@ -5,7 +5,10 @@ consecutive lines selects its least hash as fingerprint, so two equal windows al
 select the same one: a window whose fingerprint is found at one place only in the corpus is
 unique and drops out. Of the windows left, the first in (document, text hash, line) order stays and the
 later ones are deleted; overlapping deletions join into maximal runs, which extends every
-match both ways. A line of ``long_line`` words or more is a window of its own as well.
+match both ways. A line of ``long_line`` words or more is a window of its own as well; a
+window of several such lines is left out, as each of its lines is found alone. The query
+takes lines of ``LINE_WORDS`` words, so that a repeated line is deleted whatever stands
+beside it; shorter ones ("Yes.", a bracket) are deleted in repeated runs only.
 
 Counts are partially aggregated before they are shuffled and every join is on hashes, so a
 line that a third of all documents share costs rows in proportion and may be split. Rows
@@ -22,6 +25,10 @@ from pyspark.sql import functions as F
 from .common import SPACES, text_of
 
 
+#: Words from which a single line is a window of the query.
+LINE_WORDS = 3
+
+
 def _numbered(text: str) -> Column:
     """Lines with a word, trimmed, with their number among all lines."""
     every = F.transform(F.split(text_of(text), "\n"), lambda x, i: F.struct(i.alias("i"), F.btrim(x, F.lit(SPACES)).alias("s")))
@@ -32,7 +39,7 @@ def windows(docs: DataFrame, key: str, text: str, run: int, long_line: int) -> D
     """id, th (text hash), start (among lines with a word), k, a, b (two hashes of the lines), f and at (fingerprint and where it stands)."""
     lines = docs.select(F.col(key).alias("id"), F.xxhash64(text).alias("th"), _numbered(text).alias("l")).filter(F.size("l") > 0)
     words = lambda x: F.size(F.split(x["s"], r"[ \t-\r]+"))
-    hashed = lines.select("id", "th", "l", F.transform("l", lambda x: F.xxhash64(x["s"])).alias("h"), F.transform("l", lambda x: F.xxhash64(F.lit("second"), x["s"])).alias("g"))
+    hashed = lines.select("id", "th", F.transform("l", lambda x: words(x) < long_line).alias("short"), F.transform("l", lambda x: F.xxhash64(x["s"])).alias("h"), F.transform("l", lambda x: F.xxhash64(F.lit("second"), x["s"])).alias("g"))
     n = F.size("h")
 
     def of(i: Column, k: int) -> Column:
@@ -43,8 +50,9 @@ def windows(docs: DataFrame, key: str, text: str, run: int, long_line: int) -> D
             least.alias("f"), (i + F.array_position(part, least).cast("int") - 1).alias("at"),
         )
 
-    many = F.when(n >= run, F.transform(F.sequence(F.lit(0), n - run), lambda i: of(i, run)))
-    alone = F.filter(F.transform("l", lambda x, i: F.when(words(x) >= long_line, of(i, 1))), lambda x: x.isNotNull())
+    starts = F.filter(F.sequence(F.lit(0), n - run), lambda i: F.exists(F.slice("short", i + 1, run), lambda x: x))
+    many = F.when(n >= run, F.transform(starts, lambda i: of(i, run)))
+    alone = F.filter(F.transform("short", lambda x, i: F.when(~x, of(i, 1))), lambda x: x.isNotNull())
     both = F.concat(F.coalesce(many, F.filter(alone, lambda x: F.lit(False))), alone)
     return hashed.select("id", "th", F.explode_outer(both).alias("w")).filter(F.col("w").isNotNull()).select("id", "th", "w.*")
 
@@ -98,3 +106,6 @@ z AS (SELECT l.doc_id, coalesce(string_agg(l.s, chr(10) ORDER BY l.i) FILTER (WH
       FROM l LEFT JOIN y ON l.doc_id = y.doc_id AND l.i = y.i GROUP BY l.doc_id)
 SELECT doc_id, CAST(n_lines AS BIGINT) AS n_lines, CAST(n_deleted AS BIGINT) AS n_deleted, sha256(kept) AS kept_sha256 FROM z
 """
+
+#: The same rule for the query: windows of two lines, and lines of LINE_WORDS words or more.
+ORACLE_LINES = ORACLE.replace(">= 50", f">= {LINE_WORDS}")

@@ -24,7 +24,7 @@ def op1_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return lines.report(table(spark, sf_dir, "documents"))
+    return lines.report(table(spark, sf_dir, "documents"), long_line=lines.LINE_WORDS)
 
 
 def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -73,6 +73,6 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 }
 ORACLES: dict[str, str] = {
     "op1_decontamination": decontaminate.ORACLE,
-    "op2_line_dedup": lines.ORACLE,
+    "op2_line_dedup": lines.ORACLE_LINES,
     "op10_source_mixing": mixing.ORACLE,
 }

@@ -130,6 +130,18 @@ def test_line_dedup(spark, docs):
     assert lines.report(frame.limit(0)).count() == 0
 
 
+def test_line_dedup_finds_a_line_among_other_neighbours(spark, docs, tmp_path):
+    rows = [(1, "first\nall rights reserved here\nsecond"), (2, "third\nall rights reserved here\nfourth"), (3, "one two three\none two three\nYes."), (4, "Yes.\nfifth"), (5, "six\nYes.\nfifth\n all rights reserved here"), (6, None), (7, "\n")]
+    frame = spark.createDataFrame(rows, "doc_id long, text string")
+    frame.write.parquet(f"{tmp_path}/documents.parquet")
+    from spanvalue.llm import registry
+
+    done = registry.QUERIES["op2_line_dedup"](spark, str(tmp_path))
+    assert {r.doc_id: r.n_deleted for r in done.collect()} == {1: 0, 2: 1, 3: 1, 4: 0, 5: 3, 6: 0, 7: 0}
+    assert got(done) == oracle(registry.ORACLES["op2_line_dedup"], documents=frame)
+    assert got(lines.report(docs, long_line=lines.LINE_WORDS)) == oracle(lines.ORACLE_LINES, documents=docs)
+
+
 def test_mixing(spark, docs):
     assert got(mixing.report(docs, mixing.DEFAULT)) == oracle(mixing.ORACLE, documents=docs)
     rows = [(i, "w " * (i % 7), "en" if i % 3 else "de", f"src{i % 4}") for i in range(200)] + [(None, None, None, None), (5, "w " * 5, "en", "src1"), (5, "w " * 5, "en", "src1")]
