@@ -50,17 +50,31 @@ def layout_scans(layout: Layout, kind: str) -> list[Scan]:
     return out
 
 
-#: The composite-index baselines: one scan each, over entries with both bounds.
+_MEETS = "e.lo <= q.q_hi AND e.hi >= q.q_lo"
+_NB = ("node", "bound")
+#: The baselines over one sorted dataset or two. Composite indexes: one scan over entries with
+#: both bounds. List intersection: the value list (branch 4) and the interval index in full.
+#: Pipelines: the first index in full, then a lookup of each survivor in id order (branch 5).
 BASELINES = {
-    "c_luv": Scan(1, "both", ("lo", "hi", "value"), None, "e.lo <= q.q_hi", f"e.lo <= q.q_hi AND e.hi >= q.q_lo AND {_V}"),
-    "c_vlu": Scan(1, "both", ("value", "lo", "hi"), None, f"{_V} AND (q.v1 < q.v2 OR e.lo <= q.q_hi)", f"e.lo <= q.q_hi AND e.hi >= q.q_lo AND {_V}"),
-}
+    "c_luv": [Scan(1, "both", ("lo", "hi", "value"), None, "e.lo <= q.q_hi", f"{_MEETS} AND {_V}")],
+    "c_vlu": [Scan(1, "both", ("value", "lo", "hi"), None, f"{_V} AND (q.v1 < q.v2 OR e.lo <= q.q_hi)", f"{_MEETS} AND {_V}")],
+    "intersection": [
+        Scan(1, "hi", _NB, "left", _BOUND[1], f"{_BOUND[1]} AND {_V}"), Scan(2, "lo", _NB, "right", _BOUND[2], f"{_BOUND[2]} AND {_V}"), Scan(3, "lo", _NB, None, _INNER, f"{_INNER} AND {_V}"),
+        Scan(4, "both", ("value",), None, _V, "false"),
+    ],
+    "pipe_value_first": [Scan(4, "both", ("value",), None, _V, "false"), Scan(5, "both", ("id",), None, _V, f"{_MEETS} AND {_V}")],
+    "pipe_interval_first": [
+        Scan(1, "hi", _NB, "left", _BOUND[1], "false"), Scan(2, "lo", _NB, "right", _BOUND[2], "false"), Scan(3, "lo", _NB, None, _INNER, "false"),
+        Scan(5, "both", ("id",), None, _MEETS, f"{_MEETS} AND {_V}"),
+    ],
+}
 
 
 def dataset(rel: DataFrame, scan_tree: str, layout: Layout | None, order: tuple[str, ...]) -> DataFrame:
     """A sorted dataset with positions."""
     valid = rel.filter("lo IS NOT NULL AND hi IS NOT NULL AND lo <= hi")
-    frame = valid.select("id", "value", "lo", "hi", "node") if scan_tree == "both" else layout.keyed(entries(rel, scan_tree))
+    frame = valid.select("id", "value", "lo", "hi", "node") if scan_tree == "both" else entries(rel, scan_tree)
+    frame = layout.keyed(frame) if layout is not None else frame
     return positions(frame, [*order, "id"])
 
 
@@ -89,8 +103,8 @@ def profile(rel: DataFrame, queries: DataFrame, height: int, techniques: list[st
         for kind in kinds:
             own = batch.filter(F.col("q_type") == kind)
             layout = LAYOUTS.get(t)
-            for s in [BASELINES[t]] if t in BASELINES else layout_scans(layout, kind):
-                key = (t, s.tree)
+            for s in BASELINES[t] if t in BASELINES else layout_scans(layout, kind):
+                key = (s.tree, s.order, t if layout is not None else None)
                 if key not in made:
                     made[key] = dataset(rel, s.tree, layout, s.order)
                 out.append(measure(made[key], own, s).select(F.lit(t).alias("technique"), F.lit(kind).alias("q_type"), "q_id", "branch", "n_results", "candidates", "runs", "pages"))

@@ -13,7 +13,9 @@ from .meter import mix_pages, profile
 #: Sweep of value ranges and span lengths, in per cent of the domain.
 STEPS = (0, 1, 5, 10, 20, 30, 40, 50)
 PLAIN = ["vnb", "nvb", "nbv", "n_vb_z", "nv_b_z"]
-ALL = ["c_luv", "c_vlu", *PLAIN, "n_vb_h", "nv_b_h"]
+BASES = ["c_luv", "c_vlu", "intersection", "pipe_value_first", "pipe_interval_first"]
+HILBERT = ["n_vb_h", "nv_b_h"]
+ALL = [*BASES, *PLAIN, *HILBERT]
 MIXES = {"mix_n_vb__nvb": ("n_vb_z", "nvb"), "mix_n_vb__nv_b": ("n_vb_z", "nv_b_z"), "mix_vnb__nvb": ("vnb", "nvb")}
 #: The best mix of three layouts, by query type: (branches 1 and 2, branch 3).
 THREE = {"mix_vnb_nvb_n_vb": {"VS": ("vnb", "vnb"), "VI": ("vnb", "vnb"), "RS": ("n_vb_z", "nvb"), "RI": ("n_vb_z", "nvb")}, "mix_vnb_nv_b_n_vb": {"VS": ("vnb", "vnb"), "VI": ("vnb", "vnb"), "RS": ("n_vb_z", "nv_b_z"), "RI": ("n_vb_z", "nv_b_z")}}
@@ -76,9 +78,20 @@ def by_query(measures: DataFrame) -> DataFrame:
     return measures.groupBy("technique", "q_type", "q_id").agg(*[F.sum(c).alias(c) for c in ("n_results", "candidates", "runs", "pages")])
 
 
-def figure(spark: SparkSession, sf_dir: str, name: str, kind: str, count: int = COUNT, techniques: list[str] | None = None) -> DataFrame:
-    """One query type, all layouts: technique, q_type, q_id, n_results, candidates, runs, pages."""
-    return by_query(experiment(spark, sf_dir, name, [kind], techniques or PLAIN, count)[0])
+def figure(spark: SparkSession, sf_dir: str, name: str, kind: str, count: int = COUNT, techniques: list[str] | None = None, mixes: bool = False) -> DataFrame:
+    """One query type: technique, q_type, q_id, n_results, candidates, runs, pages; with ``mixes`` those of the layouts too."""
+    from ..plans.shared import cut
+
+    m = experiment(spark, sf_dir, name, [kind], techniques or PLAIN, count)[0]
+    if mixes:
+        m = cut(m)
+        m = reduce(DataFrame.unionByName, [m, *[mix_pages(m, n, a, b) for n, (a, b) in mixes_of(kind).items()]])
+    return by_query(m)
+
+
+def mixes_of(kind: str) -> dict[str, tuple[str, str]]:
+    """Mixes by name: (branches 1 and 2, branch 3) for a query type."""
+    return MIXES | {n: ab[kind] for n, ab in THREE.items()}
 
 
 def sweep(spark: SparkSession, sf_dir: str, name: str, kind: str, over: str, count: int = COUNT, steps: tuple[int, ...] = STEPS, techniques: list[str] | None = None) -> DataFrame:
@@ -131,7 +144,7 @@ def fork_sql(lo: str = "lo", hi: str = "hi", height: int = 25) -> str:
     return f"list_max(list_transform(range(0, {height}), lambda k: CASE WHEN ({hi} >> k) << k >= {lo} THEN (({hi} >> k) << k) | (k::BIGINT << 50) ELSE 0 END)) & ((1::BIGINT << 50) - 1)"
 
 
-def figure_sql(rel_sql: str, count: int, height: int, kind: str, techniques: list[str]) -> str:
+def figure_sql(rel_sql: str, count: int, height: int, kind: str, techniques: list[str], mixes: bool = False) -> str:
     """The same table of measures in SQL: row numbers as positions, pages by integer division, islands by lag."""
     from ..sources.layouts import LAYOUTS, PAGE_ENTRIES
     from .meter import BASELINES, layout_scans
@@ -142,8 +155,8 @@ def figure_sql(rel_sql: str, count: int, height: int, kind: str, techniques: lis
     parts = []
     for t in techniques:
         layout = LAYOUTS.get(t)
-        for s in [BASELINES[t]] if t in BASELINES else layout_scans(layout, kind):
-            name = f"{t}_{s.tree}"
+        for s in BASELINES[t] if t in BASELINES else layout_scans(layout, kind):
+            name = f"{t}_{s.tree}_{s.order[0]}"
             if not any(c.startswith(name + " AS") for c in ctes):
                 bound = "" if s.tree == "both" else f", {s.tree} AS bound"
                 inner = f"SELECT id, value, lo, hi, node{bound} FROM r"
@@ -155,5 +168,9 @@ def figure_sql(rel_sql: str, count: int, height: int, kind: str, techniques: lis
     ctes.append("m AS (" + " UNION ALL ".join(parts).replace("array_contains(", "list_contains(") + ")")
     ctes.append("n AS (SELECT *, lag(pos) OVER (PARTITION BY technique, q_type, q_id, branch, hit ORDER BY pos) AS prev FROM m)")
     ctes.append(f"b AS (SELECT technique, q_type, q_id, branch, count(*) FILTER (WHERE hit) AS n_results, count(*) AS candidates, count(*) FILTER (WHERE hit AND (prev IS NULL OR prev < pos - 1)) AS runs, count(DISTINCT pos // {PAGE_ENTRIES}) AS pages FROM n GROUP BY ALL)")
+    parts = ["SELECT * FROM b"]
+    for n, (sides, inner) in mixes_of(kind).items() if mixes else ():
+        parts.append(f"SELECT '{n}', * EXCLUDE (technique) FROM b WHERE (technique = '{sides}' AND branch < 3) OR (technique = '{inner}' AND branch = 3)")
+    ctes.append("every AS (" + " UNION ALL ".join(parts) + ")")
     sums = ", ".join(f"CAST(sum({c}) AS BIGINT) AS {c}" for c in ("n_results", "candidates", "runs", "pages"))
-    return "WITH " + ",\n".join(ctes) + f"\nSELECT technique, q_type, q_id, {sums} FROM b GROUP BY ALL"
+    return "WITH " + ",\n".join(ctes) + f"\nSELECT technique, q_type, q_id, {sums} FROM every GROUP BY ALL"

@@ -334,8 +334,13 @@ add("model_runs_curve", lambda s, d: s.createDataFrame([(n, k, b, planner.curve_
 
 _FIGURES = {"w_fig17": ("VS", "ship_supp"), "w_fig18": ("VI", "ship_supp"), "w_fig19": ("RS", "uniform"), "w_fig20": ("RI", "uniform")}
 _TECH = ["c_luv", "c_vlu", *workloads.PLAIN]
+_OVERALL = [*workloads.BASES, *workloads.PLAIN]
 for _name, (_kind, _rel) in _FIGURES.items():
-    add(_name, lambda s, d, k=_kind, r=_rel: workloads.figure(s, d, r, k, workloads.COUNT, _TECH), workloads.figure_sql(relation_sql(_rel), workloads.COUNT, RELATIONS[_rel][2], _kind, _TECH))
+    _other = "uniform" if _rel == "ship_supp" else "ship_supp"
+    for _end, _r in (("", _rel), (f"_{_other}", _other)):
+        _sql = workloads.figure_sql(relation_sql(_r), workloads.COUNT, RELATIONS[_r][2], _kind, _OVERALL, True)
+        add(f"{_name}{_end}", lambda s, d, k=_kind, r=_r: workloads.figure(s, d, r, k, workloads.COUNT, _OVERALL, True), _sql)
+        add(f"{_name}{_end}_hilbert", lambda s, d, k=_kind, r=_r: workloads.figure(s, d, r, k, workloads.COUNT, workloads.HILBERT))
 add("w_fig20_long_spans", lambda s, d: workloads.figure(s, d, "uniform_long", "RI", workloads.COUNT, _TECH), workloads.figure_sql(relation_sql("uniform_long"), workloads.COUNT, 25, "RI", _TECH))
 add("w_fig20_overlapping", lambda s, d: workloads.figure(s, d, "life", "RI", workloads.COUNT, ["vnb", "nvb", "nbv"]), workloads.figure_sql(relation_sql("life"), workloads.COUNT, 12, "RI", ["vnb", "nvb", "nbv"]))
 for _n in workloads.PLAIN:

@@ -292,6 +292,24 @@ def test_experiments_draw_100_queries_over_the_data_and_all_steps(spark, sf):
         assert {r.avg_n_results for r in of} == {round(mean, 4)}
 
 
+def test_figures_hold_baselines_mixes_and_both_relations(spark):
+    _, rel = spans(spark)
+    rel = rel.filter("lo <= hi AND value IS NOT NULL AND id <> 'dup'")
+    rows = [(r.id, r.lo, r.hi, r.value) for r in rel.collect()]
+    q = (40, 90, 3, 20)
+    got = meter.profile(rel, workloads.query_frame(spark, [(1, "RI", *q)]), 8, workloads.ALL, ["RI"])
+    by = {r.technique: r for r in workloads.by_query(got).collect()}
+    meets = [x for x in rows if x[1] <= q[1] and x[2] >= q[0]]
+    valued = [x for x in rows if q[2] <= x[3] <= q[3]]
+    assert set(by) == set(workloads.ALL) and {r.n_results for r in by.values()} == {len(set(meets) & set(valued))}
+    assert by["intersection"].candidates == len(meets) + len(valued)
+    assert by["pipe_value_first"].candidates == 2 * len(valued) and by["pipe_interval_first"].candidates == 2 * len(meets)
+    for n in ("w_fig17", "w_fig18"):
+        assert {n, f"{n}_uniform", f"{n}_hilbert", f"{n}_uniform_hilbert"} <= set(registry.QUERIES)
+    for n in ("w_fig19", "w_fig20"):
+        assert {n, f"{n}_ship_supp", f"{n}_hilbert", f"{n}_ship_supp_hilbert"} <= set(registry.QUERIES)
+
+
 def test_codecs(spark):
     rel = spark.createDataFrame([("b",), ("a",), ("b",), (None,), ("ab",)], "value string")
     assert {r.value: r.code for r in codecs.dictionary(rel).collect()} == {"a": 1, "ab": 2, "b": 3}
