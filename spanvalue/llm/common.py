@@ -5,6 +5,8 @@ from __future__ import annotations
 import gc
 import tempfile
 import uuid
+from bisect import bisect_left
+from collections.abc import Iterable
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -18,13 +20,34 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The session's ``spark.checkpoint.dir``; only where none is set (tests, local mode) a temporary folder."""
+    """The session's ``spark.checkpoint.dir``. In local mode a temporary folder will do; a cluster must name one."""
     sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="spanvalue-"))
+        named = sc.getConf().get("spark.checkpoint.dir")
+        if not named and not (sc.master == "local" or sc.master.startswith("local[")):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="spanvalue-"))
     return sc.getCheckpointDir()
 
 
+class Covered:
+    """The union of spans, asked whether a further span meets it."""
+
+    def __init__(self, spans: Iterable[tuple]):
+        self.starts: list[int] = []
+        self.ends: list[int] = []
+        for a, b, *_ in sorted(spans):
+            if self.ends and a <= self.ends[-1]:
+                self.ends[-1] = max(b, self.ends[-1])
+            else:
+                self.starts.append(a)
+                self.ends.append(b)
+
+    def meets(self, a: int, b: int) -> bool:
+        k = bisect_left(self.starts, b) - 1  # the last one that starts before b
+        return k >= 0 and self.ends[k] > a
+
+
 def cut(df: DataFrame) -> DataFrame:
     """Materialise ``df`` in the shared checkpoint folder and drop its lineage.
 
@@ -34,6 +57,23 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
+#: Keys that hold more than one in so many rows: there are at most so many of them.
+HOT = 1000
+
+
+def spread_join(many: DataFrame, one: DataFrame, keys: list[str], total: int) -> DataFrame:
+    """``many`` with the columns of ``one``, which has a row a key and in ``copies`` the rows that ``many`` has of it.
+
+    Keys with over a thousandth of all ``total`` rows are a thousand at most, so they are
+    broadcast; only rows of the others are shuffled by key. No key can fill a task.
+    """
+    hot = one.filter(F.col("copies") * HOT > total).withColumn("copies", F.lit(True))
+    cold = one.filter(F.col("copies") * HOT <= total).drop("copies")
+    met = many.join(F.broadcast(hot), keys, "left")
+    names = [*many.columns, *(c for c in one.columns if c not in keys and c != "copies")]
+    return met.filter("copies").select(*names).unionByName(met.filter("copies IS NULL").select(*many.columns).join(cold, keys).select(*names))
+
+
 def store(df: DataFrame) -> DataFrame:
     """Materialise ``df`` as compressed Parquet in the shared folder; for wide rows, whose columns are read apart. ``free`` deletes it."""
     path = f"{shared_folder(df.sparkSession)}/stored-{uuid.uuid4().hex}"
@@ -53,6 +93,14 @@ def free(*stored: DataFrame) -> None:
         spark._jvm.System.gc()  # the cleaner follows the driver's collector
 
 
+def fresh(taken: Iterable[str], name: str) -> str:
+    """``name``, with underscores until no column is called so (Spark compares names without case)."""
+    known = {c.lower() for c in taken}
+    while name.lower() in known:
+        name += "_"
+    return name
+
+
 def text_of(column: str = "text") -> Column:
     """The text, with null as the empty text."""
     return F.coalesce(F.col(column), F.lit(""))
