@@ -4,12 +4,14 @@ Labelled tokens (credentials and ordinary long tokens) are written over characte
 and put into prefix trees. States whose counts agree within Hoeffding bounds are merged
 until a small probabilistic automaton is left for either label. Every candidate of every
 text - each maximal run of credential characters of 16 or more - is scored by the
-difference of the two log likelihoods a character; formats above a threshold are spans.
+difference of the two log likelihoods a character, whatever characters it holds; formats
+above a threshold are spans. Shorter runs are the business of the assignment pattern.
 
 The automata are trained on the driver from a bounded table and sent with the code; the
-corpus is scanned whole, in one narrow pass of Arrow batches. A null text is an empty one
-and has no spans; repeated rows are scanned alike; extra columns are ignored; an empty
-table gives an empty result.
+corpus is scanned whole, in one narrow pass of Arrow batches, in time linear in each text.
+A null text is an empty one and has no spans; repeated rows are scanned alike; extra columns
+are ignored, whatever their names; ids may be of any type; an empty table gives an empty
+result.
 """
 
 from __future__ import annotations
@@ -23,6 +25,9 @@ from dataclasses import dataclass, field
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from .common import Covered
 
 # The base patterns, in the order that breaks ties.
 KINDS = ("assign", "access", "hex", "format")
@@ -32,33 +37,43 @@ _HEX = re.compile(r"[0-9a-f]{32,}")
 _CANDIDATE = re.compile(r"[A-Za-z0-9+/_.=-]{16,}")
 _KEYWORDS = ("password", "passwd", "secret", "token", "apikey", "api_key")
 
-_CLASS = {c: "A" for c in "ABCDEFGHIJKLMNOPQRSTUVWXYZ"} | {c: "a" for c in "abcdef"} | {c: "g" for c in "ghijklmnopqrstuvwxyz"} | {c: "0" for c in "0123456789"}
+_VOWELS, _HEX_CONSONANTS = "aeiouy", "bcdf"
+_CLASS = {c: "V" if c.lower() in _VOWELS else "C" for c in "ABCDEFGHIJKLMNOPQRSTUVWXYZ"}
+_CLASS |= {c: ("e" if c in "ae" else "v") if c in _VOWELS else "b" if c in _HEX_CONSONANTS else "k" for c in "abcdefghijklmnopqrstuvwxyz"}
+_CLASS |= dict.fromkeys("0123456789", "0")
 _TABLE = str.maketrans(_CLASS)
 
 
 def symbols(token: str) -> str:
-    """The token over character classes: upper case, a-f, g-z, digits; marks stand for themselves."""
+    """The token over character classes: vowels and consonants in either case (those of hexadecimals apart), digits; marks stand for themselves."""
     return token.translate(_TABLE)
 
 
-def labelled_tokens(count: int = 400, seed: int = 7) -> list[tuple[str, int]]:
+def labelled_tokens(count: int = 1200, seed: int = 7) -> list[tuple[str, int]]:
     """The built-in labelled table: made-up credentials (1) and ordinary long tokens (0), from a seed."""
     r = random.Random(seed)
     upper, lower, digits = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz", "0123456789"
     draw = lambda alphabet, n: "".join(r.choices(alphabet, k=n))
     mixed = upper + lower + digits
     secret = (
-        lambda: draw(upper, 4) + draw(upper + digits, 16), lambda: draw("abcdef" + digits, r.choice((32, 40, 64))), lambda: draw("ABCDEF" + digits, r.choice((32, 40, 64))),
+        lambda: draw(upper, 4) + draw(upper + digits, 16), lambda: draw("abcdef" + digits, r.choice((40, 64))), lambda: draw("ABCDEF" + digits, r.choice((32, 40, 64))),
         lambda: draw(mixed + "+/", 40), lambda: draw(lower, 3) + "_" + draw(mixed, 36), lambda: draw(lower, 2) + "_live_" + draw(mixed, 24),
-        lambda: ".".join(draw(mixed + "_-", n) for n in (36, 60, 43)), lambda: draw(mixed, r.randint(20, 32)),
+        lambda: ".".join(draw(mixed + "_-", n) for n in (36, 60, 43)), lambda: draw(mixed, r.randint(20, 44)), lambda: draw(mixed, r.randint(20, 44)), lambda: draw(lower + digits, r.randint(24, 40)), lambda: draw(mixed + "_-", r.randint(24, 64)), lambda: draw(mixed + "+/", r.choice((42, 62))) + "=" * r.randint(0, 2),
+        lambda: draw(upper + lower, r.randint(24, 40)), lambda: draw(upper + digits, r.randint(24, 40)), lambda: draw(lower, r.randint(24, 40)),
     )
-    syllables = "the ing er ion ver sch lich keit tion ment eau que elle ción amente os ar re an on en st ha".split()
-    word = lambda k: "".join(r.choices([s for s in syllables if s.isascii()], k=k))
+    syllables = "the ing er ion ver sch lich keit tion ment eau que elle ent amente os ar re an on en st ha chts zung str ing ght ness pre".split()
+    word = lambda k: "".join(r.choices(syllables, k=k))
+    hexes = lambda n: draw("abcdef" + digits, n)
+    uuid = lambda: "-".join(hexes(n) for n in (8, 4, 4, 4, 12))
     plain = (
-        lambda: word(r.randint(6, 10)), lambda: word(r.randint(6, 9)).capitalize(), lambda: word(r.randint(6, 9)).upper(), lambda: word(4) + "-" + word(4), lambda: word(3) + "_" + word(3) + "_" + word(3),
-        lambda: "/".join(word(2) for _ in range(4)) + ".html", lambda: "www." + word(4) + ".example.com", lambda: word(2) + digits[r.randint(0, 9)] + ".example.com" + "." + word(2),
-        lambda: draw(digits, r.randint(16, 19)), lambda: f"{r.randint(1990, 2030)}-{r.randint(10, 12)}-{r.randint(10, 28)}" + "." + draw(digits, 6), lambda: "=" * r.randint(16, 40), lambda: "-" * r.randint(16, 60),
-        lambda: "." * r.randint(16, 40), lambda: word(4) + "." + word(4).capitalize(), lambda: word(1).capitalize() + word(2).capitalize() + word(3).capitalize(),
+        lambda: word(r.randint(5, 10)), lambda: word(r.randint(5, 12)), lambda: word(r.randint(5, 9)).capitalize(), lambda: word(r.randint(6, 9)).upper(), lambda: word(4) + "-" + word(4), lambda: word(3) + "_" + word(3) + "_" + word(3), lambda: "_".join(word(r.randint(1, 3)) for _ in range(r.randint(3, 4))).upper(), lambda: "_".join(word(2) for _ in range(3)).upper(),
+        lambda: "/".join(word(2) for _ in range(4)) + ".html", lambda: "www." + word(4) + ".example.com", lambda: word(2) + draw(digits, 1) + ".example.com" + "." + word(2), lambda: word(3) + "." + draw(digits, 2),
+        lambda: draw(digits, r.randint(16, 24)), lambda: f"{r.randint(1990, 2030)}-{r.randint(10, 12)}-{r.randint(10, 28)}" + "." + draw(digits, 6), lambda: f"20{draw(digits, 2)}-{draw(digits, 2)}-{draw(digits, 2)}T{draw(digits, 6)}.{draw(digits, 3)}Z",
+        lambda: "=" * r.randint(16, 60), lambda: "-" * r.randint(16, 60), lambda: "." * r.randint(16, 40), lambda: "_" * r.randint(16, 40),
+        lambda: word(4) + "." + word(4).capitalize(), lambda: word(1).capitalize() + word(2).capitalize() + word(3).capitalize() + word(2).capitalize(), lambda: word(1) + word(2).capitalize() + word(2).capitalize() + draw(digits, r.randint(0, 2)),
+        uuid, uuid, lambda: uuid().upper(), lambda: r.choice(("ISBN-978-", "978-")) + "-".join(draw(digits, n) for n in (1, 3, 5, 1)), lambda: "sha256-" + word(3) + draw(digits, 1), lambda: "v" + ".".join(draw(digits, 1) for _ in range(3)) + "-" + draw(digits, 2) + "-g" + hexes(7),
+        lambda: ".".join(draw(digits, r.randint(1, 3)) for _ in range(6)), lambda: word(2) + "-" + draw(digits, 1) + "." + draw(digits, 2) + "." + draw(digits, 1) + "-" + word(2) + ".tar.gz", lambda: "-".join(draw(digits, 4) for _ in range(4)), lambda: "10." + draw(digits, 4) + "/" + word(2) + "." + draw(digits, 4) + "." + draw(digits, 3),
+        lambda: "/usr/" + word(1) + "/" + word(2) + "/" + word(2) + ".py", lambda: draw(upper, 2) + "-" + draw(digits, 4) + "-" + draw(digits, 4) + "-" + draw(digits, 2),
     )
     return [(make(), 1) for _ in range(count // len(secret)) for make in secret] + [(make(), 0) for _ in range(count // len(plain)) for make in plain]
 
@@ -154,7 +169,7 @@ class Automaton:
 class FormatModel:
     """Scores tokens: log likelihood a character as a credential, less that as an ordinary token."""
 
-    def __init__(self, labelled: Iterable[tuple[str, int]], threshold: float = 0.25):
+    def __init__(self, labelled: Iterable[tuple[str, int]], threshold: float = 0.2):
         labelled = list(labelled)
         self.secret = Automaton(t for t, y in labelled if y)
         self.plain = Automaton(t for t, y in labelled if not y)
@@ -165,8 +180,7 @@ class FormatModel:
         return (self.secret.log_likelihood(written) - self.plain.log_likelihood(written)) / (len(written) + 1)
 
     def is_secret(self, token: str) -> bool:
-        """Above the threshold, and neither letters only nor digits only."""
-        return any(c.isdigit() for c in token) and any(c.isalpha() for c in token) and self.score(token) > self.threshold
+        return self.score(token) > self.threshold
 
 
 def base_spans(text: str) -> list[tuple[int, int, str]]:
@@ -184,10 +198,10 @@ def base_spans(text: str) -> list[tuple[int, int, str]]:
 def all_spans(text: str, model: FormatModel) -> tuple[list[tuple[int, int, str]], list[tuple[int, int, str]]]:
     """Base spans, and those with the formats found beside them."""
     base = base_spans(text)
-    extra = []
+    covered, extra = Covered(base), []
     for m in _CANDIDATE.finditer(text):
         a, b = m.span()
-        if not any(s < b and a < e for s, e, _ in base) and model.is_secret(m[0]):
+        if not covered.meets(a, b) and model.is_secret(m[0]):
             extra.append((a, b, "format"))
     return base, sorted(base + extra, key=lambda s: (s[0], KINDS.index(s[2]), s[1])) if extra else base
 
@@ -225,4 +239,4 @@ def scan(docs: DataFrame, key: str = "doc_id", text: str = "text", labelled: lis
             yield pa.RecordBatch.from_arrays([b.column(0), *[pa.array(c, k) for c, k in zip(columns, types, strict=True)]], names)
 
     schema = f"key {kind}, n_assign long, n_access long, n_hex long, n_format long, base_sha256 string, spans string, redacted string"
-    return docs.select(key, text).mapInArrow(run, schema).withColumnRenamed("key", key)
+    return docs.select(F.col(f"`{key}`"), F.col(f"`{text}`")).mapInArrow(run, schema).withColumnRenamed("key", key)
