@@ -2,13 +2,15 @@
 
 Each rule votes *good* or *bad* on a document, or abstains. Documents are counted by
 vote pattern (at most ``3 ** rules`` patterns, whatever the size of the corpus),
-expectation-maximisation over those counts estimates how each rule votes on either class,
-and a document stays if its posterior probability of being good reaches a threshold.
+expectation-maximisation over those counts estimates how often each rule votes which way on
+good and on bad documents, and a document stays if its posterior probability of being good
+reaches a threshold. One bad vote against many good ones need not cost a document its place.
 
 Features and votes are built-in functions inside one narrow pass; the only shuffle is the
 partial aggregate of pattern counts. Nulls and empty texts count as a text of no words;
-extra columns are passed on; repeated rows are judged alike; an empty table gives an
-empty result and the prior model.
+the caller's columns travel as one struct and come back as they were, whatever their names;
+ids may be of any type; repeated rows are judged alike; an empty table gives an empty
+result and the prior model.
 """
 
 from __future__ import annotations
@@ -17,6 +19,7 @@ import math
 from dataclasses import dataclass
 from functools import reduce
 
+import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -53,11 +56,10 @@ def _covered(grams: Column) -> Column:
 
 
 def features(docs: DataFrame, text: str = "text") -> DataFrame:
-    """``docs`` plus the columns of FEATURES (long)."""
-    if clash := set(FEATURES) & set(docs.columns):
-        docs = docs.drop(*clash)
-    keep = [F.col(f"`{c}`") for c in docs.columns]
-    t = text_of(text)
+    """``row`` (a struct of the columns of ``docs``) and the columns of FEATURES (long)."""
+    keep = ["row"]
+    docs = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col(f"`{text}`").alias("text"))
+    t = text_of("text")
     one = docs.select(*keep, t.alias("_t"), spaced_words(t).alias("_w"))
     two = one.select(*keep, "_t", "_w", _repeats(F.col("_w")).alias("_g"))
     has = F.size(F.array_distinct("_g")) < F.size("_g")
@@ -99,72 +101,80 @@ def _vote(bad: Column, good: Column) -> Column:
 
 def rules() -> dict[str, Column]:
     """Vote of each rule on the feature columns. Bounds are exact integer comparisons."""
-    c, never = F.col, F.lit(False)
+    c = F.col
+    n = c("n_words")
     return {
-        "length": _vote(c("n_words") < 50, never),
-        "repeats": _vote(100 * c("n_repeat_words") > 30 * c("n_words"), never),
-        "symbols": _vote(100 * c("n_symbols") > 20 * c("n_words"), never),
-        "tables": _vote(100 * c("n_bars") > 10 * c("n_words"), never),
-        "lines": _vote(100 * c("n_dup_lines") > 30 * c("n_lines"), never),
-        "shouting": _vote(100 * c("n_upper") > 50 * c("word_chars"), never),
-        "exclaims": _vote(100 * c("n_exclaims") > 20 * c("n_words"), never),
-        "word_length": _vote((c("word_chars") > 15 * c("n_words")) | (c("word_chars") < 2 * c("n_words")), never),
+        "length": _vote(n < 50, n >= 80),
+        "repeats": _vote(100 * c("n_repeat_words") > 30 * n, 100 * c("n_repeat_words") <= 10 * n),
+        "symbols": _vote(100 * c("n_symbols") > 20 * n, 100 * c("n_symbols") <= 5 * n),
+        "tables": _vote(100 * c("n_bars") > 10 * n, 100 * c("n_bars") <= n),
+        "lines": _vote(100 * c("n_dup_lines") > 30 * c("n_lines"), 100 * c("n_dup_lines") <= 10 * c("n_lines")),
+        "shouting": _vote(100 * c("n_upper") > 50 * c("word_chars"), (1000 * c("n_upper") >= 2 * c("word_chars")) & (100 * c("n_upper") <= 10 * c("word_chars"))),
+        "exclaims": _vote(100 * c("n_exclaims") > 20 * n, 100 * c("n_exclaims") <= 3 * n),
+        "word_length": _vote((c("word_chars") > 15 * n) | (c("word_chars") < 2 * n), (c("word_chars") >= 3 * n) & (c("word_chars") <= 7 * n)),
         "function_words": _vote(
-            ((c("n_words") >= 50) & (c("n_function_words") < 1)) | ((c("n_words") >= 150) & (c("n_function_words") < 4)),
-            (c("n_function_words") >= 8) | ((c("n_function_words") >= 4) & (c("n_words") < 120)),
+            ((n >= 50) & (c("n_function_words") < 1)) | ((n >= 150) & (c("n_function_words") < 4)),
+            (c("n_function_words") >= 8) | ((c("n_function_words") >= 4) & (n < 120)),
         ),
     }
 
 
+VOTES = GOOD + BAD + NONE
+#: Where expectation-maximisation starts: the share of good documents, and the votes (good, bad, none) of any rule on either class.
+PRIOR, ON_GOOD, ON_BAD = 0.85, (0.80, 0.05, 0.15), (0.40, 0.30, 0.30)
+
+
 @dataclass(frozen=True)
 class VoteModel:
-    """Share of good documents, and how often each rule's votes are right."""
+    """Share of good documents, and how often each rule votes good, bad or not at all on good and on bad documents."""
 
     names: tuple[str, ...]
     prior: float
-    accuracy: tuple[float, ...]
+    on_good: tuple[tuple[float, float, float], ...]
+    on_bad: tuple[tuple[float, float, float], ...]
 
-    def weight(self, k: int) -> float:
-        """Log odds that a vote of rule ``k`` moves towards its side; abstaining moves nothing."""
-        return math.log(self.accuracy[k] / (1 - self.accuracy[k]))
+    def weight(self, k: int, vote: str) -> float:
+        """Log odds by which a vote of rule ``k`` moves a document towards good."""
+        v = VOTES.index(vote)
+        return math.log(self.on_good[k][v] / self.on_bad[k][v])
 
     @property
     def bias(self) -> float:
         return math.log(self.prior / (1 - self.prior))
 
     def probability(self, pattern: str) -> float:
-        z = self.bias + sum(self.weight(k) * ((v == GOOD) - (v == BAD)) for k, v in enumerate(pattern))
-        return 1 / (1 + math.exp(-z))
+        return 1 / (1 + math.exp(-self.bias - sum(self.weight(k, v) for k, v in enumerate(pattern))))
 
     def column(self, votes: dict[str, Column]) -> Column:
         """Posterior probability of *good* as an expression over vote columns."""
-        parts = [F.when(v == GOOD, self.weight(k)).when(v == BAD, -self.weight(k)).otherwise(0.0) for k, v in enumerate(votes.values())]
+        parts = [F.when(v == GOOD, self.weight(k, GOOD)).when(v == BAD, self.weight(k, BAD)).otherwise(self.weight(k, NONE)) for k, v in enumerate(votes.values())]
         return 1 / (1 + F.exp(-reduce(lambda a, b: a + b, parts, F.lit(self.bias))))
 
 
-def estimate(counts: dict[str, int], names: tuple[str, ...], steps: int = 100, strength: float = 20.0) -> VoteModel:
-    """Expectation-maximisation over vote-pattern counts.
+def estimate(counts: dict[str, int], names: tuple[str, ...], steps: int = 200, share: float = 0.02) -> VoteModel:
+    """Expectation-maximisation over vote-pattern counts (at most 3 ** rules, on the driver).
 
-    ``strength`` pseudo-votes per rule at an accuracy of 0.85, and bounds of 0.6..0.95 on
-    accuracies and 0.5..0.9 on the share of good documents, keep the model sane on
-    corpora without junk, and on empty ones.
+    Every rule's votes on either class are free. Pseudo-documents that vote as at the start,
+    one in fifty of all for each class, keep the classes apart on corpora without junk; as a
+    share of the corpus they weigh alike at every size.
     """
-    model = VoteModel(names, 0.85, (0.85,) * len(names))
-    total = sum(counts.values())
+    k = len(names)
+    cast = np.array([[VOTES.index(v) for v in p] for p in counts], dtype=int).reshape(-1, k)
+    n = np.array(list(counts.values()), dtype=float)
+    is_vote = (cast[:, :, None] == np.arange(3)).astype(float)
+    start = np.array([[ON_GOOD] * k, [ON_BAD] * k])
+    made, prior, held = start, PRIOR, max(1.0, share * n.sum())
     for _ in range(steps):
-        good, right, cast = 0.85 * strength, [0.85 * strength] * len(names), [strength] * len(names)
-        for pattern, n in counts.items():
-            p = model.probability(pattern)
-            good += p * n
-            for k, v in enumerate(pattern):
-                if v != NONE:
-                    cast[k] += n
-                    right[k] += n * (p if v == GOOD else 1 - p)
-        new = VoteModel(names, min(0.9, max(0.5, good / (total + strength))), tuple(min(0.95, max(0.6, r / c)) for r, c in zip(right, cast, strict=True)))
-        if new == model:
+        logs = (is_vote[None] * np.log(made)[:, None]).sum(axis=(2, 3))
+        p = 1 / (1 + np.exp(logs[1] + np.log(1 - prior) - logs[0] - np.log(prior)))
+        prior = float((PRIOR * held + (p * n).sum()) / (held + n.sum()))
+        new = np.stack([held * s + (w[:, None, None] * is_vote).sum(axis=0) for s, w in zip(start, (p * n, (1 - p) * n), strict=True)])
+        new /= new.sum(axis=2, keepdims=True)
+        done = np.abs(new - made).max() < 1e-9
+        made = new
+        if done:
             break
-        model = new
-    return model
+    return VoteModel(names, prior, *(tuple(tuple(map(float, v)) for v in side) for side in made))
 
 
 def fit(featured: DataFrame) -> VoteModel:
@@ -182,14 +192,15 @@ def judge(featured: DataFrame, model: VoteModel, threshold: float = 0.5) -> Data
 
 def quality_verdicts(docs: DataFrame, key: str = "doc_id", text: str = "text", threshold: float = 0.5) -> DataFrame:
     """One row per document: key, features, p_good, base_failed, kept."""
-    featured = cut(features(docs.select(key, text), text).drop(text))
-    return judge(featured, fit(featured), threshold)
+    featured = features(docs.select(F.col(f"`{key}`"), F.col(f"`{text}`")), text).select(F.col("row").getField(key).alias("key"), *FEATURES)
+    featured = cut(featured)
+    return judge(featured, fit(featured), threshold).withColumnRenamed("key", key)
 
 
 def keep_good(docs: DataFrame, text: str = "text", threshold: float = 0.5) -> DataFrame:
     """The documents that pass, with their own columns. The features are computed once to
     fit and once to filter: cheaper than moving whole texts through a join."""
-    model = fit(features(docs.select(text), text))
+    model = fit(features(docs.select(F.col(f"`{text}`")), text))
     # the row number keeps the optimiser from copying the features into the filter
-    featured = features(docs, text).withColumn("_row", F.monotonically_increasing_id())
-    return judge(featured, model, threshold).filter(F.col("kept") & (F.col("_row") >= 0)).select(*[F.col(f"`{c}`") for c in docs.columns])
+    featured = features(docs, text).withColumn("at", F.monotonically_increasing_id())
+    return judge(featured, model, threshold).filter(F.col("kept") & (F.col("at") >= 0)).select(*[F.col("row").getField(c).alias(c) for c in docs.columns])
