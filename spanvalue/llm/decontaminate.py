@@ -7,9 +7,11 @@ hash join, where the words of a match are compared too, so a hash collision neve
 Only hits, and one row per document, leave that pipeline for the single shuffle.
 
 A benchmark of more than ``max_broadcast`` windows is scanned in blocks of that size, so
-what is broadcast is bounded whatever the inputs. Nulls and empty texts have no words and
-are never hit; an item without words has no window; repeated rows are judged one by one;
-extra columns are passed on; empty tables on either side give clean results.
+what is broadcast is bounded whatever the inputs; the numbered rows are then written once, so
+that every block sees the same numbers. Nulls and empty texts have no words and are never
+hit; an item without words has no window; repeated rows are judged one by one; the caller's
+columns travel as one struct and come back as they were, whatever their names; ids may be of
+any type; empty tables on either side give clean results.
 """
 
 from __future__ import annotations
@@ -17,7 +19,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, text_of
+from .common import cut, store, text_of
 
 WORD = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 CASED_WORD = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
@@ -47,14 +49,16 @@ def benchmark_windows(benchmark: DataFrame, item: str = "item_id", text: str = "
 
 
 def scan(docs: DataFrame, benchmark: DataFrame, text: str = "text", item: str = "item_id", size: int = 10, max_broadcast: int = 500_000, keep: list[str] | None = None) -> DataFrame:
-    """One row per input row: its columns (or those in ``keep``), ``n_words``, ``hits`` (word position, window
-    length; sorted) and ``items`` (ids of items with an occurring window, sorted strings)."""
+    """One row per input row: ``row`` (a struct of its columns, or of those in ``keep``), ``n_words``, ``hits`` (word
+    position, window length; sorted) and ``items`` (ids of items with an occurring window, sorted strings)."""
     windows = cut(benchmark_windows(benchmark, item, text if text in benchmark.columns else "text", size))
     known = windows.groupBy("k").count().collect()  # at most ``size`` rows
     lengths = sorted(r["k"] for r in known) or [size]
     blocks = max(1, -(-sum(r["count"] for r in known) // max_broadcast))
     columns = list(docs.columns) if keep is None else keep
-    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in columns]).alias("_row"), F.monotonically_increasing_id().alias("_r"), normal_words(text_of(text)).alias("_w"))
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in columns]).alias("_row"), F.monotonically_increasing_id().alias("_r"), normal_words(text_of(f"`{text}`")).alias("_w"))
+    if blocks > 1:
+        rows = store(rows)
     n = F.size("_w")
     hashed = rows.select("_row", "_r", "_w", n.alias("_n"), F.concat(*[_window_hashes(F.col("_w"), n, k) for k in lengths]).alias("_h"))
     spread = hashed.select("_row", "_r", "_w", "_n", F.posexplode_outer("_h").alias("_i", "_hash"))
@@ -96,7 +100,7 @@ def scan(docs: DataFrame, benchmark: DataFrame, text: str = "text", item: str =
         F.first("_d", ignorenulls=True).alias("_d"), F.array_sort(F.collect_set("_hit")).alias("hits"),
         F.array_sort(F.array_distinct(F.flatten(F.collect_set("_items")))).alias("items"),
     )
-    return grouped.select(*[F.col("_d._row")[c].alias(c) for c in columns], F.col("_d._n").cast("long").alias("n_words"), "hits", "items")
+    return grouped.select(F.col("_d._row").alias("row"), F.col("_d._n").cast("long").alias("n_words"), "hits", "items")
 
 
 def covered_words(hits: Column) -> Column:
@@ -112,20 +116,24 @@ def covered_words(hits: Column) -> Column:
 
 def clean_documents(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
     """The documents that no benchmark window occurs in."""
-    return scan(docs, benchmark, **options).filter(F.size("hits") == 0).select(*[F.col(f"`{c}`") for c in docs.columns])
+    return scan(docs, benchmark, **options).filter(F.size("hits") == 0).select(*[F.col("row").getField(c).alias(c) for c in docs.columns])
 
 
 def remove_spans(docs: DataFrame, benchmark: DataFrame, text: str = "text", **options) -> DataFrame:
     """All documents; hit words are cut out of the text, separators stay."""
     found = scan(docs, benchmark, text=text, **options)
-    t = text_of(text)
+    body = F.col("row").getField(text)
+    t = F.coalesce(body, F.lit(""))
     parts = found.withColumns({
-        "_words": F.regexp_extract_all(t, F.lit(CASED_WORD), F.lit(0)), "_gaps": F.split(t, CASED_WORD),
-        "_at": F.flatten(F.transform("hits", lambda x: F.sequence(x["p"], x["p"] + x["k"] - 1))),
+        "words": F.regexp_extract_all(t, F.lit(CASED_WORD), F.lit(0)), "gaps": F.split(t, CASED_WORD),
+        "hit": F.array_distinct(F.flatten(F.transform("hits", lambda x: F.sequence(x["p"], x["p"] + x["k"] - 1)))),
     })
-    kept = F.transform("_words", lambda w, i: F.concat(F.when(F.array_contains("_at", i), F.lit("")).otherwise(w), F.get("_gaps", i + 1)))
-    cleaned = F.when(F.size("hits") > 0, F.concat(F.get("_gaps", F.lit(0)), F.array_join(kept, ""))).otherwise(F.col(text))
-    return parts.withColumn(text, cleaned).select(*[F.col(f"`{c}`") for c in docs.columns])
+    numbered = lambda numbers, stays: F.transform(numbers, lambda i: F.struct(i.alias("i"), F.lit(stays).alias("stays")))
+    left = F.array_except(F.transform("words", lambda w, i: i), F.col("hit"))
+    every = F.array_sort(F.concat(numbered(left, True), numbered(F.col("hit"), False)))
+    kept = F.transform(every, lambda x: F.concat(F.when(x["stays"], F.get("words", x["i"])).otherwise(F.lit("")), F.get("gaps", x["i"] + 1)))
+    cleaned = F.when(F.size("hits") > 0, F.concat(F.get("gaps", F.lit(0)), F.array_join(kept, ""))).otherwise(body)
+    return parts.select(*[cleaned.alias(c) if c == text else F.col("row").getField(c).alias(c) for c in docs.columns])
 
 
 def report(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", text: str = "text", **options) -> DataFrame:
@@ -133,7 +141,7 @@ def report(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", text: str
     found = scan(docs, benchmark, text=text, keep=[key], **options)
     n_hit = covered_words(F.col("hits"))
     return found.select(
-        key, "n_words", n_hit.alias("n_hit"), F.size("items").cast("long").alias("n_items"),
+        F.col("row").getField(key).alias(key), "n_words", n_hit.alias("n_hit"), F.size("items").cast("long").alias("n_items"),
         F.sha2(F.array_join("items", ","), 256).alias("items_sha256"), (n_hit > 0).alias("contaminated"),
     )
 
