@@ -13,12 +13,16 @@
    components that passes the length, positional and suffix filters. So each pair that can
    reach the threshold is in one component already or is verified, and none is emitted twice.
 
-Shingle sets are compared as sorted 64-bit hashes in numpy; only texts of candidate pairs are
+Shingle sets are compared as sorted 64-bit hashes in numpy, made from position-keyed sums of
+a word's bytes (no choice of bytes cancels out at two positions, as it can in a polynomial);
+sets with one 128-bit digest and size are one class. Only texts of candidate pairs are
 read again, each goes to each pair's verification once, a much-tested class is salted.
 
-A null text, or one without words, has the empty set and is linked with nothing. Rows that
-repeat an id are one document. Null ids get a hidden id from their text; it is never
-reported. Extra columns are ignored or passed on; an empty table gives an empty result.
+Classes have numbers of their own, written once; a row is known by its id and the hash of its
+text, so ids may be of any type that has an order, may be null and may repeat. A null text,
+or one without words, has the empty set and is linked with nothing. Of each component
+``keep_one`` keeps one row: the least id (null last), then text hash; copies that repeat it go.
+Extra columns travel as one struct, whatever their names; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -31,14 +35,13 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import cut, free, store, text_of
+from .common import cut, free, spread_join, store, text_of
 
 CELLS, CHUNKS, SUFFIX = 1 << 20, 32, 64
-#: Bytes of text that are hashed at once, and members of a key that are compared in one block.
-SLICE_BYTES, BLOCK = 1 << 20, 2048
-_HIDDEN = -(1 << 61)
+#: Bytes of text that are hashed at once; members of a key that are compared in one block, unless that makes more than BLOCKS blocks.
+SLICE_BYTES, BLOCK, BLOCKS = 1 << 20, 512, 128
 _U = np.uint64
-_BASE = 0x9E3779B97F4A7C15  # odd, so that it has an inverse modulo 2**64
+_STEP = 0x9E3779B97F4A7C15
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -48,21 +51,16 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> _U(31))
 
 
-class _Powers:
-    """Powers of the base and of its inverse, as far as needed."""
+class _Keys:
+    """An odd 64-bit key for every position within a word, as far as needed."""
 
-    up = np.ones(1, dtype=_U)
-    down = np.ones(1, dtype=_U)
+    known = np.zeros(0, dtype=_U)
 
     @classmethod
-    def upto(cls, n: int) -> tuple[np.ndarray, np.ndarray]:
-        if len(cls.up) < n:
-            size = max(n, 1 << 16)
-            for name, base in (("up", _BASE), ("down", pow(_BASE, -1, 1 << 64))):
-                steps = np.full(size, _U(base & (2**64 - 1)), dtype=_U)
-                steps[0] = 1
-                setattr(cls, name, np.multiply.accumulate(steps))
-        return cls.up[:n], cls.down[:n]
+    def upto(cls, n: int) -> np.ndarray:
+        if len(cls.known) < n:
+            cls.known = mix(np.arange(1, max(n, 1 << 12) + 1, dtype=_U) * _U(_STEP)) | _U(1)
+        return cls.known
 
 
 def shingle_sets(raw: np.ndarray, ends: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
@@ -82,9 +80,11 @@ def shingle_sets(raw: np.ndarray, ends: np.ndarray, size: int) -> tuple[np.ndarr
     starts = np.flatnonzero(inside & (~before | edge[:-1]))
     after = np.concatenate([inside[1:], [False]])
     stops = np.flatnonzero(inside & (~after | edge[1:])) + 1
-    up, down = _Powers.upto(len(raw) + 1)
-    sums = np.concatenate([np.zeros(1, dtype=_U), np.cumsum((low.astype(_U) + _U(1)) * up[: len(raw)], dtype=_U)])
-    words = mix((sums[stops] - sums[starts]) * down[starts] + (stops - starts).astype(_U) * _U(0xD6E8FEB86659FD93))
+    size_of = stops - starts
+    place = np.arange(int(size_of.sum())) - np.repeat(np.cumsum(size_of) - size_of, size_of)
+    sums = np.concatenate([np.zeros(1, dtype=_U), np.cumsum((low[inside].astype(_U) + _U(1)) * _Keys.upto(int(size_of.max(initial=0)))[place], dtype=_U)])
+    upto = np.concatenate([[0], np.cumsum(size_of)])
+    words = mix(sums[upto[1:]] - sums[upto[:-1]] + size_of.astype(_U) * _U(0xD6E8FEB86659FD93))
     first = np.searchsorted(starts, np.concatenate([[0], ends]))  # first word of each text
     count = np.diff(first)
     doc = np.repeat(np.arange(n_docs), count)
@@ -165,14 +165,14 @@ def _least(n: np.ndarray | int, num: int, den: int):
 
 
 def profiles(docs: DataFrame, cells: np.ndarray, size: int, num: int, den: int) -> DataFrame:
-    """id, n, digest, prefix, suffix of every document."""
+    """id, th, n, digest, prefix, suffix of every row."""
     shared = docs.sparkSession.sparkContext.broadcast(cells)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rare = shared.value
         for b in batches:
-            ids = b.column(0)
-            for at, hashes, begins in sets_of(b.column(1), size):
+            ids, of_text = b.column(0), b.column(1)
+            for at, hashes, begins in sets_of(b.column(2), size):
                 n = np.diff(begins)
                 owner = np.repeat(np.arange(len(n)), n)
                 order = np.lexsort((hashes, rare[_cells(hashes)], owner))
@@ -187,13 +187,14 @@ def profiles(docs: DataFrame, cells: np.ndarray, size: int, num: int, den: int)
                 cellsof = np.minimum(spread, 255).astype(np.uint8).reshape(len(n), SUFFIX)
                 yield pa.RecordBatch.from_arrays(
                     [
-                        ids.slice(at, len(n)), pa.array(n.astype(np.int64)), pa.array([d.tobytes() for d in digest], pa.binary()),
+                        ids.slice(at, len(n)), of_text.slice(at, len(n)), pa.array(n.astype(np.int64)), pa.array([d.tobytes() for d in digest], pa.binary()),
                         pa.ListArray.from_arrays(pa.array(fronts.astype(np.int32)), pa.array(prefix)), pa.array([c.tobytes() for c in cellsof], pa.binary()),
                     ],
-                    ["id", "n", "digest", "prefix", "suffix"],
+                    ["id", "th", "n", "digest", "prefix", "suffix"],
                 )
 
-    return docs.select("id", "text").mapInArrow(run, "id long, n long, digest binary, prefix array<long>, suffix binary")
+    kind = docs.schema["id"].dataType.simpleString()
+    return docs.select("id", "th", "text").mapInArrow(run, f"id {kind}, th long, n long, digest binary, prefix array<long>, suffix binary")
 
 
 def _far(a: np.ndarray, b: np.ndarray, na: np.ndarray, nb: np.ndarray, num: int, den: int) -> np.ndarray:
@@ -237,7 +238,7 @@ def _stars(shared: DataFrame, suffixes: DataFrame, num: int, den: int) -> DataFr
 
 def _crossings(shared: DataFrame, suffixes: DataFrame, num: int, den: int) -> DataFrame:
     """Pairs of classes with different labels that share a key and pass all filters. ``shared`` has ``label``."""
-    sized = shared.withColumn("blocks", F.ceil(F.count(F.lit(1)).over(Window.partitionBy("key")) / BLOCK))
+    sized = shared.withColumn("blocks", F.least(F.lit(BLOCKS).cast("long"), F.ceil(F.count(F.lit(1)).over(Window.partitionBy("key")) / BLOCK)))
     mixed = shared.groupBy("key").agg(F.min("label").alias("x"), F.max("label").alias("y")).filter("x <> y").select("key")
     own = sized.join(mixed, "key", "left_semi").join(suffixes, "c").withColumn("own", F.pmod(F.xxhash64("c"), "blocks"))
     dealt = own.select("key", "c", "n", "pos", "label", "suffix", "own", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("other"))
@@ -285,11 +286,11 @@ def _crossings(shared: DataFrame, suffixes: DataFrame, num: int, den: int) -> Da
 
 
 def verify(pairs: DataFrame, texts: DataFrame, size: int, num: int, den: int) -> DataFrame:
-    """The pairs (a, b) that reach the threshold. ``texts``: id, text."""
+    """The pairs (a, b) of classes that reach the threshold. ``texts``: c, text."""
     counted = pairs.withColumn("k", F.count(F.lit(1)).over(Window.partitionBy("b")))
     salted = counted.select("a", "b", F.pmod(F.xxhash64("a"), F.ceil(F.col("k") / 512)).alias("salt"))
-    members = salted.join(texts.withColumnRenamed("id", "a"), "a").select("b", "salt", F.lit(1).alias("role"), "a", "text")
-    middles = salted.select("b", "salt").distinct().join(texts.withColumnRenamed("id", "b"), "b").select("b", "salt", F.lit(0).alias("role"), F.col("b").alias("a"), "text")
+    members = salted.join(texts.withColumnRenamed("c", "a"), "a").select("b", "salt", F.lit(1).alias("role"), "a", "text")
+    middles = salted.select("b", "salt").distinct().join(texts.withColumnRenamed("c", "b"), "b").select("b", "salt", F.lit(0).alias("role"), F.col("b").alias("a"), "text")
     met = middles.unionByName(members).repartition("b", "salt").sortWithinPartitions("b", "salt", "role")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -319,12 +320,16 @@ def _known(ids: DataFrame) -> DataFrame:
     return F.broadcast(ids) if ids.limit(MAX_BROADCAST_IDS + 1).count() <= MAX_BROADCAST_IDS else ids
 
 
-def _verified(pairs: DataFrame, rows: DataFrame, size: int, num: int, den: int) -> DataFrame:
+def _same_row(x: str, y: str) -> Column:
+    return F.col(f"{x}.id").eqNullSafe(F.col(f"{y}.id")) & (F.col(f"{x}.th") == F.col(f"{y}.th"))
+
+
+def _verified(pairs: DataFrame, rows: DataFrame, kinds: DataFrame, size: int, num: int, den: int) -> DataFrame:
     """Links among candidate pairs, which are found once. Only their texts leave the scan, in small Arrow batches."""
     spark, name = pairs.sparkSession, "spark.sql.execution.arrow.maxRecordsPerBatch"
     found = cut(pairs)
-    wanted = _known(found.select(F.explode(F.array("a", "b")).alias("id")).distinct())
-    texts = store(rows.select("id", "text").join(wanted, "id", "left_semi").dropDuplicates(["id"]))
+    wanted = _known(kinds.select("c", "id", "th").join(_known(found.select(F.explode(F.array("a", "b")).alias("c")).distinct()), "c", "left_semi"))
+    texts = store(rows.alias("r").join(wanted.alias("w"), _same_row("r", "w")).select("c", "text").dropDuplicates(["c"]))
     before = spark.conf.get(name)
     spark.conf.set(name, "128")
     try:
@@ -378,50 +383,65 @@ def components(links: DataFrame, local: int = LOCAL_LINKS) -> DataFrame:
 
 
 def _prepared(docs: DataFrame, key: str, text: str) -> DataFrame:
-    hidden = F.lit(_HIDDEN) - F.xxhash64(text_of(text)).bitwiseAND(F.lit((1 << 61) - 1))
-    return docs.select(F.coalesce(F.col(key).cast("long"), hidden).alias("id"), F.col(key).alias("key"), text_of(text).alias("text"))
+    return docs.select(F.col(f"`{key}`").alias("id"), F.xxhash64(text_of(f"`{text}`")).alias("th"), text_of(f"`{text}`").alias("text"))
 
 
 def classes(docs: DataFrame, key: str = "doc_id", text: str = "text", size: int = 3, threshold: tuple[int, int] = (9, 10), contract: bool = True) -> tuple[DataFrame, DataFrame]:
-    """(documents: id, n, c) and (links between classes: a, b). With ``contract`` the links span every component; without, they are all of them."""
+    """(rows: id, th, n, c) and (links between classes: a, b). With ``contract`` the links span every component; without, they are all of them."""
     num, den = threshold
     rows = _prepared(docs, key, text)
     seen = store(profiles(rows, rarity(rows, size), size, num, den))
     filled = seen.filter("n > 0")
-    kinds = filled.groupBy("digest", "n").agg(F.min("id").alias("c"), F.any_value("prefix").alias("prefix"), F.any_value("suffix").alias("suffix"))
-    kinds = store(kinds)
-    members = store(seen.select("id", "n", "digest").join(kinds.select("digest", "n", "c"), ["digest", "n"], "left").select("id", "n", "c"))
+    # a null id gives way to others
+    least = F.min(F.struct(F.col("id").isNull().alias("none"), "id", "th")).alias("of")
+    kinds = filled.groupBy("digest", "n").agg(least, F.any_value("prefix").alias("prefix"), F.any_value("suffix").alias("suffix"), F.count(F.lit(1)).alias("copies"))
+    kinds = store(kinds.select(F.monotonically_increasing_id().alias("c"), "of.id", "of.th", "digest", "n", "prefix", "suffix", "copies"))
+    numbered = spread_join(filled.select("id", "th", "n", "digest"), kinds.select("digest", "n", "c", "copies"), ["digest", "n"], seen.count())
+    empty = seen.filter("n = 0").select("id", "th", "n", F.lit(None).cast("long").alias("c"))
+    members = store(numbered.select("id", "th", "n", "c").unionByName(empty))
     free(seen)
     suffixes = kinds.select("c", "suffix")
     place = F.shiftleft("n", 32).bitwiseOR(F.col("pos").cast("long")).alias("place")  # one number: less to shuffle
     entries = kinds.select("c", "n", F.posexplode("prefix").alias("pos", "key")).select("key", "c", place)
     found = entries.withColumn("k", F.count(F.lit(1)).over(Window.partitionBy("key"))).filter("k > 1").drop("k")
     shared = cut(found).select("key", "c", F.shiftright("place", 32).alias("n"), F.col("place").bitwiseAND(F.lit((1 << 32) - 1)).alias("pos"))
-    one = _verified(_stars(shared, suffixes, num, den), rows, size, num, den) if contract else None
+    one = _verified(_stars(shared, suffixes, num, den), rows, kinds, size, num, den) if contract else None
     if one is None:
         labelled = shared.withColumn("label", F.col("c"))
     else:
         labels = components(one)
         labelled = shared.join(labels, "c", "left").withColumn("label", F.coalesce("label", "c"))
-    two = _verified(_crossings(labelled, suffixes, num, den), rows, size, num, den)
+    two = _verified(_crossings(labelled, suffixes, num, den), rows, kinds, size, num, den)
     links = two if one is None else one.unionByName(two)
     free(kinds)
     return members, links
 
 
+def _placed(members: DataFrame, links: DataFrame) -> DataFrame:
+    """``members`` with ``g``, the number of their component; null for the empty set."""
+    return members.join(components(links), "c", "left").withColumn("g", F.coalesce("label", "c"))
+
+
 def similar_components(docs: DataFrame, key: str = "doc_id", text: str = "text", size: int = 3, threshold: tuple[int, int] = (9, 10)) -> DataFrame:
-    """Per document: key, n_shingles, component_id (the least id reachable by links)."""
-    members, links = classes(docs, key, text, size, threshold)
-    labels = components(links)
-    placed = members.join(labels, "c", "left").withColumn("g", F.coalesce("label", "c"))
-    real = F.when(F.col("id") > _HIDDEN, F.col("id"))
-    tops = placed.filter("g is not null").groupBy("g").agg(F.min(real).alias("top"))
-    out = placed.join(tops, "g", "left")
-    return out.select(real.alias(key), F.col("n").alias("n_shingles"), F.coalesce(F.col("top"), real).alias("component_id"))
+    """Per row: key, n_shingles, component_id (the least id reachable by links)."""
+    placed = cut(_placed(*classes(docs, key, text, size, threshold)))
+    linked = placed.filter("g IS NOT NULL").select("id", "n", "g")
+    tops = linked.groupBy("g").agg(F.min("id").alias("top"), F.count(F.lit(1)).alias("copies"))
+    out = spread_join(linked, tops, ["g"], placed.count()).select("id", "n", "top").unionByName(placed.filter("g IS NULL").select("id", "n", F.col("id").alias("top")))
+    return out.select(F.col("id").alias(key), F.col("n").alias("n_shingles"), F.col("top").alias("component_id"))
 
 
 def keep_one(docs: DataFrame, key: str = "doc_id", text: str = "text", size: int = 5, threshold: tuple[int, int] = (8, 10)) -> DataFrame:
-    """The documents, but of each component only the one with the least id (of rows that repeat it, all)."""
-    found = similar_components(docs, key, text, size, threshold)
-    gone = found.filter(F.col(key) != F.col("component_id")).select(F.col(key).alias("_gone")).distinct()
-    return docs.join(gone, F.col(key) == F.col("_gone"), "left_anti")
+    """The documents, but of each component only one row; those without words all stay."""
+    placed = cut(_placed(*classes(docs, key, text, size, threshold)).filter("g IS NOT NULL").select("id", "th", "g"))
+    order = F.struct(F.col("id").isNull().alias("none"), "id", "th")
+    chosen = placed.groupBy("g").agg(F.min(order).alias("of"), F.count(F.lit(1)).alias("copies"))
+    met = spread_join(placed, chosen, ["g"], placed.count())
+    gone = met.filter(~F.struct("id", "th").eqNullSafe(F.struct("of.id", "of.th"))).select("id", "th").distinct()
+    twice = cut(placed.groupBy("id", "th").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("id", "th"))
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col(f"`{key}`").alias("id"), F.xxhash64(text_of(f"`{text}`")).alias("th"))
+    left = rows.alias("r").join(gone.alias("g"), _same_row("r", "g"), "left_anti")
+    if not twice.isEmpty():  # rows that repeat id and text
+        first = left.alias("r").join(twice.alias("t"), _same_row("r", "t"), "left_semi").dropDuplicates(["id", "th"])
+        left = left.alias("r").join(twice.alias("t"), _same_row("r", "t"), "left_anti").unionByName(first)
+    return left.select(*[F.col("row").getField(c).alias(c) for c in docs.columns])
