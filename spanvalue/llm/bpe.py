@@ -2,8 +2,8 @@
 
 Texts are cut before single spaces that follow a non-space character. The pre-tokeniser
 always ends a piece there, so each chunk encodes alike wherever it stands, and a worker
-keeps what it learnt of a chunk. Both caches are cleared at ``limit`` entries, so a
-worker's memory is bounded.
+keeps what it learnt of a chunk. Caches are bounded in bytes and hold short strings only, so
+a worker's memory is bounded where words are long or texts have no spaces, too.
 """
 
 from __future__ import annotations
@@ -85,29 +85,56 @@ class PairMerger:
         return left
 
 
+#: Pieces and chunks of more characters are not remembered.
+LONGEST = 64
+
+
+class Memory(dict):
+    """A table of short strings that is emptied before it holds more than ``room`` bytes (string, value and entry)."""
+
+    ENTRY = 160
+
+    def __init__(self, room: int):
+        super().__init__()
+        self.room, self.used = room, 0
+
+    def keep(self, text: str, value) -> None:
+        if len(text) > LONGEST:
+            return
+        size = self.ENTRY + len(text) + (len(value) if isinstance(value, bytes) else 0)
+        if self.used + size > self.room:
+            self.clear()
+            self.used = 0
+        self.used += size
+        self[text] = value
+
+
 class TokenCounter:
     """Token counts of texts; special strings count as one token, as the library has it by default."""
 
-    def __init__(self, path: str, limit: int = 700_000):
-        self.merger, self.limit = PairMerger(path), limit
+    def __init__(self, path: str, room: int = 150 << 20):
+        """``room``: bytes of each of two caches, of pieces and of chunks; 0 turns them off."""
+        self.merger = PairMerger(path)
         self.pieces = regex.compile(PIECES)
         self.special = regex.compile("|".join(map(regex.escape, self.merger.special))) if self.merger.special else None
-        self.of_piece: dict[str, int] = {}
+        self.of_piece = Memory(room)
         outer = self
 
-        class Chunks(dict):
+        class Chunks(Memory):
             def __missing__(self, chunk: str) -> int:
-                n = self[chunk] = outer.chunk(" " + chunk)
+                n = outer.chunk(" " + chunk)
+                self.keep(chunk, n)
                 return n
 
-        self.of_chunk = Chunks()
+        self.of_chunk = Chunks(room)
 
     def chunk(self, chunk: str) -> int:
         known, n = self.of_piece, 0
         for piece in self.pieces.findall(chunk):
             found = known.get(piece)
             if found is None:
-                found = known[piece] = self.merger.count(piece.encode())
+                found = self.merger.count(piece.encode())
+                known.keep(piece, found)
             n += found
         return n
 
@@ -115,10 +142,6 @@ class TokenCounter:
         if not text:
             return 0
         first, *rest = chunks(text)
-        if len(self.of_chunk) > self.limit:
-            self.of_chunk.clear()
-        if len(self.of_piece) > self.limit:
-            self.of_piece.clear()
         return self.chunk(first) + sum(map(self.of_chunk.__getitem__, rest))
 
     def count(self, text: str) -> int:
@@ -131,7 +154,8 @@ class TokenCounter:
 class CachedEncoder:
     """Ids of texts by the tokenizers library, remembered by piece and chunk as bytes of little-endian unsigned 32-bit ids."""
 
-    def __init__(self, path: str, limit: int = 1_300_000, piece_limit: int = 1_300_000):
+    def __init__(self, path: str, room: int = 220 << 20):
+        """``room``: bytes of each of two caches, of pieces and of chunks; 0 turns them off."""
         import os
 
         import numpy as np
@@ -139,15 +163,14 @@ class CachedEncoder:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        self.library, self.limit, self.piece_limit = Tokenizer.from_file(path), limit, piece_limit
+        self.library = Tokenizer.from_file(path)
         self.size = self.library.get_vocab_size()
         self.lengths = np.zeros(self.size, dtype=np.int64)  # bytes of each token: a symbol stands for a byte
         for token, i in self.library.get_vocab().items():
             self.lengths[i] = len(token)
         self.special = [t.content for t in self.library.get_added_tokens_decoder().values()]
         self.pieces = regex.compile(PIECES)
-        self.of_piece: dict[str, bytes] = {}
-        self.of_chunk: dict[str, bytes] = {}
+        self.of_piece, self.of_chunk = Memory(room), Memory(room)
 
     def _library(self, texts: list[str]) -> list[bytes]:
         """Ids of pieces. Pieces that begin with a space and a non-space are encoded in one text, as they cannot merge; token lengths tell them apart."""
@@ -170,10 +193,6 @@ class CachedEncoder:
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Ids of each text."""
-        if len(self.of_chunk) > self.limit:
-            self.of_chunk.clear()
-        if len(self.of_piece) > self.piece_limit:
-            self.of_piece.clear()
         known, pieces = self.of_chunk, self.of_piece
         odd = {i for i, t in enumerate(texts) if any(s in t for s in self.special)}
         found: list[tuple[list[str], list[str], list[bytes | None]] | None] = []
@@ -191,15 +210,19 @@ class CachedEncoder:
         want = {p for ps in made.values() for p in ps if p not in pieces}
         want.update(p for f in found if f for p in f[0] if p not in pieces)
         ordered = list(want)
-        pieces.update(zip(ordered, self._library(ordered), strict=True))
-        for c, ps in made.items():
-            known[c] = b"".join([pieces[p] for p in ps])
+        new = dict(zip(ordered, self._library(ordered), strict=True))
+        piece = lambda p: new[p] if p in new else pieces[p]
+        whole = {c: b"".join(map(piece, ps)) for c, ps in made.items()}
         out = []
         for i, f in enumerate(found):
             if f is None:
                 out.append(self._library([texts[i]])[0] if i in odd else b"")
             else:
                 head, rest, have = f
-                have = list(map(known.__getitem__, rest)) if None in have else have
-                out.append(b"".join([*[pieces[p] for p in head], *have]))
+                have = [whole[c] if v is None else v for c, v in zip(rest, have, strict=True)] if None in have else have
+                out.append(b"".join([*map(piece, head), *have]))
+        for p, ids in new.items():
+            pieces.keep(p, ids)
+        for c, ids in whole.items():
+            known.keep(c, ids)
         return out

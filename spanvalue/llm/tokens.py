@@ -1,7 +1,8 @@
 """Token counts by heap-and-linked-list byte-pair merging.
 
 Null and empty texts have no tokens; repeated rows are counted alike; a very long text is
-counted chunk by chunk; an empty table gives an empty result.
+counted chunk by chunk; ids may be of any type; extra columns are ignored; an empty table
+gives an empty result.
 """
 
 from __future__ import annotations
@@ -10,6 +11,7 @@ from collections.abc import Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from .bpe import TokenCounter
 
@@ -37,5 +39,5 @@ def token_counts(docs: DataFrame, vocabulary: str, key: str = "doc_id", text: st
                 tokens.append(count(t))
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(sizes, pa.int64()), pa.array(tokens, pa.int64()), pa.array([n > limit for n in tokens], pa.bool_())], ["key", "n_bytes", "n_tokens", "over_limit"])
 
-    made = docs.select(key, text).mapInArrow(run, f"key {kind}, n_bytes long, n_tokens long, over_limit boolean")
+    made = docs.select(F.col(f"`{key}`"), F.col(f"`{text}`")).mapInArrow(run, f"key {kind}, n_bytes long, n_tokens long, over_limit boolean")
     return made.withColumnRenamed("key", key)
