@@ -7,27 +7,42 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+#: Bits of a curve coordinate at most: two of them are one positive long.
+MAX_BITS = 31
+
 
 @dataclass(frozen=True)
 class ValueCodec:
-    """Codes ``raw - low`` cut to ``bits`` by a right shift; lossy shifts need the raw residual."""
+    """Codes ``(raw >> shift) - (low >> shift)``, held within [0, top].
+
+    The code never decreases with the raw value, also outside the range it was fitted to, so
+    a range of raw values always lies in the range of their codes; a lossy code needs the
+    raw predicate as residual.
+    """
 
     low: int = 0
     shift: int = 0
+    top: int = (1 << MAX_BITS) - 1
 
     def encode(self, value: Column) -> Column:
-        return F.shiftrightunsigned(value - self.low, self.shift)
+        return F.greatest(F.lit(0).cast("long"), F.least(F.lit(self.top).cast("long"), F.shiftright(value, self.shift) - (self.low >> self.shift)))
+
+    def code(self, raw: int) -> int:
+        return max(0, min(self.top, (raw >> self.shift) - (self.low >> self.shift)))
 
     def bounds(self, v1: int, v2: int) -> tuple[int, int]:
-        return max(0, v1 - self.low) >> self.shift, max(0, v2 - self.low) >> self.shift
+        return self.code(v1), self.code(v2)
 
 
 def fit(df: DataFrame, value: str = "value", bits: int = 25) -> ValueCodec:
     """One aggregate for the range; the shift makes it fit ``bits``."""
-    low, high = df.agg(F.min(value), F.max(value)).first()
+    return fit_range(*df.agg(F.min(value), F.max(value)).first(), bits)
+
+
+def fit_range(low: int | None, high: int | None, bits: int) -> ValueCodec:
     if low is None:
         return ValueCodec()
-    return ValueCodec(low, max(0, int(high - low).bit_length() - bits))
+    return ValueCodec(low, max(0, int(high - low).bit_length() - bits), (1 << bits) - 1)
 
 
 def cents(c: Column) -> Column:

@@ -1,7 +1,7 @@
 """Space-filling curves over two integer coordinates, and the run lists of rectangles.
 
 The first coordinate takes the higher bit of each pair. Coordinates start at 0 and share a
-width of up to 31 bits. Z keys are bit operations inside code generation; Hilbert keys are
+width of up to 31 bits. Z keys are native expressions; Hilbert keys are
 an Arrow-batched numpy loop over bits, with a native fold as reference.
 """
 
@@ -14,30 +14,24 @@ import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
-# Masks that spread 31 bits to every other place.
-_STEPS = ((16, 0x0000FFFF0000FFFF), (8, 0x00FF00FF00FF00FF), (4, 0x0F0F0F0F0F0F0F0F), (2, 0x3333333333333333), (1, 0x5555555555555555))
-
 
 def _spread(c: Column) -> Column:
-    for s, m in _STEPS:
-        c = c.bitwiseOR(F.shiftleft(c, s)).bitwiseAND(F.lit(m))
-    return c
+    """Bits to every other place: the binary digits read as digits to the base of four. The coordinate stands once."""
+    return F.conv(F.bin(c), 4, 10).cast("long")
 
 
-def _gather(c: Column) -> Column:
-    c = c.bitwiseAND(F.lit(_STEPS[-1][1]))
-    for (s, _), m in zip(reversed(_STEPS), [m for _, m in reversed(_STEPS[:-1])] + [0x00000000FFFFFFFF], strict=True):
-        c = c.bitwiseOR(F.shiftrightunsigned(c, s)).bitwiseAND(F.lit(m))
-    return c
+def _gather(key: Column, high: bool) -> Column:
+    """The bits at the higher or lower place of each pair: base-four digits back to binary ones."""
+    return F.conv(F.translate(F.conv(key.cast("string"), 10, 4), "0123", "0011" if high else "0101"), 2, 10).cast("long")
 
 
 def zorder(x: Column, y: Column) -> Column:
-    """Z key, native."""
+    """Z key, native; coordinates are not negative and have 31 bits at most."""
     return F.shiftleft(_spread(x.cast("long")), 1).bitwiseOR(_spread(y.cast("long")))
 
 
 def un_zorder(key: Column) -> tuple[Column, Column]:
-    return _gather(F.shiftrightunsigned(key, 1)), _gather(key)
+    return _gather(key, True), _gather(key, False)
 
 
 def z_int(x: int, y: int) -> int:
@@ -103,6 +97,18 @@ def hilbert_native(x: Column, y: Column, bits: int) -> Column:
     return F.aggregate(F.array(*[F.lit(k) for k in range(bits - 1, -1, -1)]), start, step, lambda s: s["d"])
 
 
+def un_hilbert(key: Column, bits: int) -> Column:
+    """Struct (x, y) of a Hilbert key, by Arrow batches."""
+
+    @F.pandas_udf("x long, y long")
+    def point(parts: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
+        for k in parts:
+            x, y = un_hilbert_array(k.to_numpy(), bits)
+            yield pd.DataFrame({"x": x, "y": y})
+
+    return point(key)
+
+
 def curve_key(x: Column, y: Column, bits: int, curve: str) -> Column:
     return zorder(x, y) if curve == "z" else hilbert(x, y, bits)
 

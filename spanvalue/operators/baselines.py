@@ -1,15 +1,23 @@
-"""The competing access methods. All give the same answer; what they read differs."""
+"""The competing access methods. All give the same answer; what they read differs.
+
+Composite orders, the value list and the id order are written datasets like the layouts (see
+``sources.layouts``) and are probed through their manifests; packed rectangles and spatial
+segments are built once and kept sorted by page or node.
+"""
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+import math
+
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.curves import rect_runs, zorder
 from ..plans.backbone import fork_node
 from ..plans.probes import prepare
 from ..plans.query import CombinedQuery
-from .search import SpanIndex, combined
+from ..sources.layouts import positions
+from .search import SpanIndex, _any, combined
 
 
 def full_scan(rel: DataFrame, q: CombinedQuery) -> DataFrame:
@@ -17,79 +25,101 @@ def full_scan(rel: DataFrame, q: CombinedQuery) -> DataFrame:
     return rel.filter(q.predicate()).select("id")
 
 
-def bounds_first(rel: DataFrame, q: CombinedQuery) -> DataFrame:
+def bounds_first(ix: SpanIndex, q: CombinedQuery) -> DataFrame:
     """Composite order (lower, upper, value): one range over the lower bound, the rest is residual."""
-    return rel.sortWithinPartitions("lo", "hi", "value").filter((F.col("lo") <= q.q_hi) & (F.col("hi") >= q.q_lo) & q.value_predicate()).select("id")
+    return ix.narrowed("c_luv", "both", [(None, q.q_hi)]).filter(q.predicate()).select("id")
 
 
-def value_first(rel: DataFrame, q: CombinedQuery) -> DataFrame:
+def value_first(ix: SpanIndex, q: CombinedQuery) -> DataFrame:
     """Composite order (value, lower, upper): per value one range over the lower bound."""
-    return rel.sortWithinPartitions("value", "lo", "hi").filter(q.value_predicate() & (F.col("lo") <= q.q_hi) & (F.col("hi") >= q.q_lo)).select("id")
+    return ix.narrowed("c_vlu", "both", [(q.v1, q.v2)]).filter(q.predicate()).select("id")
+
 
+def value_list(ix: SpanIndex, q: CombinedQuery) -> DataFrame:
+    """Ids of the value side alone, from the value order."""
+    return ix.narrowed("by_value", "both", [(q.v1, q.v2)]).filter(q.value_predicate()).select("id")
 
-def intersect_lists(rel: DataFrame, ix: SpanIndex, q: CombinedQuery, layout: str = "nb") -> DataFrame:
+
+def intersect_lists(ix: SpanIndex, q: CombinedQuery, layout: str = "nb") -> DataFrame:
     """Both single-attribute id lists in full, then their intersection."""
-    by_value = rel.filter(q.value_predicate()).select("id")
-    return by_value.join(combined(ix, CombinedQuery(q.q_lo, q.q_hi), layout), "id", "left_semi")
+    return value_list(ix, q).join(combined(ix, CombinedQuery(q.q_lo, q.q_hi), layout), "id", "left_semi")
 
 
-def value_then_span(rel: DataFrame, q: CombinedQuery) -> DataFrame:
-    """Value list first, then a lookup of each survivor's span."""
-    survivors = rel.filter(q.value_predicate()).select("id")
-    return rel.select("id", "lo", "hi").join(survivors, "id", "left_semi").filter((F.col("lo") <= q.q_hi) & (F.col("hi") >= q.q_lo)).select("id")
+def value_then_span(ix: SpanIndex, q: CombinedQuery) -> DataFrame:
+    """Value list first, then a lookup of each survivor's span in id order."""
+    found = ix.scan("by_id", "both").select("id", "lo", "hi").join(value_list(ix, q), "id", "left_semi")
+    return found.filter((F.col("lo") <= q.q_hi) & (F.col("hi") >= q.q_lo)).select("id")
 
 
-def span_then_value(rel: DataFrame, ix: SpanIndex, q: CombinedQuery, layout: str = "nb") -> DataFrame:
-    """Span list first, then a lookup of each survivor's value."""
+def span_then_value(ix: SpanIndex, q: CombinedQuery, layout: str = "nb") -> DataFrame:
+    """Span list first, then a lookup of each survivor's value in id order."""
     survivors = combined(ix, CombinedQuery(q.q_lo, q.q_hi), layout)
-    return rel.select("id", "value").join(survivors, "id", "left_semi").filter(q.value_predicate()).select("id")
+    return ix.scan("by_id", "both").select("id", "value").join(survivors, "id", "left_semi").filter(q.value_predicate()).select("id")
+
 
+def pack_rectangles(rel: DataFrame, leaf: int = 256) -> DataFrame:
+    """The leaf pages of a packed tree of horizontal segments: id, value, lo, hi, pos, page.
 
-def pack_rectangles(rel: DataFrame, leaf: int = 256, slabs: int = 16) -> DataFrame:
-    """``rel`` plus the leaf page of a packed tree of horizontal segments: slabs of equal width by middle, then runs by value."""
-    middle = F.expr("(lo + hi) div 2")
-    edges = rel.agg(F.min(middle).alias("a"), F.max(middle).alias("b"))
-    slab = F.least(F.expr(f"(m - a) * {slabs} div greatest(b - a, 1)"), F.lit(slabs - 1))
-    placed = rel.withColumn("m", middle).crossJoin(F.broadcast(edges)).withColumn("slab", slab)  # one row: the extent
-    rank = F.row_number().over(Window.partitionBy("slab").orderBy("value", "lo", "hi", "id")) - 1
-    return placed.withColumn("page", F.floor(rank / leaf)).drop("m", "a", "b")
+    Sorted by middle into about as many slabs as a slab has pages, then within slabs by value.
+    Both orders are total (they end with bounds and id) and no task holds a whole one.
+    """
+    segments = rel.filter("lo <= hi AND value IS NOT NULL").select("id", "value", "lo", "hi")
+    pages = -(-max(1, segments.count()) // leaf)
+    slab = leaf * math.isqrt(pages - 1) + leaf  # whole pages a slab
+    by_middle = positions(segments.withColumn("m", F.col("lo") + F.col("hi")), ["m", "value", "lo", "id"])
+    slabs = by_middle.withColumn("slab", F.floor(F.col("pos") / slab)).drop("pos", "m")
+    return positions(slabs, ["slab", "value", "lo", "hi", "id"]).withColumn("page", F.floor(F.col("pos") / leaf))
 
 
 def page_boxes(packed: DataFrame) -> DataFrame:
     """Least bounding boxes of the leaf pages."""
-    return packed.groupBy("slab", "page").agg(F.min("lo").alias("x1"), F.max("hi").alias("x2"), F.min("value").alias("y1"), F.max("value").alias("y2"), F.count(F.lit(1)).alias("n"))
+    return packed.groupBy("page").agg(F.min("lo").alias("x1"), F.max("hi").alias("x2"), F.min("value").alias("y1"), F.max("value").alias("y2"), F.count(F.lit(1)).alias("n"))
+
+
+def directory(boxes: DataFrame, fanout: int = 256) -> DataFrame:
+    """The level above: boxes of ``fanout`` pages each."""
+    up = boxes.groupBy(F.floor(F.col("page") / fanout).alias("node"))
+    return up.agg(F.min("x1").alias("x1"), F.max("x2").alias("x2"), F.min("y1").alias("y1"), F.max("y2").alias("y2"))
+
+
+def _overlaps(q: CombinedQuery):
+    return (F.col("x1") <= q.q_hi) & (F.col("x2") >= q.q_lo) & (F.col("y1") <= q.v2) & (F.col("y2") >= q.v1)
+
+
+def packed_rectangles(packed: DataFrame, boxes: DataFrame, q: CombinedQuery, fanout: int = 256) -> DataFrame:
+    """Descent: directory boxes that meet the query rectangle, pages below them that do, then their entries."""
+    nodes = directory(boxes, fanout).filter(_overlaps(q)).select("node")
+    met = boxes.withColumn("node", F.floor(F.col("page") / fanout)).join(nodes, "node", "left_semi").filter(_overlaps(q)).select("page")
+    return packed.join(met, "page", "left_semi").filter(q.predicate()).select("id")
 
 
-def packed_rectangles(packed: DataFrame, q: CombinedQuery) -> DataFrame:
-    """Directory descent: boxes that meet the query rectangle, then their leaves."""
-    met = page_boxes(packed).filter((F.col("x1") <= q.q_hi) & (F.col("x2") >= q.q_lo) & (F.col("y1") <= q.v2) & (F.col("y2") >= q.v1)).select("slab", "page")
-    return packed.join(met, ["slab", "page"], "left_semi").filter(q.predicate()).select("id")
+def segment_pieces(rel: DataFrame, step: int = 4, most: int = 3) -> DataFrame:
+    """Segments cut at multiples of a power of two, into 2**most + 1 pieces at most; each piece as a span of Z keys, with its fork node in curve space.
 
+    Columns id, lo, hi, value, first, last, node. Bounds and values have 31 bits at most and are not negative.
+    """
+    segments = rel.filter("lo <= hi AND value IS NOT NULL").select("id", "lo", "hi", "value", F.greatest(F.lit(step), F.length(F.bin(F.col("hi") - F.col("lo"))) - most).alias("step"))
+    low, high = (F.call_function("shiftright", F.col(c), F.col("step")) for c in ("lo", "hi"))
+    pieces = segments.select("*", F.explode(F.sequence(low, high)).alias("cell"))
+    begin = F.call_function("shiftleft", F.col("cell"), F.col("step"))
+    end = F.call_function("shiftleft", F.col("cell") + 1, F.col("step")) - 1
+    spans = pieces.select("id", "lo", "hi", "value", (zorder(F.greatest("lo", begin), F.col("value")) + 1).alias("first"), (zorder(F.least("hi", end), F.col("value")) + 1).alias("last"))
+    return spans.withColumn("node", fork_node(F.col("first"), F.col("last")))
 
-def segment_pieces(rel: DataFrame, step: int = 4) -> DataFrame:
-    """Segments cut at multiples of 2**step; each piece as a span of Z keys, with its fork node in curve space."""
-    cell = F.explode(F.sequence(F.shiftright("lo", step), F.shiftright("hi", step))).alias("cell")
-    cut = rel.select("id", "lo", "hi", "value", cell)
-    x1, x2 = F.greatest("lo", F.shiftleft("cell", step)), F.least("hi", F.shiftleft("cell", step) + (1 << step) - 1)
-    keyed = cut.withColumns({"first": zorder(x1, F.col("value")) + 1, "last": zorder(x2, F.col("value")) + 1})
-    from ..plans.shared import cut as materialise
 
-    return materialise(keyed.withColumn("node", fork_node(F.col("first"), F.col("last"))))  # an index of its own
+def rectangle_probes(q: CombinedQuery, bits: int, max_runs: int) -> tuple[set[int], list[tuple[int, int]]]:
+    """Side nodes and inner node ranges of the query rectangle's runs on the curve: at most 2 h nodes and one range a run."""
+    top = (1 << bits) - 1
+    runs = [(a + 1, b + 1) for a, b in rect_runs(max(0, q.q_lo), min(top, q.q_hi), max(0, q.v1), min(top, q.v2), bits, "z", max_runs)]
+    sides: set[int] = set()
+    for a, b in runs:
+        nodes = prepare(a, b, 2 * bits + 1)
+        sides.update(nodes.left, nodes.right)
+    return sides, runs
 
 
 def spatial_segments(pieces: DataFrame, q: CombinedQuery, bits: int, max_runs: int = 32) -> DataFrame:
-    """Query rectangle as runs of Z keys; every run is an intersection query on the pieces. Duplicates go."""
-    spark = pieces.sparkSession
-    height = 2 * bits + 1
-    probes = []
-    for a, b in rect_runs(max(0, q.q_lo), min((1 << bits) - 1, q.q_hi), q.v1, q.v2, bits, "z", max_runs):
-        a, b = a + 1, b + 1
-        nodes = prepare(a, b, height)
-        probes += [(n, a, b) for n in (*nodes.left, *nodes.right)]
-        probes.append((None, a, b))
-    frame = spark.createDataFrame(probes, "node long, run_first long, run_last long")  # at most max_runs * 2 height rows
-    meets = (F.col("first") <= F.col("run_last")) & (F.col("last") >= F.col("run_first"))
-    sides = pieces.join(F.broadcast(frame.filter("node IS NOT NULL")), "node").filter(meets)
-    inner = pieces.alias("p").join(F.broadcast(frame.filter("node IS NULL").drop("node")), F.col("p.node").between(F.col("run_first"), F.col("run_last")))
-    found = sides.select("id", "lo", "hi", "value").unionByName(inner.select("id", "lo", "hi", "value"))
-    return found.filter(q.predicate()).select("id").distinct()
+    """Query rectangle as runs of Z keys; every run is an intersection query on the pieces. Duplicates go. No join: nodes and ranges are literals."""
+    sides, runs = rectangle_probes(q, bits, max_runs)
+    reached = F.col("node").isin(sorted(sides)) | _any("node", runs)
+    return pieces.filter(reached & q.predicate()).select("id").distinct()

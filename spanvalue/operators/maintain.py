@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from ..plans.backbone import fork_node
 from ..plans.domain import SpanDomain
+from ..sources.layouts import file_count, write_sorted
 from .search import SpanIndex
 
 
@@ -21,7 +22,7 @@ def insert(ix: SpanIndex, delta: DataFrame) -> SpanIndex:
 
     more = register(delta)
     trees = {n: {t: df.unionByName(ix.layouts[n].keyed(entries(more, t)).select(*df.columns)) for t, df in both.items()} for n, both in ix.trees.items()}
-    return SpanIndex(ix.height, trees, ix.layouts)
+    return SpanIndex(ix.height, trees, ix.layouts)  # the run has no manifest, so files are pruned by footers alone until compaction
 
 
 def delete(ix: SpanIndex, tombstones: DataFrame) -> SpanIndex:
@@ -31,19 +32,18 @@ def delete(ix: SpanIndex, tombstones: DataFrame) -> SpanIndex:
 
 
 def grow(ix: SpanIndex, domain: SpanDomain, top: int) -> tuple[SpanIndex, SpanDomain]:
-    """A higher root, for bounds up to ``top``: metadata only."""
+    """A higher root, for bounds up to ``top``: metadata only. Curve coordinates beyond their bits stay at the end of the code, where a search looks for them, until compaction."""
     grown = domain.grown(top)
-    return SpanIndex(grown.height, ix.trees, ix.layouts), grown
+    return SpanIndex(grown.height, ix.trees, ix.layouts, ix.stored), grown
 
 
 def compact(ix: SpanIndex, path: str) -> None:
-    """Rewrite runs and tombstones into sorted datasets."""
+    """Rewrite runs and tombstones into sorted datasets with manifests, in the coding of the index."""
     for name, both in ix.trees.items():
         layout = ix.layouts[name]
         for tree, df in both.items():
-            n = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-            keys = [*layout.order, "id"]
-            df.repartitionByRange(n, *keys).sortWithinPartitions(*keys).write.parquet(f"{path}/{name}/{tree}")
+            write_sorted(df, layout.order, f"{path}/{name}/{tree}", file_count(df))
+        next(iter(both.values())).sparkSession.createDataFrame([(layout.to_json(),)], "coding string").coalesce(1).write.mode("overwrite").parquet(f"{path}/{name}/coding")
 
 
 def update_cost(mix: set[str], height: int, entries: int, fanout: int = 256) -> int:

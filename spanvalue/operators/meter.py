@@ -1,135 +1,348 @@
 """Cost measures: candidates, runs and modelled page reads, by technique, query and branch.
 
-Each technique is a list of scans: a sorted dataset, the entries that its key ranges read
-(probe) and those that belong to the answer (match). Positions in the total order, stored
-once per dataset, give pages (position div entries a page) and runs (islands of matches).
-Node probes are equi-joins with exploded root paths; queries are the small side.
+Each technique is a list of scans: a sorted dataset, the key ranges that it reads, and which
+entries it reads (probe) and are part of the answer (match). Partitions of a dataset hold
+consecutive places of the total order, so each is measured on its own: key ranges become
+slices by binary search, conditions are evaluated within slices, and a partition reports
+counts and its first and last page and run. A window over partitions joins what a boundary
+cuts. Work grows with the entries read, not with rows times queries.
+
+Pages are ``pos div PAGE_ENTRIES``. ``pages``: those of all entries read (one range for each
+equality prefix); ``skip_pages``: those that hold a match; ``cold_pages``: ``pages`` and a
+descent for each probe.
 """
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
-from functools import reduce
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..plans.probes import prepare_batch
+from ..plans.probes import NodeSets, prepare
+from ..plans.query import CombinedQuery
 from ..sources.layouts import LAYOUTS, PAGE_ENTRIES, Layout, entries, positions
+from .search import curve_runs
+
+#: Conditions over e (entries) and q (queries): SQL, and (column, least, greatest) where a null leaves a side open.
+CONDITIONS = {
+    "value": ("e.value BETWEEN q.v1 AND q.v2", lambda q: [("value", q.v1, q.v2)]),
+    "inner": ("e.node BETWEEN q.q_lo AND q.q_hi", lambda q: [("node", q.q_lo, q.q_hi)]),
+    "late": ("e.bound >= q.q_lo", lambda q: [("bound", q.q_lo, None)]),
+    "early": ("e.bound <= q.q_hi", lambda q: [("bound", None, q.q_hi)]),
+    "begun": ("e.lo <= q.q_hi", lambda q: [("lo", None, q.q_hi)]),
+    "meets": ("e.lo <= q.q_hi AND e.hi >= q.q_lo", lambda q: [("lo", None, q.q_hi), ("hi", q.q_lo, None)]),
+    "begun_of_point": ("(q.v1 < q.v2 OR e.lo <= q.q_hi)", lambda q: [("lo", None, q.q_hi)] if q.v1 == q.v2 else []),
+    "left": ("list_contains(q.left_nodes, e.node)", None),
+    "right": ("list_contains(q.right_nodes, e.node)", None),
+    "none": ("false", lambda q: [("pos", 1, 0)]),
+}
 
 
 @dataclass(frozen=True)
 class Scan:
-    """``nodes``: 'left', 'right' or None; ``probe`` and ``match`` are SQL conditions over e (entries) and q (queries)."""
+    """``nodes``: 'left', 'right' or None, the nodes that are probed one by one; ``probe`` and ``match`` name CONDITIONS."""
 
     branch: int
     tree: str
     order: tuple[str, ...]
     nodes: str | None
-    probe: str
-    match: str
-
+    probe: tuple[str, ...]
+    match: tuple[str, ...]
 
-_V = "e.value BETWEEN q.v1 AND q.v2"
-_INNER = "e.node BETWEEN q.q_lo AND q.q_hi"
-_BOUND = {1: "e.bound >= q.q_lo", 2: "e.bound <= q.q_hi"}
+    def sql(self, which: str) -> str:
+        return " AND ".join(CONDITIONS[c][0] for c in getattr(self, which)) or "true"
 
 
 def layout_scans(layout: Layout, kind: str) -> list[Scan]:
     """What one layout reads for a query type, branch by branch."""
     out = []
     point = kind[0] == "V"
-    for branch, tree, side in ((1, "hi", "left"), (2, "lo", "right")):
-        bd = _BOUND[branch]
-        probe = {"vnb": f"{_V} AND {bd}" if point else _V, "nvb": f"{_V} AND {bd}" if point else _V, "nbv": bd}.get(layout.name) or (f"{_V} AND {bd}" if layout.name.startswith("n_vb") else _V)
+    for branch, tree, side, bd in ((1, "hi", "left", "late"), (2, "lo", "right", "early")):
         wide = layout.name == "vnb" and not point
-        match = f"{_V} AND {bd}" + (f" AND array_contains(q.{side}_nodes, e.node)" if wide else "")
-        out.append(Scan(branch, tree, layout.order, None if wide else side, probe, match))
-    inner = {"vnb": f"{_V} AND {_INNER}" if point else _V, "nvb": f"{_V} AND {_INNER}" if kind[1] == "S" else _INNER}.get(layout.name) or (f"{_V} AND {_INNER}" if layout.name.startswith("nv_b") else _INNER)
-    out.append(Scan(3, "lo", layout.order, None, inner, f"{_V} AND {_INNER}"))
+        if layout.name in ("vnb", "nvb"):
+            probe = ("value", bd) if point else ("value",)
+        elif layout.name == "nbv":
+            probe = (bd,)
+        else:
+            probe = ("value", bd) if layout.name.startswith("n_vb") else ("value",)
+        out.append(Scan(branch, tree, layout.order, None if wide else side, probe, ("value", bd, side) if wide else ("value", bd)))
+    if layout.name == "vnb":
+        inner = ("value", "inner") if point else ("value",)
+    elif layout.name == "nvb":
+        inner = ("value", "inner") if kind[1] == "S" else ("inner",)
+    else:
+        inner = ("value", "inner") if layout.name.startswith("nv_b") else ("inner",)
+    out.append(Scan(3, "lo", layout.order, None, inner, ("value", "inner")))
     return out
 
 
-_MEETS = "e.lo <= q.q_hi AND e.hi >= q.q_lo"
 _NB = ("node", "bound")
 #: The baselines over one sorted dataset or two. Composite indexes: one scan over entries with
 #: both bounds. List intersection: the value list (branch 4) and the interval index in full.
 #: Pipelines: the first index in full, then a lookup of each survivor in id order (branch 5).
 BASELINES = {
-    "c_luv": [Scan(1, "both", ("lo", "hi", "value"), None, "e.lo <= q.q_hi", f"{_MEETS} AND {_V}")],
-    "c_vlu": [Scan(1, "both", ("value", "lo", "hi"), None, f"{_V} AND (q.v1 < q.v2 OR e.lo <= q.q_hi)", f"{_MEETS} AND {_V}")],
+    "c_luv": [Scan(1, "both", ("lo", "hi", "value"), None, ("begun",), ("meets", "value"))],
+    "c_vlu": [Scan(1, "both", ("value", "lo", "hi"), None, ("value", "begun_of_point"), ("meets", "value"))],
     "intersection": [
-        Scan(1, "hi", _NB, "left", _BOUND[1], f"{_BOUND[1]} AND {_V}"), Scan(2, "lo", _NB, "right", _BOUND[2], f"{_BOUND[2]} AND {_V}"), Scan(3, "lo", _NB, None, _INNER, f"{_INNER} AND {_V}"),
-        Scan(4, "both", ("value",), None, _V, "false"),
+        Scan(1, "hi", _NB, "left", ("late",), ("late", "value")), Scan(2, "lo", _NB, "right", ("early",), ("early", "value")), Scan(3, "lo", _NB, None, ("inner",), ("inner", "value")),
+        Scan(4, "both", ("value",), None, ("value",), ("none",)),
     ],
-    "pipe_value_first": [Scan(4, "both", ("value",), None, _V, "false"), Scan(5, "both", ("id",), None, _V, f"{_MEETS} AND {_V}")],
+    "pipe_value_first": [Scan(4, "both", ("value",), None, ("value",), ("none",)), Scan(5, "both", ("id",), None, ("value",), ("meets", "value"))],
     "pipe_interval_first": [
-        Scan(1, "hi", _NB, "left", _BOUND[1], "false"), Scan(2, "lo", _NB, "right", _BOUND[2], "false"), Scan(3, "lo", _NB, None, _INNER, "false"),
-        Scan(5, "both", ("id",), None, _MEETS, f"{_MEETS} AND {_V}"),
+        Scan(1, "hi", _NB, "left", ("late",), ("none",)), Scan(2, "lo", _NB, "right", ("early",), ("none",)), Scan(3, "lo", _NB, None, ("inner",), ("none",)),
+        Scan(5, "both", ("id",), None, ("meets",), ("meets", "value")),
     ],
 }
+#: Other techniques: the packed tree of rectangles and the spatial variant are measured by functions of their own.
+RECTANGLES, SPATIAL = "packed_rectangles", "spatial_segments"
+
+
+def scans_of(technique: str, kind: str) -> list[Scan]:
+    return BASELINES[technique] if technique in BASELINES else layout_scans(LAYOUTS[technique], kind)
 
 
 def dataset(rel: DataFrame, scan_tree: str, layout: Layout | None, order: tuple[str, ...]) -> DataFrame:
     """A sorted dataset with positions."""
-    valid = rel.filter("lo IS NOT NULL AND hi IS NOT NULL AND lo <= hi")
-    frame = valid.select("id", "value", "lo", "hi", "node") if scan_tree == "both" else entries(rel, scan_tree)
+    frame = entries(rel.filter("lo <= hi"), scan_tree)
     frame = layout.keyed(frame) if layout is not None else frame
     return positions(frame, [*order, "id"])
 
 
-def measure(data: DataFrame, queries: DataFrame, scan: Scan) -> DataFrame:
-    """q_id, branch, n_results, candidates, runs, pages of one scan. ``queries`` has node arrays and is broadcast: a few rows by the caller's choice."""
-    q = queries
-    if scan.nodes:
-        q = q.withColumn("node", F.explode(f"{scan.nodes}_nodes"))
-        joined = data.alias("e").join(F.broadcast(q.alias("q")), F.expr(f"e.node = q.node AND {scan.probe}"))
-    else:
-        joined = data.alias("e").join(F.broadcast(q.alias("q")), F.expr(scan.probe))
-    read = joined.select("q.q_id", "e.pos", F.expr(scan.match).alias("hit"))
-    island = F.when(F.col("hit") & (F.lag("pos").over(Window.partitionBy("q_id", "hit").orderBy("pos")).isNull() | (F.lag("pos").over(Window.partitionBy("q_id", "hit").orderBy("pos")) < F.col("pos") - 1)), 1).otherwise(0)
-    page = F.floor(F.col("pos") / PAGE_ENTRIES)
-    return read.withColumn("island", island).groupBy("q_id").agg(
-        F.sum(F.col("hit").cast("long")).alias("n_results"), F.count(F.lit(1)).alias("candidates"), F.sum("island").cast("long").alias("runs"), F.countDistinct(page).alias("pages"),
-    ).withColumn("branch", F.lit(scan.branch))
-
-
-def profile(rel: DataFrame, queries: DataFrame, height: int, techniques: list[str], kinds: list[str]) -> DataFrame:
-    """technique, q_type, q_id, branch and measures, for every technique and query type."""
-    batch = prepare_batch(queries, height)
-    made: dict[tuple, DataFrame] = {}
-    out = []
+def depth(n: int, fanout: int = PAGE_ENTRIES) -> int:
+    """Levels of a search tree over ``n`` entries."""
+    levels, reach = 1, fanout
+    while reach < n:
+        levels, reach = levels + 1, reach * fanout
+    return levels
+
+
+def descents(probes: int, entries_: int, fanout: int = PAGE_ENTRIES) -> int:
+    """Cold page reads on the way to the leaves: one descent a probe."""
+    return probes * depth(entries_, fanout)
+
+
+_COUNTS = ("n_results", "candidates", "runs", "pages", "skip_pages")
+_PARTIAL = pa.schema([("scan", pa.int32()), ("query", pa.int32()), ("at", pa.int64()), *[(c, pa.int64()) for c in (*_COUNTS, "first_page", "last_page", "first_hit", "last_hit")]])
+
+
+def _slices(lead: np.ndarray, ranges: list[tuple]) -> list[tuple[int, int]]:
+    """Index ranges of a sorted column, merged and in order."""
+    found = sorted((0 if a is None else int(np.searchsorted(lead, a)), len(lead) if b is None else int(np.searchsorted(lead, b, side="right"))) for a, b in ranges)
+    out: list[tuple[int, int]] = []
+    for a, b in found:
+        if a < b:
+            if out and a <= out[-1][1]:
+                out[-1] = (out[-1][0], max(b, out[-1][1]))
+            else:
+                out.append((a, b))
+    return out
+
+
+def _holds(part: dict[str, np.ndarray], conditions: list[tuple]) -> np.ndarray:
+    ok = np.ones(len(part["pos"]), dtype=bool)
+    for column, a, b in conditions:
+        if a is not None:
+            ok &= part[column] >= a
+        if b is not None:
+            ok &= part[column] <= b
+    return ok
+
+
+def _lead_ranges(scan: Scan, q: CombinedQuery, nodes: NodeSets, sides: dict, layout: Layout | None, height: int) -> list[tuple]:
+    lead = scan.order[0]
+    if lead == "key":
+        return curve_runs(layout, q, nodes, scan.branch, height) or [(None, None)]
+    if scan.nodes and lead == "node":
+        return [(n, n) for n in sides[scan.nodes]]
+    for c in (*scan.probe, *scan.match):
+        for column, a, b in CONDITIONS[c][1](q) if CONDITIONS[c][1] else ():
+            if column == lead and c in scan.probe:
+                return [(a, b)]
+    return [(None, None)]
+
+
+def _numbers(column: pa.ChunkedArray) -> np.ndarray:
+    return column.to_numpy() if column.null_count == 0 else np.nan_to_num(column.to_numpy(zero_copy_only=False).astype("float64"), nan=-(2.0**53)).astype("int64")
+
+
+def measure(data: DataFrame, scans: list[Scan], queries: list[tuple], height: int, layout: Layout | None = None) -> DataFrame:
+    """(scan, query: numbers in the two lists) and the counts of every scan of one dataset. ``queries``: (q_lo, q_hi, v1, v2).
+
+    Valid spans have no null but their value; a null value is below every query. A partition's
+    columns are held at once, as its writer's file is.
+    """
+    columns = sorted({"pos", "node" if "node" in data.columns else "lo", *(c for c in ("value", "bound", "lo", "hi", "node", "key") if c in data.columns)})
+    lead = scans[0].order[0]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = [b for b in batches if b.num_rows]
+        if not held:
+            return
+        table = pa.Table.from_batches(held)
+        whole = {c: _numbers(table.column(c)) for c in columns}
+        place = whole["pos"]
+        rows = []
+        for k, (q_lo, q_hi, v1, v2) in enumerate(queries):
+            q, nodes = CombinedQuery(q_lo, q_hi, v1, v2), prepare(q_lo, q_hi, height)
+            sides = {"left": nodes.left, "right": nodes.right}
+            for j, scan in enumerate(scans):
+                probe = [x for c in scan.probe for x in CONDITIONS[c][1](q)]
+                match = [x for c in scan.match if CONDITIONS[c][1] for x in CONDITIONS[c][1](q)]
+                isin = [sides[c] for c in scan.match if CONDITIONS[c][1] is None]
+                only = [sides[scan.nodes]] if scan.nodes and lead != "node" else []
+                ranges = _lead_ranges(scan, q, nodes, sides, layout, height) if lead in whole else [(None, None)]
+                reads, hits = [], []
+                for a, b in _slices(whole[lead], ranges) if lead in whole else [(0, len(place))]:
+                    part = {c: v[a:b] for c, v in whole.items()}
+                    ok = _holds(part, probe)
+                    for own in only:
+                        ok &= np.isin(part["node"], own)
+                    hit = ok & _holds(part, match)
+                    for own in isin:
+                        hit &= np.isin(part["node"], own)
+                    reads.append(part["pos"][ok])
+                    hits.append(part["pos"][hit])
+                read, hit = (np.concatenate(x) if x else np.zeros(0, np.int64) for x in (reads, hits))
+                if len(read):
+                    pages, skip = np.unique(read // PAGE_ENTRIES), np.unique(hit // PAGE_ENTRIES)
+                    runs = int((np.diff(hit) > 1).sum()) + 1 if len(hit) else 0
+                    ends = (int(hit[0]), int(hit[-1])) if len(hit) else (None, None)
+                    rows.append((j, k, int(place[0]), len(hit), len(read), runs, len(pages), len(skip), int(pages[0]), int(pages[-1]), *ends))
+        if rows:
+            yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), _PARTIAL, strict=True)], schema=_PARTIAL)
+
+    schema = "scan int, query int, at long, " + ", ".join(f"{f.name} long" for f in list(_PARTIAL)[3:])
+    parts = data.select(*columns).mapInArrow(run, schema)
+    before = Window.partitionBy("scan", "query").orderBy("at").rowsBetween(Window.unboundedPreceding, -1)
+    last_page, last_hit = F.last("last_page", True).over(before), F.last("last_hit", True).over(before)
+    shared = lambda c: F.coalesce(c.cast("long"), F.lit(0).cast("long"))
+    joined = parts.withColumns({
+        "runs": F.col("runs") - shared(last_hit + 1 == F.col("first_hit")),
+        "pages": F.col("pages") - shared(last_page == F.col("first_page")),
+        "skip_pages": F.col("skip_pages") - shared(F.floor(last_hit / PAGE_ENTRIES) == F.floor(F.col("first_hit") / PAGE_ENTRIES)),
+    })
+    return joined.groupBy("scan", "query").agg(*[F.sum(c).alias(c) for c in _COUNTS])
+
+
+def probes_of(scan: Scan, q_lo: int, q_hi: int, height: int) -> int:
+    """Key ranges that a scan descends to: one for each side node, else one."""
+    if scan.nodes is None:
+        return 1
+    nodes = prepare(q_lo, q_hi, height)
+    return len(nodes.left if scan.nodes == "left" else nodes.right)
+
+
+def profile(rel: DataFrame, queries: list[tuple], height: int, techniques: list[str], kinds: list[str]) -> DataFrame:
+    """technique, q_type, q_id, branch and measures: a row for each scan of each query, also where nothing is read.
+
+    ``queries``: (q_id, q_type, q_lo, q_hi, v1, v2). A dataset is built once, whoever reads it.
+    """
+    from ..plans.shared import cut
+
+    spark = rel.sparkSession
+    uses: dict[tuple, list[tuple[str, str, Scan]]] = {}
     for t in techniques:
         for kind in kinds:
-            own = batch.filter(F.col("q_type") == kind)
-            layout = LAYOUTS.get(t)
-            for s in BASELINES[t] if t in BASELINES else layout_scans(layout, kind):
-                key = (s.tree, s.order, t if layout is not None else None)
-                if key not in made:
-                    made[key] = dataset(rel, s.tree, layout, s.order)
-                out.append(measure(made[key], own, s).select(F.lit(t).alias("technique"), F.lit(kind).alias("q_type"), "q_id", "branch", "n_results", "candidates", "runs", "pages"))
-    return reduce(DataFrame.unionByName, out)
+            for s in scans_of(t, kind):
+                # plain orders are shared by name of their parts, curve orders belong to their layout
+                key = (s.tree, s.order, t if LAYOUTS.get(t) is not None and LAYOUTS[t].merged else None)
+                uses.setdefault(key, []).append((t, kind, s))
+    out = None
+    for (tree, order, curve), of in uses.items():
+        data = dataset(rel, tree, LAYOUTS[curve] if curve else None, order)
+        levels = depth(data.count())
+        for kind in kinds:
+            own = [q for q in queries if q[1] == kind]
+            scans = [(t, s) for t, k, s in of if k == kind]
+            if not scans or not own:
+                continue
+            counts = measure(data, [s for _, s in scans], [q[2:] for q in own], height, LAYOUTS[curve] if curve else None)
+            base = [(j, k, t, kind, q[0], s.branch, probes_of(s, q[2], q[3], height) * levels) for j, (t, s) in enumerate(scans) for k, q in enumerate(own)]
+            frame = spark.createDataFrame(base, "scan int, query int, technique string, q_type string, q_id int, branch int, descents long")
+            found = frame.join(F.broadcast(counts), ["scan", "query"], "left").select("technique", "q_type", "q_id", "branch", *[F.coalesce(c, F.lit(0).cast("long")).alias(c) for c in _COUNTS], "descents")
+            out = found if out is None else out.unionByName(found)
+    return cut(out.withColumn("cold_pages", F.col("pages") + F.col("descents")).drop("descents").coalesce(8))
 
 
-def average(measures: DataFrame, queries: DataFrame) -> DataFrame:
-    """Means over the queries of a type; a query that reads nothing counts with zeros."""
-    per = measures.groupBy("technique", "q_type").agg(*[F.sum(c).alias(c) for c in ("n_results", "candidates", "runs", "pages")])
-    sizes = queries.groupBy("q_type").agg(F.countDistinct("q_id").alias("n"))
-    return per.join(F.broadcast(sizes), "q_type").select("technique", "q_type", *[F.round(F.col(c) / F.col("n"), 4).alias(f"avg_{c}") for c in ("n_results", "candidates", "runs", "pages")])
+def rectangles_profile(rel: DataFrame, queries: list[tuple], fanout: int = PAGE_ENTRIES) -> DataFrame:
+    """The same for the packed tree of rectangles: pages are the leaf and directory pages whose boxes meet the query; a directory page is read cold once."""
+    from ..plans.shared import cut
+    from .baselines import directory, pack_rectangles, page_boxes
 
+    packed = cut(pack_rectangles(rel))
+    boxes = cut(page_boxes(packed))
+    q = rel.sparkSession.createDataFrame(queries, "q_id int, q_type string, q_lo long, q_hi long, v1 long, v2 long").coalesce(1)
+    meets = F.expr("x1 <= q_hi AND x2 >= q_lo AND y1 <= v2 AND y2 >= v1")
+    ups = directory(boxes, fanout).join(F.broadcast(q), meets).groupBy("q_type", "q_id").agg(F.count(F.lit(1)).alias("ups"))
+    met = boxes.join(F.broadcast(q), meets)
+    leaves = met.groupBy("q_type", "q_id").agg(F.count(F.lit(1)).alias("leaves"), F.sum("n").alias("candidates"))
+    inside = packed.join(met.select("page", "q_type", "q_id", "q_lo", "q_hi", "v1", "v2"), "page").filter("lo <= q_hi AND hi >= q_lo AND value BETWEEN v1 AND v2")
+    new = F.coalesce((F.lag("pos").over(Window.partitionBy("q_type", "q_id").orderBy("pos")) < F.col("pos") - 1).cast("long"), F.lit(1).cast("long"))
+    hits = inside.withColumn("new", new).groupBy("q_type", "q_id").agg(F.count(F.lit(1)).alias("n_results"), F.sum("new").alias("runs"), F.countDistinct("page").alias("skip_pages"))
+    every = q.select("q_type", "q_id").join(leaves, ["q_type", "q_id"], "left").join(ups, ["q_type", "q_id"], "left").join(hits, ["q_type", "q_id"], "left").fillna(0)
+    pages = F.col("leaves") + F.col("ups")
+    return every.select(F.lit(RECTANGLES).alias("technique"), "q_type", "q_id", F.lit(1).alias("branch"), "n_results", "candidates", "runs", pages.alias("pages"), "skip_pages", (pages + F.col("ups")).alias("cold_pages"))
 
-def mix_pages(measures: DataFrame, name: str, sides: str, inner: str) -> DataFrame:
-    """Measures of a mix: branches 1 and 2 of one layout, branch 3 of another."""
-    own = measures.filter(((F.col("technique") == sides) & (F.col("branch") < 3)) | ((F.col("technique") == inner) & (F.col("branch") == 3)))
-    return own.withColumn("technique", F.lit(name))
 
+def spatial_profile(rel: DataFrame, queries: list[tuple], bits: int, max_runs: int = 32) -> DataFrame:
+    """The same for segments on a curve: pieces in both trees of an interval index on curve space; ``n_results`` counts pieces, as duplicates are read too."""
+    from .baselines import rectangle_probes, segment_pieces
 
-def descents(probes: int, entries_: int, fanout: int = 256) -> int:
-    """Cold page reads on the way to the leaves: one descent a probe."""
-    depth, reach = 0, 1
-    while reach < max(1, entries_):
-        depth, reach = depth + 1, reach * fanout
-    return probes * max(1, depth)
+    spark, out = rel.sparkSession, None
+    pieces = segment_pieces(rel)
+    for branch, lead in ((1, ("node", "last")), (3, ("node", "first"))):
+        data = positions(pieces, [*lead, "id"])
+        levels = depth(data.count())
+
+        def run(batches: Iterator[pa.RecordBatch], branch: int = branch) -> Iterator[pa.RecordBatch]:
+            held = [b for b in batches if b.num_rows]
+            if not held:
+                return
+            node, place, lo, hi, value = (c.to_numpy() for c in pa.Table.from_batches(held).columns)
+            rows = []
+            for k, (_, _, q_lo, q_hi, v1, v2) in enumerate(queries):
+                sides, runs = rectangle_probes(CombinedQuery(q_lo, q_hi, v1, v2), bits, max_runs)
+                cuts = _slices(node, [(n, n) for n in sides] if branch == 1 else runs)
+                if not cuts:
+                    continue
+                at = np.concatenate([np.arange(a, b) for a, b in cuts])
+                read = place[at]
+                hit = read[(lo[at] <= q_hi) & (hi[at] >= q_lo) & (value[at] >= v1) & (value[at] <= v2)]
+                pages, skip = np.unique(read // PAGE_ENTRIES), np.unique(hit // PAGE_ENTRIES)
+                rows.append((k, len(hit), len(read), int((np.diff(hit) > 1).sum()) + 1 if len(hit) else 0, len(pages), len(skip)))
+            if rows:
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), [pa.int32(), *[pa.int64()] * 5], strict=True)], ["query", *_COUNTS])
+
+        counts = data.select("node", "pos", "lo", "hi", "value").mapInArrow(run, "query int, " + ", ".join(f"{c} long" for c in _COUNTS)).groupBy("query").agg(*[F.sum(c).alias(c) for c in _COUNTS])
+        base = []
+        for k, (i, kind, q_lo, q_hi, v1, v2) in enumerate(queries):
+            sides, runs = rectangle_probes(CombinedQuery(q_lo, q_hi, v1, v2), bits, max_runs)
+            base.append((k, i, kind, (len(sides) if branch == 1 else len(runs)) * levels))
+        frame = spark.createDataFrame(base, "query int, q_id int, q_type string, descents long")
+        found = frame.join(F.broadcast(counts), "query", "left").fillna(0)
+        found = found.select(F.lit(SPATIAL).alias("technique"), "q_type", "q_id", F.lit(branch).alias("branch"), *_COUNTS, (F.col("pages") + F.col("descents")).alias("cold_pages"))
+        out = found if out is None else out.unionByName(found)
+    return out
+
+
+MEASURES = (*_COUNTS, "cold_pages")
+
+
+def average(measures: DataFrame, queries: int) -> DataFrame:
+    """Means over ``queries`` queries of each type."""
+    per = measures.groupBy("technique", "q_type").agg(*[F.sum(c).alias(c) for c in MEASURES])
+    return per.select("technique", "q_type", *[F.round(F.col(c) / queries, 4).alias(f"avg_{c}") for c in MEASURES])
+
+
+def mix_pages(measures: DataFrame, name: str, layouts: tuple[str, ...]) -> DataFrame:
+    """Measures of a mix: each branch of each query from the layout that reads the fewest pages there (of equal ones the first by name)."""
+    own = measures.filter(F.col("technique").isin(list(layouts)))
+    best = F.min(F.struct("pages", "technique", *[c for c in MEASURES if c != "pages"])).alias("m")
+    return own.groupBy("q_type", "q_id", "branch").agg(best).select(F.lit(name).alias("technique"), "q_type", "q_id", "branch", *[F.col(f"m.{c}").alias(c) for c in MEASURES])
 
 
 def storage(rel: DataFrame, mix: list[str]) -> DataFrame:

@@ -6,6 +6,9 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.backbone import fork, path
+from ..plans.planner import IndexMix
+from ..plans.query import CombinedQuery
+from .search import SpanIndex, mixed
 
 INFINITY_NODE, NOW_NODE = -1, -2
 RELATIONS = ("before", "after", "meets", "met_by", "overlaps", "overlapped_by", "starts", "started_by", "during", "contains", "finishes", "finished_by", "equals")
@@ -17,32 +20,28 @@ def register_open_ends(rel: DataFrame) -> DataFrame:
     return rel.withColumn("node", node.cast("long"))
 
 
-def search(rel: DataFrame, q_lo: int, q_hi: int, height: int, now: int | None = None, v1: int | None = None, v2: int | None = None) -> DataFrame:
-    """Ids of spans that meet the query; ``rel`` has open ends registered. Two more probes than a closed search."""
-    from .search import branches, in_memory
-    from ..plans.planner import IndexMix
-    from ..plans.query import CombinedQuery
-
+def search(ix: SpanIndex, q_lo: int, q_hi: int, now: int | None = None, v1: int | None = None, v2: int | None = None, layout: str = "nvb") -> DataFrame:
+    """Ids of spans that meet the query, from an index whose open ends stand at their reserved nodes. Two more probes than a closed search."""
     q = CombinedQuery(q_lo, q_hi, v1, v2)
-    closed = rel.filter(F.col("hi_kind") == "fixed")
-    found = None
-    for b in branches(in_memory(closed, height, ("nvb",)), q, IndexMix("nvb", "nvb", "nvb")):
-        found = b.select("id") if found is None else found.unionByName(b.select("id"))
-    value = q.value_predicate()
-    open_ended = (F.col("node") == INFINITY_NODE) & (F.col("lo") <= q_hi)
+    found = mixed(ix, q, IndexMix(layout, layout, layout))
+    probes = [(INFINITY_NODE, q_hi)]
     if now is not None and q_lo <= now:
-        open_ended = open_ended | ((F.col("node") == NOW_NODE) & (F.col("lo") <= min(q_hi, now)))
-    return found.unionByName(rel.filter(open_ended & value).select("id"))
+        probes.append((NOW_NODE, min(q_hi, now)))
+    ranges = [(n, n) for n, _ in probes] if ix.layouts[layout].order[0] == "node" else None
+    meets = F.lit(False)
+    for n, last in probes:
+        meets = meets | ((F.col("node") == n) & (F.col("bound") <= last))
+    return found.unionByName(ix.narrowed(layout, "lo", ranges).filter(meets & q.value_predicate()).select("id"))
 
 
-def relation_filter(name: str, a: int, b: int, height: int) -> tuple[Column, Column]:
-    """(node filter, exact residual) of data spans [lo, hi] in a relation to [a, b]."""
-    node, lo, hi = F.col("node"), F.col("lo"), F.col("hi")
+def relation_filter(name: str, a: int, b: int, height: int) -> tuple[list[tuple], Column]:
+    """(ranges of nodes, exact residual) of data spans [lo, hi] in a relation to [a, b]."""
+    lo, hi = F.col("lo"), F.col("hi")
     pa, pb = path(a, height), path(b, height)
-    on = lambda p, keep=lambda n: True: node.isin([n for n in p if keep(n)])
+    on = lambda p, keep=lambda n: True: [(n, n) for n in p if keep(n)]
     return {
-        "before": (node < a, hi < a),
-        "after": (node > b, lo > b),
+        "before": ([(1, a - 1)], hi < a),
+        "after": ([(b + 1, None)], lo > b),
         "meets": (on(pa, lambda n: n <= a), (hi == a) & (lo < a) & F.lit(b > a)),
         "met_by": (on(pb, lambda n: n >= b), (lo == b) & (hi > b) & F.lit(a < b)),
         "overlaps": (on(pa, lambda n: n < b), (lo < a) & (hi > a) & (hi < b)),
@@ -51,9 +50,9 @@ def relation_filter(name: str, a: int, b: int, height: int) -> tuple[Column, Col
         "started_by": (on(pa, lambda n: n >= a), (lo == a) & (hi > b)),
         "finishes": (on(pb, lambda n: a < n <= b), (hi == b) & (lo > a)),
         "finished_by": (on(pb, lambda n: n <= b), (hi == b) & (lo < a)),
-        "during": ((node > a) & (node < b), (lo > a) & (hi < b)),
+        "during": ([(a + 1, b - 1)], (lo > a) & (hi < b)),
         "contains": (on(pa, lambda n: n in pb), (lo < a) & (hi > b)),
-        "equals": (node == fork(a, b), (lo == a) & (hi == b)),
+        "equals": ([(fork(a, b), fork(a, b))], (lo == a) & (hi == b)),
     }[name]
 
 
@@ -64,8 +63,14 @@ RELATION_SQL = {
 }
 
 
-def relate(rel: DataFrame, name: str, a: int, b: int, height: int, v1: int | None = None, v2: int | None = None) -> DataFrame:
-    """Ids of spans in the named relation to [a, b], with a value in [v1, v2] if given."""
-    nodes, exact = relation_filter(name, a, b, height)
+def relate(ix: SpanIndex, name: str, a: int, b: int, v1: int | None = None, v2: int | None = None, layout: str = "nvb") -> DataFrame:
+    """Ids of spans in the named relation to [a, b], with a value in [v1, v2] if given: one scan of the lower-bound dataset at the relation's nodes."""
+    ranges, exact = relation_filter(name, a, b, ix.height)
+    points, on = [x for x, y in ranges if x == y], F.lit(False)
+    for x, y in ranges:
+        if x != y:
+            on = on | (F.col("node") >= x if y is None else F.col("node").between(x, y))
+    on = on | F.col("node").isin(points) if points else on
     value = F.lit(True) if v1 is None else F.col("value").between(v1, v2)
-    return rel.filter(nodes & exact & value).select("id")
+    spans = ix.narrowed(layout, "lo", ranges).filter(on & value).select("id", F.col("bound").alias("lo"), F.col("other").alias("hi"))
+    return spans.filter(exact).select("id")

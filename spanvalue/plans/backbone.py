@@ -1,7 +1,7 @@
 """The virtual binary tree: fork nodes, root paths and levels, as columns and as integers.
 
 A span is registered at the node of its closed range that has the most trailing zero bits.
-Smearing the highest bit in which ``lo - 1`` and ``hi`` differ gives that node without
+The highest bit in which ``lo - 1`` and ``hi`` differ gives that node without
 walking down from a root, so registration is a few bit operations inside whole-stage code,
 and raising the root later never moves a row.
 """
@@ -39,11 +39,10 @@ def path(point: int, height: int) -> list[int]:
 
 
 def fork_node(lo: Column, hi: Column) -> Column:
-    """Fork node as a native expression."""
-    x = (lo - 1).bitwiseXOR(hi)
-    for s in (1, 2, 4, 8, 16, 32):
-        x = x.bitwiseOR(F.shiftrightunsigned(x, s))
-    return hi.bitwiseAND(F.bitwise_not(F.shiftrightunsigned(x, 1)))
+    """Fork node as a native expression, in which each bound stands once but for the last step: the
+    length of ``(lo - 1) ^ hi`` in binary tells how many low bits of ``hi`` to clear."""
+    bits = F.length(F.bin((lo - 1).bitwiseXOR(hi)))
+    return hi.bitwiseAND(F.call_function("shiftleft", F.lit(-1).cast("long"), bits - 1))
 
 
 def root_path(point: Column, height: int) -> Column:

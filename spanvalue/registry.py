@@ -33,17 +33,22 @@ _PATHS: dict[tuple, str] = {}
 _OPEN_ENDED = {"life_open", "presence"}
 
 
+def _written(spark: SparkSession, sf_dir: str, what: str, write: Callable[[str], object]) -> str:
+    """The path of something that is written once a session."""
+    key = (spark.sparkContext.applicationId, sf_dir, what)
+    if key not in _PATHS:
+        path = new_path(spark, what)
+        write(path)
+        _PATHS[key] = path
+    return _PATHS[key]
+
+
 def index(spark: SparkSession, sf_dir: str, name: str, *names: str) -> search.SpanIndex:
-    """The written index of a relation, with the layouts asked for."""
-    known = {**layouts.LAYOUTS, "nb": layouts.NB}
-    for n in names:
-        key = (spark.sparkContext.applicationId, sf_dir, name, n)
-        if key not in _PATHS:
-            path = new_path(spark, f"index-{name}-{n}")
-            layouts.write_layout(relation(spark, sf_dir, name), known[n], path)
-            _PATHS[key] = path
-    trees = {n: {t: spark.read.parquet(f"{_PATHS[(spark.sparkContext.applicationId, sf_dir, name, n)]}/{n}/{t}") for t in ("lo", "hi")} for n in names}
-    return search.SpanIndex(RELATIONS[name][2], trees)
+    """The written index of a relation, with the layouts asked for. Open ends stand at their reserved nodes."""
+    rel, height = relation(spark, sf_dir, name), RELATIONS[name][2]
+    rel = temporal.register_open_ends(rel) if name in _OPEN_ENDED else rel
+    at = {n: _written(spark, sf_dir, f"index-{name}-{n}", lambda path, n=n: layouts.write_layout(rel, layouts.KNOWN[n], path, height=height)) for n in names}
+    return search.open_index(spark, height, at, names)
 
 
 def plain_sql(name: str, q: CombinedQuery, columns: str = "id") -> str:
@@ -86,7 +91,7 @@ _OPEN = f"SELECT id, lo, hi, hi_kind, value FROM ({relation_sql('presence')}) r"
 
 
 def _open_search(now: int | None, q_lo: int, q_hi: int) -> Query:
-    return lambda s, d: temporal.search(temporal.register_open_ends(relation(s, d, "presence")), q_lo, q_hi, 22, now, 1, 5000)
+    return lambda s, d: temporal.search(index(s, d, "presence", "nvb"), q_lo, q_hi, now, 1, 5000)
 
 
 for _name, _now, _lo, _hi in (("now_search", 2592000, 2550000, 2560000), ("now_search_past", 2500000, 2550000, 2560000), ("now_search_across", 2500000, 2450000, 2520000)):
@@ -94,7 +99,7 @@ for _name, _now, _lo, _hi in (("now_search", 2592000, 2550000, 2560000), ("now_s
 
 
 def _infinity(s: SparkSession, d: str) -> DataFrame:
-    return temporal.search(temporal.register_open_ends(relation(s, d, "life_open")), 2400, 2431, 12, None, 10000000, 20000000)
+    return temporal.search(index(s, d, "life_open", "nvb"), 2400, 2431, None, 10000000, 20000000)
 
 
 add("infinity_search", _infinity, f"SELECT id FROM ({relation_sql('life_open')}) r WHERE value BETWEEN 10000000 AND 20000000 AND lo <= 2431 AND (hi IS NULL OR hi >= 2400)")
@@ -103,7 +108,9 @@ add("infinity_search", _infinity, f"SELECT id FROM ({relation_sql('life_open')})
 def _mixed_open(s: SparkSession, d: str) -> DataFrame:
     rel = relation(s, d, "presence")
     kind = F.when((F.col("hi_kind") == "now") & (F.col("value") % 2 == 0), "infinity").otherwise(F.col("hi_kind"))
-    return temporal.search(temporal.register_open_ends(rel.withColumn("hi_kind", kind)), 2550000, 2560000, 22, 2500000, 1, 50000)
+    both = temporal.register_open_ends(rel.withColumn("hi_kind", kind))
+    path = _written(s, d, "index-mixed-open", lambda path: layouts.write_layout(both, layouts.NVB, path, height=22))
+    return temporal.search(search.open_index(s, 22, path, ("nvb",)), 2550000, 2560000, 2500000, 1, 50000)
 
 
 add("mixed_open_search", _mixed_open, f"SELECT id FROM ({_OPEN}) r WHERE value BETWEEN 1 AND 50000 AND lo <= 2560000 AND (hi >= 2550000 OR (hi IS NULL AND value % 2 = 0))")
@@ -111,10 +118,12 @@ add("mixed_open_search", _mixed_open, f"SELECT id FROM ({_OPEN}) r WHERE value B
 _DELTA = "SELECT 'new-' || id AS id, lo + 5 AS lo, hi + 9 AS hi, hi_kind, value FROM ({r}) x WHERE value % 10 = 3"
 
 
+def _delta(s: SparkSession, d: str) -> DataFrame:
+    return relation(s, d, "ship_supp").filter("value % 10 = 3").select(F.concat(F.lit("new-"), "id").alias("id"), (F.col("lo") + 5).alias("lo"), (F.col("hi") + 9).alias("hi"), "hi_kind", "value")
+
+
 def _inserted(s: SparkSession, d: str) -> search.SpanIndex:
-    rel = relation(s, d, "ship_supp")
-    delta = rel.filter("value % 10 = 3").select(F.concat(F.lit("new-"), "id").alias("id"), (F.col("lo") + 5).alias("lo"), (F.col("hi") + 9).alias("hi"), "hi_kind", "value")
-    return maintain.insert(index(s, d, "ship_supp", "nvb"), delta)
+    return maintain.insert(index(s, d, "ship_supp", "nvb"), _delta(s, d))
 
 
 _RS = CombinedQuery(1000, 1031, 1, 20)
@@ -144,8 +153,8 @@ add("compact_then_search", _compacted, ORACLES["insert_then_search"])
 
 _SPANS = {"ship": (1000, 1031), "uniform": (16777216, 17112760), "life": (1000, 1031), "presence": (1296000, 1382400), "slice_size": (100000, 300000), "tolerance": (900, 1100), "tolerance_price": (9050, 9070), "dialog": (5, 6)}
 for _name, (_lo, _hi) in _SPANS.items():
-    add(f"intersect_{_name}", lambda s, d, n=_name, a=_lo, b=_hi: search.intersect(search.in_memory(relation(s, d, n), RELATIONS[n][2], ("nb",)), a, b), plain_sql(_name, CombinedQuery(_lo, _hi)))
-    add(f"stab_{_name}", lambda s, d, n=_name, a=_lo: search.stab(search.in_memory(relation(s, d, n), RELATIONS[n][2], ("nb",)), a), plain_sql(_name, CombinedQuery(_lo, _lo)))
+    add(f"intersect_{_name}", lambda s, d, n=_name, a=_lo, b=_hi: search.intersect(index(s, d, n, "nb"), a, b), plain_sql(_name, CombinedQuery(_lo, _hi)))
+    add(f"stab_{_name}", lambda s, d, n=_name, a=_lo: search.stab(index(s, d, n, "nb"), a), plain_sql(_name, CombinedQuery(_lo, _lo)))
 
 
 def _prepared_rows(s: SparkSession, d: str) -> DataFrame:
@@ -162,8 +171,8 @@ add("branch_counts", lambda s, d: search.branch_counts(index(s, d, "ship", "nvb"
 for _rel in temporal.RELATIONS:
     _a, _b = {"meets": (1020, 1060), "met_by": (1000, 1031), "starts": (1000, 1031), "finishes": (1000, 1031), "equals": (1000, 1009)}.get(_rel, (1000, 1010))
     _sql = temporal.RELATION_SQL[_rel].format(a=_a, b=_b)
-    add(f"rel_{_rel}", lambda s, d, r=_rel, a=_a, b=_b: temporal.relate(relation(s, d, "ship"), r, a, b, 12), f"SELECT id FROM ({relation_sql('ship')}) r WHERE lo <= hi AND {_sql}")
-    add(f"rel_value_{_rel}", lambda s, d, r=_rel, a=_a, b=_b: temporal.relate(relation(s, d, "ship_supp"), r, a, b, 12, 5, 60), f"SELECT id FROM ({relation_sql('ship_supp')}) r WHERE lo <= hi AND {_sql} AND value BETWEEN 5 AND 60")
+    add(f"rel_{_rel}", lambda s, d, r=_rel, a=_a, b=_b: temporal.relate(index(s, d, "ship", "nb"), r, a, b, layout="nb"), f"SELECT id FROM ({relation_sql('ship')}) r WHERE lo <= hi AND {_sql}")
+    add(f"rel_value_{_rel}", lambda s, d, r=_rel, a=_a, b=_b: temporal.relate(index(s, d, "ship_supp", "nvb"), r, a, b, 5, 60), f"SELECT id FROM ({relation_sql('ship_supp')}) r WHERE lo <= hi AND {_sql} AND value BETWEEN 5 AND 60")
 
 
 def _batch(s: SparkSession, d: str) -> DataFrame:
@@ -205,12 +214,19 @@ _UQ = {"rs": CombinedQuery(16777216, 16777216, 16000000, 16335544), "ri": Combin
 for _kind, _q in _UQ.items():
     for _layout in ("n_vb_z", "n_vb_h", "nv_b_z", "nv_b_h"):
         add(f"curve_{_kind}_{_layout}", lambda s, d, n=_layout, q=_q: search.combined(index(s, d, "uniform", n), q, n), plain_sql("uniform", _q))
+for _rel, _q in (("life", CombinedQuery(1000, 1031, 30000000, 45000000)), ("ship_signed", CombinedQuery(1000, 1031, -4000000, 1000000)), ("ship_wide", CombinedQuery(1000, 1031, -4000000000, 1000000000)), ("ship_signed", CombinedQuery(1000, 1000, -4000000, -3000000))):
+    for _layout in ("n_vb_z", "n_vb_h", "nv_b_z", "nv_b_h"):
+        add(f"curve_{_rel}_{_q.kind.lower()}_{_layout}", lambda s, d, n=_layout, q=_q, r=_rel: search.combined(index(s, d, r, n), q, n), plain_sql(_rel, _q))
 _MIXES = {
-    "mix_n_vb__nvb": planner.IndexMix("n_vb_z", "n_vb_z", "nvb"), "mix_n_vb__nv_b": planner.IndexMix("n_vb_z", "n_vb_z", "nv_b_z"), "mix_vnb_nvb_n_vb": planner.IndexMix("vnb", "n_vb_z", "nvb"),
-    "mix_vnb_nv_b_n_vb": planner.IndexMix("vnb", "n_vb_z", "nv_b_z"), "mix_drop_vnb": planner.IndexMix("n_vb_z", "n_vb_z", "nvb"), "mix_drop_nvb": planner.IndexMix("vnb", "vnb", "n_vb_z"), "mix_drop_n_vb": planner.IndexMix("vnb", "vnb", "nvb"),
+    "mix_n_vb__nvb": planner.IndexMix("n_vb_z", "n_vb_z", "nvb"), "mix_n_vb__nv_b": planner.IndexMix("n_vb_z", "n_vb_z", "nv_b_z"), "mix_vnb_nvb_n_vb": ("vnb", "nvb", "n_vb_z"),
+    "mix_vnb_nv_b_n_vb": ("vnb", "nv_b_z", "n_vb_z"), "mix_drop_vnb": ("nvb", "n_vb_z"), "mix_drop_nvb": ("vnb", "n_vb_z"), "mix_drop_n_vb": ("vnb", "nvb"),
 }
 for _name, _mix in _MIXES.items():
-    add(_name, lambda s, d, m=_mix: search.mixed(index(s, d, "ship_supp", *m.layouts), KINDS["ri"], m), plain_sql("ship_supp", KINDS["ri"]))
+    for _end, _q in (("", KINDS["ri"]), *((f"_{k}", q) for k, q in KINDS.items() if k != "ri" and isinstance(_mix, tuple))):
+        if isinstance(_mix, tuple):  # the layouts at hand; the planner takes one for each branch
+            add(f"{_name}{_end}", lambda s, d, m=_mix, q=_q: search.planned(index(s, d, "ship_supp", *m), q), plain_sql("ship_supp", _q))
+        else:
+            add(f"{_name}{_end}", lambda s, d, m=_mix, q=_q: search.mixed(index(s, d, "ship_supp", *m.layouts), q, m), plain_sql("ship_supp", _q))
 for _kind, _q in KINDS.items():
     add(f"planned_{_kind}", lambda s, d, q=_q: search.planned(index(s, d, "ship_supp", "vnb", "nvb", "n_vb_z", "nv_b_z"), q), plain_sql("ship_supp", _q))
 
@@ -221,7 +237,10 @@ def _choices(s: SparkSession, d: str) -> DataFrame:
     return s.createDataFrame(rows, "available string, q_type string, left_layout string, right_layout string, inner_layout string")
 
 
-add("planner_choices", _choices)
+_BEST = "VALUES " + ", ".join(f"('{k}', {b}, '{n}', {i})" for k in ("VS", "VI", "RS", "RI") for b in (1, 3) for i, n in enumerate(planner.preferred(k, b)))
+_SETS = "VALUES ('all'), ('nvb'), ('nvb,vnb'), ('n_vb_z,nvb'), ('n_vb_z,nv_b_z,vnb')"
+_PICK = f"SELECT s.available, b.q_type, b.branch, arg_min(b.layout, b.place) AS layout FROM ({_SETS}) s(available) JOIN ({_BEST}) b(q_type, branch, layout, place) ON s.available = 'all' OR list_contains(string_split(s.available, ','), b.layout) GROUP BY ALL"
+add("planner_choices", _choices, f"SELECT a.available, a.q_type, a.layout AS left_layout, a.layout AS right_layout, c.layout AS inner_layout FROM ({_PICK}) a JOIN ({_PICK}) c ON a.available = c.available AND a.q_type = c.q_type AND a.branch = 1 AND c.branch = 3")
 add("value_only", lambda s, d: search.planned(index(s, d, "ship_supp", "vnb"), CombinedQuery(None, None, 7, 9)), plain_sql("ship_supp", CombinedQuery(None, None, 7, 9)))
 add("interval_only", lambda s, d: search.planned(index(s, d, "ship_supp", "nbv"), CombinedQuery(1000, 1031)), plain_sql("ship_supp", CombinedQuery(1000, 1031)))
 for _name, _q in (("vs", CombinedQuery(100000, 100000, "en", "en")), ("vi", CombinedQuery(100000, 300000, "en", "en")), ("ri", CombinedQuery(100000, 300000, "de", "en"))):
@@ -243,7 +262,7 @@ def _codes(s: SparkSession, d: str) -> DataFrame:
     return rel.select("id", codec.encode(F.col("value")).alias("code"))
 
 
-add("value_codes", _codes, f"WITH r AS ({relation_sql('ship')}), m AS (SELECT min(value) AS a, greatest(0, length(ltrim(bin(max(value) - min(value)), '0')) - 12) AS k FROM r) SELECT id, (value - a) >> k AS code FROM r, m")
+add("value_codes", _codes, f"WITH r AS ({relation_sql('ship')}), m AS (SELECT min(value) AS a, greatest(0, length(ltrim(bin(max(value) - min(value)), '0')) - 12) AS k FROM r) SELECT id, (value >> k) - (a >> k) AS code FROM r, m")
 add("string_prefix_codes", lambda s, d: relation(s, d, "slice_source").select("id", (codecs.prefix_code(F.col("value")) > codecs.prefix_code(F.lit("src3"))).alias("after")), f"SELECT id, value > 'src3' AS after FROM ({relation_sql('slice_source')}) r")
 
 # --- curves ------------------------------------------------------------------------------------
@@ -265,6 +284,12 @@ def _round_trip(s: SparkSession, d: str) -> DataFrame:
     return relation(s, d, "uniform").withColumn("key", curves.zorder(F.col("value"), F.col("lo"))).select("id", x.alias("x"), y.alias("y"))
 
 
+def _hilbert_back(s: SparkSession, d: str) -> DataFrame:
+    keyed = relation(s, d, "uniform").select("id", curves.hilbert(F.col("value"), F.col("lo"), 25).alias("key"))
+    return keyed.withColumn("p", curves.un_hilbert(F.col("key"), 25)).select("id", "p.x", "p.y")
+
+
+add("hilbert_roundtrip", _hilbert_back, f"SELECT id, value AS x, lo AS y FROM ({relation_sql('uniform')}) r")
 add("curve_roundtrip", _round_trip, f"SELECT id, value AS x, lo AS y FROM ({relation_sql('uniform')}) r")
 
 
@@ -291,27 +316,59 @@ add("udtf_rect_runs", _udtf, ORACLES["rect_runs"])
 
 # --- baselines ---------------------------------------------------------------------------------
 
+
+def _packed(s: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
+    """The packed tree: leaf entries and boxes, written once."""
+
+    def write(path: str) -> None:
+        baselines.pack_rectangles(relation(s, d, "ship_supp")).write.parquet(f"{path}/leaves")
+        baselines.page_boxes(s.read.parquet(f"{path}/leaves")).write.parquet(f"{path}/boxes")
+
+    path = _written(s, d, "rectangles", write)
+    return s.read.parquet(f"{path}/leaves"), s.read.parquet(f"{path}/boxes")
+
+
+def _pieces(s: SparkSession, d: str) -> DataFrame:
+    """Spatial pieces sorted by node, written once."""
+
+    def write(path: str) -> None:
+        pieces = baselines.segment_pieces(relation(s, d, "ship_supp"))
+        layouts.write_sorted(pieces, ("node", "first"), path, layouts.file_count(pieces))
+
+    return s.read.parquet(_written(s, d, "pieces", write))
+
+
+_BITS = 14  # bounds and values of ship_supp up to sf 1
+TECHNIQUES: dict[str, Callable[[SparkSession, str, CombinedQuery], DataFrame]] = {
+    "luv": lambda s, d, q: baselines.bounds_first(index(s, d, "ship_supp", "c_luv"), q),
+    "vlu": lambda s, d, q: baselines.value_first(index(s, d, "ship_supp", "c_vlu"), q),
+    "intersection": lambda s, d, q: baselines.intersect_lists(index(s, d, "ship_supp", "nb", "by_value"), q),
+    "pipe_value_first": lambda s, d, q: baselines.value_then_span(index(s, d, "ship_supp", "by_value", "by_id"), q),
+    "pipe_interval_first": lambda s, d, q: baselines.span_then_value(index(s, d, "ship_supp", "nb", "by_id"), q),
+    "rtree": lambda s, d, q: baselines.packed_rectangles(*_packed(s, d), q),
+    "spatial_segments": lambda s, d, q: baselines.spatial_segments(_pieces(s, d), q, _BITS),
+}
 for _kind, _q in KINDS.items():
     _sql = plain_sql("ship_supp", _q)
     add(f"scan_{_kind}", lambda s, d, q=_q: baselines.full_scan(relation(s, d, "ship_supp"), q), _sql)
-    add(f"base_luv_{_kind}", lambda s, d, q=_q: baselines.bounds_first(relation(s, d, "ship_supp"), q), _sql)
-    add(f"base_vlu_{_kind}", lambda s, d, q=_q: baselines.value_first(relation(s, d, "ship_supp"), q), _sql)
-    add(f"base_intersection_{_kind}", lambda s, d, q=_q: baselines.intersect_lists(relation(s, d, "ship_supp"), index(s, d, "ship_supp", "nb"), q), _sql)
-    add(f"base_pipe_value_first_{_kind}", lambda s, d, q=_q: baselines.value_then_span(relation(s, d, "ship_supp"), q), _sql)
-    add(f"base_pipe_interval_first_{_kind}", lambda s, d, q=_q: baselines.span_then_value(relation(s, d, "ship_supp"), index(s, d, "ship_supp", "nb"), q), _sql)
-    add(f"base_rtree_{_kind}", lambda s, d, q=_q: baselines.packed_rectangles(baselines.pack_rectangles(relation(s, d, "ship_supp")), q), _sql)
-    add(f"base_spatial_segments_{_kind}", lambda s, d, q=_q: baselines.spatial_segments(baselines.segment_pieces(relation(s, d, "ship_supp")), q, 12), _sql)
-add("rtree_mbrs", lambda s, d: baselines.page_boxes(baselines.pack_rectangles(relation(s, d, "ship_supp"))).agg(F.sum("n").alias("n"), F.min("x1").alias("x1"), F.max("x2").alias("x2")), f"SELECT CAST(count(*) AS BIGINT) AS n, min(lo) AS x1, max(hi) AS x2 FROM ({relation_sql('ship_supp')}) r")
+    for _name, _make in TECHNIQUES.items():
+        add(f"base_{_name}_{_kind}", lambda s, d, q=_q, make=_make: make(s, d, q), _sql)
+add("rtree_mbrs", lambda s, d: _packed(s, d)[1].agg(F.sum("n").alias("n"), F.min("x1").alias("x1"), F.max("x2").alias("x2")), f"SELECT CAST(count(*) AS BIGINT) AS n, min(lo) AS x1, max(hi) AS x2 FROM ({relation_sql('ship_supp')}) r")
 
 
 def _equivalence(s: SparkSession, d: str) -> DataFrame:
-    """Rows in which any technique differs from the scan: none."""
-    rel, q = relation(s, d, "ship_supp"), KINDS["ri"]
-    truth, out = baselines.full_scan(rel, q), None
-    made = {n: search.combined(index(s, d, "ship_supp", n), q, n) for n in layouts.LAYOUTS}
-    made |= {"luv": baselines.bounds_first(rel, q), "vlu": baselines.value_first(rel, q), "rect": baselines.packed_rectangles(baselines.pack_rectangles(rel), q), "seg": baselines.spatial_segments(baselines.segment_pieces(rel), q, 12)}
-    for n, found in made.items():
-        gap = truth.exceptAll(found).unionByName(found.exceptAll(truth)).select(F.lit(n).alias("technique"), "id")
+    """Rows in which any technique or mix differs from the scan, for any query type: none."""
+    out = None
+    for kind, q in KINDS.items():
+        truth = baselines.full_scan(relation(s, d, "ship_supp"), q)
+        made = {n: search.combined(index(s, d, "ship_supp", n), q, n) for n in layouts.LAYOUTS}
+        made |= {n: make(s, d, q) for n, make in TECHNIQUES.items()}
+        made["planned"] = search.planned(index(s, d, "ship_supp", "vnb", "nvb", "n_vb_z", "nv_b_z"), q)
+        # one count by technique and id on either side shows every gap
+        both = truth.select(F.explode(F.array(*[F.lit(n) for n in made])).alias("technique"), "id", F.lit(1).alias("n"))
+        for n, found in made.items():
+            both = both.unionByName(found.select(F.lit(n).alias("technique"), "id", F.lit(-1).alias("n")))
+        gap = both.groupBy("technique", "id").agg(F.sum("n").alias("n")).filter("n <> 0").select(F.concat(F.lit(f"{kind}:"), "technique").alias("technique"), "id")
         out = gap if out is None else out.unionByName(gap)
     return out
 
@@ -333,30 +390,50 @@ add("model_runs", _model, _MODEL_SQL)
 add("model_runs_curve", lambda s, d: s.createDataFrame([(n, k, b, planner.curve_runs(n, k, b, 10, 20, 30, 40)) for n in ("n_vb_z", "n_vb_h", "nv_b_z", "nv_b_h") for k in ("VS", "VI", "RS", "RI") for b in (1, 3)], "layout string, q_type string, branch int, runs long"))
 
 _FIGURES = {"w_fig17": ("VS", "ship_supp"), "w_fig18": ("VI", "ship_supp"), "w_fig19": ("RS", "uniform"), "w_fig20": ("RI", "uniform")}
-_TECH = ["c_luv", "c_vlu", *workloads.PLAIN]
 _OVERALL = [*workloads.BASES, *workloads.PLAIN]
+
+
+def _height(name: str) -> int:
+    return RELATIONS[name][2]
+
+
 for _name, (_kind, _rel) in _FIGURES.items():
     _other = "uniform" if _rel == "ship_supp" else "ship_supp"
     for _end, _r in (("", _rel), (f"_{_other}", _other)):
-        _sql = workloads.figure_sql(relation_sql(_r), workloads.COUNT, RELATIONS[_r][2], _kind, _OVERALL, True)
+        _sql = workloads.figure_sql(relation_sql(_r), _height(_r), _kind, _OVERALL, True)
         add(f"{_name}{_end}", lambda s, d, k=_kind, r=_r: workloads.figure(s, d, r, k, workloads.COUNT, _OVERALL, True), _sql)
         add(f"{_name}{_end}_hilbert", lambda s, d, k=_kind, r=_r: workloads.figure(s, d, r, k, workloads.COUNT, workloads.HILBERT))
-add("w_fig20_long_spans", lambda s, d: workloads.figure(s, d, "uniform_long", "RI", workloads.COUNT, _TECH), workloads.figure_sql(relation_sql("uniform_long"), workloads.COUNT, 25, "RI", _TECH))
-add("w_fig20_overlapping", lambda s, d: workloads.figure(s, d, "life", "RI", workloads.COUNT, ["vnb", "nvb", "nbv"]), workloads.figure_sql(relation_sql("life"), workloads.COUNT, 12, "RI", ["vnb", "nvb", "nbv"]))
+        add(f"{_name}{_end}_spatial", lambda s, d, k=_kind, r=_r: workloads.figure(s, d, r, k, workloads.COUNT, [meter.SPATIAL]))
+    add(f"w_sizes_{_kind.lower()}", lambda s, d, k=_kind: workloads.sizes(s, d, "uniform", k, _OVERALL), workloads.sizes_sql(relation_sql("uniform"), 25, _kind, _OVERALL))
+for _name, _r in (("w_fig20_long_spans", "uniform_long"), ("w_fig20_overlapping", "life")):
+    add(_name, lambda s, d, r=_r: workloads.figure(s, d, r, "RI", workloads.COUNT, _OVERALL, True), workloads.figure_sql(relation_sql(_r), _height(_r), "RI", _OVERALL, True))
 for _n in workloads.PLAIN:
-    _sql = workloads.figure_sql(relation_sql("ship_supp"), workloads.COUNT, 12, "RI", [_n])
-    add(f"observed_runs_{_n}", lambda s, d, n=_n: workloads.figure(s, d, "ship_supp", "RI", workloads.COUNT, [n]).select("q_id", "runs"), f"SELECT q_id, runs FROM ({_sql}) x")
-    add(f"page_reads_{_n}", lambda s, d, n=_n: workloads.figure(s, d, "ship_supp", "RI", workloads.COUNT, [n]).select("q_id", "pages"), f"SELECT q_id, pages FROM ({_sql}) x")
-_sql = workloads.figure_sql(relation_sql("ship_supp"), workloads.COUNT, 12, "RI", _TECH)
-add("candidate_ratio", lambda s, d: workloads.figure(s, d, "ship_supp", "RI", workloads.COUNT, _TECH).groupBy("technique").agg(F.round(F.sum("candidates") / F.sum("n_results"), 6).alias("ratio")), f"SELECT technique, round(sum(candidates) / sum(n_results), 6) AS ratio FROM ({_sql}) x GROUP BY 1")
-add("avg_page_reads", lambda s, d: workloads.figure(s, d, "ship_supp", "RI", workloads.COUNT, _TECH).groupBy("technique").agg(F.round(F.sum("pages") / workloads.COUNT, 4).alias("avg_pages")), f"SELECT technique, round(sum(pages) / {workloads.COUNT}, 4) AS avg_pages FROM ({_sql}) x GROUP BY 1")
-add("w_fig21", lambda s, d: workloads.sweep(s, d, "uniform", "RS", "value"))
-add("w_fig22", lambda s, d: workloads.sweep(s, d, "uniform", "RI", "value"))
-add("w_fig23", lambda s, d: workloads.sweep(s, d, "uniform", "RI", "length"))
-add("w_fig23_values", lambda s, d: workloads.sweep(s, d, "ship_supp", "VI", "length"))
-add("w_fig24", lambda s, d: workloads.load_mix(s, d, "uniform"))
+    _sql = workloads.figure_sql(relation_sql("ship_supp"), 12, "RI", [_n])
+    for _what, _column in (("observed_runs", "runs"), ("page_reads", "pages"), ("skip_reads", "skip_pages"), ("cold_reads", "cold_pages")):
+        add(f"{_what}_{_n}", lambda s, d, n=_n, c=_column: workloads.figure(s, d, "ship_supp", "RI", workloads.COUNT, [n]).select("q_id", c), f"SELECT q_id, {_column} FROM ({_sql}) x")
+_sql = workloads.figure_sql(relation_sql("ship_supp"), 12, "RI", _OVERALL)
+add("candidate_ratio", lambda s, d: workloads.figure(s, d, "ship_supp", "RI", workloads.COUNT, _OVERALL).groupBy("technique").agg(F.round(F.sum("candidates") / F.sum("n_results"), 6).alias("ratio")), f"SELECT technique, round(sum(candidates) / sum(n_results), 6) AS ratio FROM ({_sql}) x GROUP BY 1")
+add("avg_page_reads", lambda s, d: workloads.figure(s, d, "ship_supp", "RI", workloads.COUNT, _OVERALL).groupBy("technique").agg(F.round(F.sum("pages") / workloads.COUNT, 4).alias("avg_pages")), f"SELECT technique, round(sum(pages) / {workloads.COUNT}, 4) AS avg_pages FROM ({_sql}) x GROUP BY 1")
+for _name, _r, _kind, _over in (("w_fig21", "uniform", "RS", "value"), ("w_fig22", "uniform", "RI", "value"), ("w_fig23", "uniform", "RI", "length"), ("w_fig23_values", "ship_supp", "VI", "length")):
+    add(_name, lambda s, d, r=_r, k=_kind, o=_over: workloads.sweep(s, d, r, k, o), workloads.sweep_sql(relation_sql(_r), _height(_r), _kind, _over))
+add("w_fig24", lambda s, d: workloads.load_mix(s, d, "uniform", _OVERALL), workloads.load_mix_sql(relation_sql("uniform"), 25, _OVERALL))
+add("w_fig24_curves", lambda s, d: workloads.load_mix(s, d, "uniform", [*workloads.HILBERT, meter.SPATIAL], False))
 for _rel in ("uniform_short", "uniform", "uniform_long"):
-    add(f"w_lengths_{_rel}", lambda s, d, r=_rel: workloads.figure(s, d, r, "RS", workloads.COUNT, ["nvb", "n_vb_z"]), workloads.figure_sql(relation_sql(_rel), workloads.COUNT, 25, "RS", ["nvb", "n_vb_z"]))
+    add(f"w_lengths_{_rel}", lambda s, d, r=_rel: workloads.figure(s, d, r, "RS", workloads.COUNT, workloads.PLAIN, True), workloads.figure_sql(relation_sql(_rel), 25, "RS", workloads.PLAIN, True))
+#: One side undefined: the other stands open over its whole domain.
+for _name, _r, _step in (("value", "uniform", (1, 100)), ("interval", "uniform", (100, 1)), ("value", "ship_supp", (1, 100)), ("interval", "ship_supp", (100, 1))):
+    add(f"w_undefined_{_name}_pages{'' if _r == 'uniform' else '_' + _r}", lambda s, d, r=_r, x=_step: workloads.figure(s, d, r, "RI", workloads.COUNT, workloads.PLAIN, False, [x]), workloads.figure_sql(relation_sql(_r), _height(_r), "RI", workloads.PLAIN, False, workloads.COUNT, [_step]))
+
+
+def _asymptotic(s: SparkSession, d: str) -> DataFrame:
+    """Interval queries on (node, bound): cold pages against 2 h descents, a page more a probe, and the pages of the answer."""
+    found = workloads.figure(s, d, "uniform", "RI", workloads.COUNT, ["nbv"], False, [(1, 100)])
+    n = relation(s, d, "uniform").count()
+    bound = (2 * 25 + 1) * (meter.depth(n) + 2) + F.ceil(F.col("n_results") / layouts.PAGE_ENTRIES)
+    return found.select("q_id", (F.col("cold_pages") <= bound).alias("within"))
+
+
+add("asymptotic_search", _asymptotic, f"SELECT q_id, cold_pages <= 51 * (CASE WHEN n <= 256 THEN 1 WHEN n <= 65536 THEN 2 WHEN n <= 16777216 THEN 3 ELSE 4 END + 2) + ceil(n_results / 256.0) AS within FROM ({workloads.figure_sql(relation_sql('uniform'), 25, 'RI', ['nbv'], False, workloads.COUNT, [(1, 100)])}) x, (SELECT count(*) AS n FROM ({relation_sql('uniform')}) r) c")
 add("w_undefined_value", lambda s, d: search.branch_counts(index(s, d, "uniform", "nbv"), CombinedQuery(16777216, 17112760), "nbv"), f"SELECT CASE WHEN node < 16777216 THEN 1 WHEN node > 17112760 THEN 2 ELSE 3 END AS branch, count(*) AS n FROM (SELECT *, {workloads.fork_sql()} AS node FROM ({relation_sql('uniform')}) r) x WHERE lo <= 17112760 AND hi >= 16777216 GROUP BY 1")
 add("w_undefined_interval", lambda s, d: search.planned(index(s, d, "uniform", "vnb"), CombinedQuery(None, None, 16000000, 16335544)), plain_sql("uniform", CombinedQuery(None, None, 16000000, 16335544)))
 
@@ -364,12 +441,44 @@ add("w_undefined_interval", lambda s, d: search.planned(index(s, d, "uniform", "
 def _uniformity(s: SparkSession, d: str) -> DataFrame:
     rel = relation(s, d, "uniform")
     part = lambda c, n: rel.groupBy(F.shiftright(c, n).alias("bin")).agg(F.count(F.lit(1)).alias("n"))
-    return part("lo", 21).withColumn("what", F.lit("lo")).unionByName(part("value", 21).withColumn("what", F.lit("value")))
+    size = part(F.col("hi") - F.col("lo"), 12).withColumn("what", F.lit("length"))
+    return part("lo", 21).withColumn("what", F.lit("lo")).unionByName(part("value", 21).withColumn("what", F.lit("value"))).unionByName(size)
 
 
-add("w_uniformity", _uniformity, f"SELECT lo >> 21 AS bin, count(*) AS n, 'lo' AS what FROM ({relation_sql('uniform')}) r GROUP BY 1 UNION ALL SELECT value >> 21, count(*), 'value' FROM ({relation_sql('uniform')}) r GROUP BY 1")
+add("w_uniformity", _uniformity, f"SELECT lo >> 21 AS bin, count(*) AS n, 'lo' AS what FROM ({relation_sql('uniform')}) r GROUP BY 1 UNION ALL SELECT value >> 21, count(*), 'value' FROM ({relation_sql('uniform')}) r GROUP BY 1 UNION ALL SELECT (hi - lo) >> 12, count(*), 'length' FROM ({relation_sql('uniform')}) r GROUP BY 1")
 add("w_open_ends", lambda s, d: _infinity(s, d).agg(F.count(F.lit(1)).alias("n")), f"SELECT count(*) AS n FROM ({ORACLES['infinity_search']}) x")
 add("update_cost", lambda s, d: s.createDataFrame([(n, maintain.update_cost(set(n.split("+")), 12, 600000)) for n in ("vnb", "nvb+n_vb_z", "vnb+nvb+n_vb_z")], "mix string, pages long"))
+
+
+def _update_rows(s: SparkSession, d: str) -> DataFrame:
+    """Rows that an insert appends and that compaction then rewrites, by layout: counted on the index."""
+    out = None
+    for n in ("nvb", "vnb"):
+        base = index(s, d, "ship_supp", n)
+        more = maintain.insert(base, _delta(s, d))
+        count = lambda ix, n=n: sum(ix.scan(n, t).count() for t in ("lo", "hi"))
+        before, after = count(base), count(more)
+        row = s.createDataFrame([(n, after - before, after)], "layout string, appended long, rewritten long")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+_COUNT_DELTA = f"(SELECT count(*) FROM ({relation_sql('ship_supp')}) r WHERE value % 10 = 3)"
+add("update_rows", _update_rows, f"SELECT layout, 2 * {_COUNT_DELTA} AS appended, 2 * ({_COUNT_DELTA} + (SELECT count(*) FROM ({relation_sql('ship_supp')}) r)) AS rewritten FROM (VALUES ('nvb'), ('vnb')) l(layout)")
+
+
+def _bytes(s: SparkSession, d: str) -> DataFrame:
+    """Files, rows and bytes on disk of each layout."""
+    rows = []
+    for n in ("nb", *layouts.LAYOUTS, "c_luv", "c_vlu"):
+        for (_, tree), stored in index(s, d, "ship_supp", n).stored.items():
+            path = s._jvm.org.apache.hadoop.fs.Path(stored.path)
+            size = path.getFileSystem(s._jsc.hadoopConfiguration()).getContentSummary(path).getLength()
+            rows.append((n, tree, len(stored.files), sum(f[1] for f in stored.files), int(size)))
+    return s.createDataFrame(rows, "layout string, tree string, files long, n_rows long, bytes long")
+
+
+add("storage_bytes", _bytes)
 add("storage_entries", lambda s, d: meter.storage(relation(s, d, "ship_supp"), ["vnb", "nv_b_z"]), f"SELECT count(*) * 4 AS entries, count(*) * 14 AS components FROM ({relation_sql('ship_supp')}) r")
 
 
@@ -386,24 +495,23 @@ add("contracts_combined", lambda s, d: _contracts(s, CombinedQuery(3, 6, 1, 12))
 
 
 def _manifest(s: SparkSession, d: str) -> DataFrame:
-    index(s, d, "ship_supp", "nvb")
-    path = _PATHS[(s.sparkContext.applicationId, d, "ship_supp", "nvb")]
-    return layouts.manifest(s, f"{path}/nvb/hi", layouts.NVB).agg(F.sum("n_rows").alias("n_rows"), F.min("min_key.node").alias("first_node"), F.max("max_key.node").alias("last_node"))
+    stored = index(s, d, "ship_supp", "nvb").stored["nvb", "hi"]
+    return layouts.manifest(s, stored.path, layouts.NVB).agg(F.sum("n_rows").alias("n_rows"), F.min("min_key.node").alias("first_node"), F.max("max_key.node").alias("last_node"))
 
 
 add("manifest", _manifest, f"SELECT CAST(count(*) AS BIGINT) AS n_rows, min(node) AS first_node, max(node) AS last_node FROM (SELECT {workloads.fork_sql('lo', 'hi', 12)} AS node FROM ({relation_sql('ship_supp')}) r) x")
 
 
 def _pruned(s: SparkSession, d: str) -> DataFrame:
-    index(s, d, "ship_supp", "nvb")
-    path = f"{_PATHS[(s.sparkContext.applicationId, d, 'ship_supp', 'nvb')]}/nvb/lo"
-    files = layouts.prune(layouts.manifest(s, path, layouts.NVB), "node", [(1000, 1031)])
-    return s.read.parquet(*[f"{path}/{f}" for f in files]).filter(F.col("node").between(1000, 1031)).select("id", "node")
+    return index(s, d, "ship_supp", "nvb").narrowed("nvb", "lo", [(1000, 1031)]).filter(F.col("node").between(1000, 1031)).select("id", "node")
 
 
 add("file_pruned", _pruned, f"SELECT id, node FROM ({_N12.replace(relation_sql('ship'), relation_sql('ship_supp'))}) x WHERE node BETWEEN 1000 AND 1031")
 
 
+add("scan_parquet", lambda s, d: datasets.table(s, d, "lineitem").filter((F.col("l_quantity") >= 49) & (F.col("l_suppkey") <= 20)).select("l_orderkey", "l_quantity"), "SELECT l_orderkey, l_quantity FROM lineitem WHERE l_quantity >= 49 AND l_suppkey <= 20")
+
+
 def _zones(s: SparkSession, d: str) -> DataFrame:
     path = new_path(s, "zones")
     relation(s, d, "ship_supp").withColumn("zone", F.shiftright("node", 8)).repartition("zone").write.partitionBy("zone").parquet(path)

@@ -76,6 +76,8 @@ RELATIONS = {
     "ship": (lambda d: _ship("CAST(round(l_extendedprice * 100) AS BIGINT)", d), ("lineitem",), 12),
     "ship_part": (lambda d: _ship("l_partkey + 1", d), ("lineitem",), 12),
     "ship_supp": (lambda d: _ship("l_suppkey + 1", d), ("lineitem",), 12),
+    "ship_signed": (lambda d: _ship("CAST(round(l_extendedprice * 100) AS BIGINT) - 5000000", d), ("lineitem",), 12),
+    "ship_wide": (lambda d: _ship("(CAST(round(l_extendedprice * 100) AS BIGINT) - 5000000) * 1000", d), ("lineitem",), 12),
     "uniform": (lambda d: _uniform(1 << 17, d), ("lineitem",), 25),
     "uniform_short": (lambda d: _uniform(1 << 12, d), ("lineitem",), 25),
     "uniform_long": (lambda d: _uniform(1 << 22, d), ("lineitem",), 25),
