@@ -12,7 +12,8 @@ from ..plans.query import CombinedQuery
 
 FUNCTIONS = (
     "CREATE OR REPLACE TEMPORARY FUNCTION span_overlaps(a BIGINT, b BIGINT, c BIGINT, d BIGINT) RETURNS BOOLEAN RETURN a <= d AND b >= c",
-    "CREATE OR REPLACE TEMPORARY FUNCTION span_smear(x BIGINT) RETURNS BIGINT RETURN (SELECT e | (e >>> 16) | (e >>> 32) FROM (SELECT d | (d >>> 8) AS e FROM (SELECT c | (c >>> 4) AS d FROM (SELECT b | (b >>> 2) AS c FROM (SELECT x | (x >>> 1) AS b)))))",
+    "CREATE OR REPLACE TEMPORARY FUNCTION span_fork(a BIGINT, b BIGINT) RETURNS BIGINT RETURN b & shiftleft(-1L, length(bin((a - 1) ^ b)) - 1)",
+    "CREATE OR REPLACE TEMPORARY FUNCTION span_zorder(x BIGINT, y BIGINT) RETURNS BIGINT RETURN 2 * CAST(conv(bin(x), 4, 10) AS BIGINT) + CAST(conv(bin(y), 4, 10) AS BIGINT)",
     "CREATE OR REPLACE TEMPORARY FUNCTION span_path(p BIGINT, h INT) RETURNS TABLE(node BIGINT) RETURN SELECT n FROM (SELECT explode(transform(sequence(0, h - 1), k -> shiftleft(shiftright(p, k + 1), k + 1) | shiftleft(1L, k))) AS n) WHERE (n & -n) >= (p & -p)",
     "CREATE OR REPLACE TEMPORARY FUNCTION span_left(p BIGINT, h INT) RETURNS TABLE(node BIGINT) RETURN SELECT node FROM span_path(p, h) WHERE node < p",
     "CREATE OR REPLACE TEMPORARY FUNCTION span_right(p BIGINT, h INT) RETURNS TABLE(node BIGINT) RETURN SELECT node FROM span_path(p, h) WHERE node > p",
@@ -70,12 +71,33 @@ def _overlaps(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.sql("SELECT id FROM span_ship WHERE span_overlaps(lo, hi, 1000, 1031) AND value BETWEEN 5000000 AND 6000000")
 
 
-def _smear(spark: SparkSession, sf_dir: str) -> DataFrame:
+def _fork(spark: SparkSession, sf_dir: str) -> DataFrame:
     from ..sources.datasets import relation
 
     install(spark)
     relation(spark, sf_dir, "ship").createOrReplaceTempView("span_ship")
-    return spark.sql("SELECT id, hi & ~(span_smear((lo - 1) ^ hi) >>> 1) AS node FROM span_ship")
+    return spark.sql("SELECT id, span_fork(lo, hi) AS node FROM span_ship")
+
+
+def _zorder(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from ..sources.datasets import relation
+
+    install(spark)
+    relation(spark, sf_dir, "uniform").createOrReplaceTempView("span_uniform")
+    return spark.sql("SELECT id, span_zorder(value, lo) AS key FROM span_uniform")
+
+
+def _ddl_table(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A table with a period column, created, filled and read in SQL; its files stay where its rows are read from."""
+    from ..plans.shared import new_path
+    from ..sources.datasets import contracts
+
+    path = new_path(spark, "table")
+    contracts(spark).createOrReplaceTempView("span_contract_rows")
+    spark.sql("DROP TABLE IF EXISTS span_contract_table")
+    spark.sql(f"CREATE TABLE span_contract_table (id STRING, budget DECIMAL(10, 2), period STRUCT<lo: BIGINT, hi: BIGINT>) USING parquet LOCATION '{path}'")
+    spark.sql("INSERT INTO span_contract_table SELECT id, CAST(value AS DECIMAL(10, 2)), named_struct('lo', lo, 'hi', hi) FROM span_contract_rows")
+    return spark.sql("SELECT id, CAST(budget AS DOUBLE) AS budget, period.lo AS lo, period.hi AS hi FROM span_contract_table WHERE budget BETWEEN 1 AND 12 AND period.lo <= 6 AND period.hi >= 3")
 
 
 def _ddl(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -86,13 +108,15 @@ def _ddl(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, tuple[Callable, str | None]]:
-    from ..operators.workloads import fork_sql, path_sql
+    from ..operators.workloads import _z, fork_sql, path_sql
     from ..sources.datasets import contracts_sql, relation_sql
 
     ps = "(VALUES (11::BIGINT), (13), (3), (6)) q(p)"
     return {
         "sqlfn_left_right": (_left_right, f"SELECT p, CASE WHEN n < p THEN 'left' ELSE 'right' END AS side, n AS node FROM (SELECT p, unnest({path_sql('p', 5)}) AS n FROM {ps}) x WHERE n <> p"),
         "sqlfn_overlaps": (_overlaps, f"SELECT id FROM ({relation_sql('ship')}) r WHERE lo <= 1031 AND hi >= 1000 AND value BETWEEN 5000000 AND 6000000"),
-        "sqlfn_fork": (_smear, f"SELECT id, {fork_sql('lo', 'hi', 12)} AS node FROM ({relation_sql('ship')}) r"),
+        "sqlfn_fork": (_fork, f"SELECT id, {fork_sql('lo', 'hi', 12)} AS node FROM ({relation_sql('ship')}) r"),
+        "sqlfn_zorder": (_zorder, f"SELECT id, {_z('value', 'lo')} AS key FROM ({relation_sql('uniform')}) r"),
+        "ddl_table": (_ddl_table, f"SELECT id, CAST(value AS DOUBLE) AS budget, lo, hi FROM ({contracts_sql()}) c WHERE value BETWEEN 1 AND 12 AND lo <= 6 AND hi >= 3"),
         "ddl_view": (_ddl, f"SELECT id, CAST(value AS DOUBLE) AS budget, lo, hi FROM ({contracts_sql()}) c WHERE value BETWEEN 1 AND 12 AND lo <= 6 AND hi >= 3"),
     }

@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 
 from ..plans.probes import NodeSets, prepare
 from ..plans.query import CombinedQuery
-from ..sources.layouts import LAYOUTS, PAGE_ENTRIES, Layout, entries, positions
+from ..sources.layouts import LAYOUTS, PAGE_ENTRIES, Layout, entries, files_for, positions
 from .search import curve_runs
 
 #: Conditions over e (entries) and q (queries): SQL, and (column, least, greatest) where a null leaves a side open.
@@ -105,11 +105,11 @@ def scans_of(technique: str, kind: str) -> list[Scan]:
     return BASELINES[technique] if technique in BASELINES else layout_scans(LAYOUTS[technique], kind)
 
 
-def dataset(rel: DataFrame, scan_tree: str, layout: Layout | None, order: tuple[str, ...]) -> DataFrame:
+def dataset(rel: DataFrame, scan_tree: str, layout: Layout | None, order: tuple[str, ...], files: int | None = None) -> DataFrame:
     """A sorted dataset with positions."""
     frame = entries(rel.filter("lo <= hi"), scan_tree)
     frame = layout.keyed(frame) if layout is not None else frame
-    return positions(frame, [*order, "id"])
+    return positions(frame, [*order, "id"], files)
 
 
 def depth(n: int, fanout: int = PAGE_ENTRIES) -> int:
@@ -244,6 +244,9 @@ def profile(rel: DataFrame, queries: list[tuple], height: int, techniques: list[
     from ..plans.shared import cut
 
     spark = rel.sparkSession
+    rel = cut(rel.filter("lo <= hi").select("id", "value", "lo", "hi", "node"))  # read once, sorted many times
+    n = rel.count()
+    files, levels = files_for(spark, n), depth(n)
     uses: dict[tuple, list[tuple[str, str, Scan]]] = {}
     for t in techniques:
         for kind in kinds:
@@ -253,8 +256,7 @@ def profile(rel: DataFrame, queries: list[tuple], height: int, techniques: list[
                 uses.setdefault(key, []).append((t, kind, s))
     out = None
     for (tree, order, curve), of in uses.items():
-        data = dataset(rel, tree, LAYOUTS[curve] if curve else None, order)
-        levels = depth(data.count())
+        data = dataset(rel, tree, LAYOUTS[curve] if curve else None, order, files)
         for kind in kinds:
             own = [q for q in queries if q[1] == kind]
             scans = [(t, s) for t, k, s in of if k == kind]

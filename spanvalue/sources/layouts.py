@@ -107,9 +107,13 @@ def rejects(rel: DataFrame) -> DataFrame:
     return rel.withColumn("reason", reason).filter("reason IS NOT NULL")
 
 
+def files_for(spark: SparkSession, rows: int) -> int:
+    """Files for so many rows: at least as many as the session's shuffle partitions, more for large relations."""
+    return max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-rows // FILE_ENTRIES))
+
+
 def file_count(rel: DataFrame) -> int:
-    """Files for the rows of ``rel``: at least as many as the session's shuffle partitions, more for large relations."""
-    return max(int(rel.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-rel.count() // FILE_ENTRIES))
+    return files_for(rel.sparkSession, rel.count())
 
 
 def write_sorted(frame: DataFrame, order: tuple[str, ...], path: str, files: int) -> str:
@@ -182,7 +186,7 @@ class Stored:
         return self.spark.read.schema(self.frame.schema).parquet(*[f"{self.path}/{f[0]}" for f in kept])
 
 
-def positions(keyed: DataFrame, order: list[str]) -> DataFrame:
+def positions(keyed: DataFrame, order: list[str], files: int | None = None) -> DataFrame:
     """Adds ``pos``: the place in the total order, without one task for all rows.
 
     Rows are range-partitioned and sorted; row counts of partitions (a row each) give the
@@ -190,7 +194,7 @@ def positions(keyed: DataFrame, order: list[str]) -> DataFrame:
     """
     from ..plans.shared import cut
 
-    placed = keyed.repartitionByRange(file_count(keyed), *order).sortWithinPartitions(*order).withColumn("_m", F.monotonically_increasing_id())
+    placed = keyed.repartitionByRange(files or file_count(keyed), *order).sortWithinPartitions(*order).withColumn("_m", F.monotonically_increasing_id())
     placed = cut(placed.select("*", F.shiftrightunsigned("_m", 33).alias("_p"), F.col("_m").bitwiseAND(F.lit((1 << 33) - 1)).alias("_r")).drop("_m"))
     sizes = placed.groupBy("_p").agg(F.count(F.lit(1)).alias("n"))
     before = sizes.select("_p", (F.sum("n").over(Window.orderBy("_p")) - F.col("n")).alias("_b"))

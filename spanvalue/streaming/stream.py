@@ -18,9 +18,28 @@ from ..sources.datasets import relation, relation_sql
 EVENTS = "event_id long, user_id long, ts timestamp_ntz, event_type string, value double, props string"
 
 
-def events(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The events as a stream; one file a trigger."""
-    return spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", 1).option("pathGlobFilter", "*.parquet").parquet(f"{sf_dir}/events.parquet*").withColumn("ts", F.col("ts").cast("timestamp"))
+#: Days of one file of arrivals, how many files later a late event comes, and which events do.
+DAYS, DELAY, LATE = 4, 3, "event_id % 97 = 0"
+_ARRIVED: dict[tuple, str] = {}
+
+
+def arrivals(spark: SparkSession, sf_dir: str, late: bool) -> str:
+    """The events as files in order of arrival, four days a file; with ``late`` some come three files after their time. Written once a session."""
+    key = (spark.sparkContext.applicationId, sf_dir, late)
+    if key not in _ARRIVED:
+        path = new_path(spark, "arrivals")
+        rows = spark.read.parquet(f"{sf_dir}/events.parquet")
+        number = F.floor(F.datediff("ts", F.lit("2024-01-01").cast("date")) / DAYS)
+        placed = rows.withColumn("file", number + (F.when(F.expr(LATE), DELAY).otherwise(0) if late else F.lit(0)))
+        for n in sorted(r.file for r in placed.select("file").distinct().collect()):  # a few files: a month of events
+            placed.filter(F.col("file") == n).drop("file").coalesce(1).write.mode("append").parquet(path)
+        _ARRIVED[key] = path
+    return _ARRIVED[key]
+
+
+def events(spark: SparkSession, sf_dir: str, late: bool = False) -> DataFrame:
+    """The events as a stream; one file a trigger, so every query runs over several micro-batches."""
+    return spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", 1).parquet(arrivals(spark, sf_dir, late)).withColumn("ts", F.col("ts").cast("timestamp"))
 
 
 def drain(stream: DataFrame, mode: str = "append") -> DataFrame:
@@ -70,6 +89,13 @@ def deduplicated(spark: SparkSession, sf_dir: str) -> DataFrame:
     return drain(e.unionByName(e).withWatermark("ts", "40 days").dropDuplicatesWithinWatermark(["event_id"]).select("event_id"))
 
 
+def on_time(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Daily counts behind a watermark of a day: late events come after their window has closed and are dropped; windows that no watermark has passed stay open."""
+    e = events(spark, sf_dir, late=True).withWatermark("ts", "1 day")
+    counted = e.groupBy(F.window("ts", "1 day"), "event_type").agg(F.count(F.lit(1)).alias("n"))
+    return drain(counted.select(F.date_format("window.start", "yyyy-MM-dd").alias("day"), "event_type", "n"))
+
+
 def closed_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Now-ended spans: each event's span is closed by the user's next event; the latest stays in state."""
     import pandas as pd
@@ -106,14 +132,14 @@ def indexed(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def stabbed(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Standing spans stabbed by events: an equi-join on the nodes of each event's root path."""
+    """Standing spans stabbed by events: an equi-join on the nodes of each event's root path; per event the number of spans."""
     from ..plans.backbone import root_path
 
     day = F.datediff("ts", F.lit("2024-01-01").cast("date")) * 80 + 1
     points = events(spark, sf_dir).filter("event_type = 'purchase'").select("event_id", day.cast("long").alias("p"))
     probes = points.select("event_id", "p", F.explode(root_path(F.col("p"), 12)).alias("node"))
-    spans = relation(spark, sf_dir, "ship_supp").filter("value = 7").select("id", "lo", "hi", "node")
-    return drain(probes.join(spans, "node").filter("lo <= p AND hi >= p").select("event_id", "id"))
+    spans = relation(spark, sf_dir, "ship_supp").select("lo", "hi", "node")
+    return drain_complete(probes.join(spans, "node").filter("lo <= p AND hi >= p").groupBy("event_id").agg(F.count(F.lit(1)).alias("n")))
 
 
 def joined(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -133,10 +159,11 @@ def queries() -> dict[str, tuple[Callable, str | None]]:
         "stream_tumbling": (tumbling, "SELECT strftime(ts, '%Y-%m-%d') AS day, event_type, count(*) AS n FROM events GROUP BY 1, 2"),
         "stream_sliding": (sliding, "SELECT strftime(d, '%Y-%m-%d') AS day, count(*) AS n FROM (SELECT unnest([date_trunc('day', ts), date_trunc('day', ts) - INTERVAL 1 DAY]) AS d FROM events) x GROUP BY 1"),
         "stream_session": (sessions, "SELECT user_id, count(*) AS n, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS first FROM (SELECT *, sum(s) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS g FROM (SELECT *, CASE WHEN ts <= lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 6 HOUR THEN 0 ELSE 1 END AS s FROM events) a) b GROUP BY user_id, g"),
-        "stream_late": (deduplicated, "SELECT event_id FROM events"),
+        "stream_dedup": (deduplicated, "SELECT event_id FROM events"),
+        "stream_late": (on_time, f"SELECT strftime(ts, '%Y-%m-%d') AS day, event_type, count(*) AS n FROM events WHERE NOT ({LATE}) AND date_trunc('day', ts) + INTERVAL 1 DAY <= (SELECT max(ts) - INTERVAL 1 DAY FROM events) GROUP BY 1, 2"),
         "stream_close_spans": (closed_spans, f"SELECT CAST(id AS BIGINT) AS event_id, lo, hi FROM ({relation_sql('presence')}) r WHERE hi IS NOT NULL"),
         "stream_index": (indexed, f"SELECT event_id AS id FROM (SELECT event_id, {at} AS lo, {at} + 30 AS hi FROM events) x WHERE lo <= 615 AND hi >= 600"),
-        "stream_stab": (stabbed, f"SELECT event_id, id FROM (SELECT event_id, {day} AS p FROM events WHERE event_type = 'purchase') e JOIN ({relation_sql('ship_supp')}) r ON value = 7 AND lo <= p AND hi >= p"),
+        "stream_stab": (stabbed, f"SELECT event_id, count(*) AS n FROM (SELECT event_id, {day} AS p FROM events WHERE event_type = 'purchase') e JOIN ({relation_sql('ship_supp')}) r ON lo <= p AND hi >= p GROUP BY 1"),
         "stream_interval_join": (joined, "SELECT a.event_id AS click_id, b.event_id AS purchase_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'purchase' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR"),
     }
 
