@@ -93,11 +93,14 @@ def test_baselines_and_mixes_agree(spark):
     rows, rel = spans(spark)
     rel = rel.filter("lo <= hi AND value IS NOT NULL").filter("id <> 'dup'")
     rows = [r for r in rows if r[4] is not None and r[0] != "dup"]
-    ix = search.in_memory(rel, 8, ("nb", "vnb", "nvb", "n_vb_z", "nv_b_z"))
+    ix = search.in_memory(rel, 8, ("nb", "vnb", "nvb", "n_vb_z", "nv_b_z", "c_luv", "c_vlu", "by_value", "by_id"))
     q = CombinedQuery(40, 90, 3, 20)
-    packed = baselines.pack_rectangles(rel, leaf=16, slabs=4)
-    found = [baselines.full_scan(rel, q), baselines.bounds_first(rel, q), baselines.value_first(rel, q), baselines.intersect_lists(rel, ix, q), baselines.value_then_span(rel, q), baselines.span_then_value(rel, ix, q), baselines.packed_rectangles(packed, q), baselines.spatial_segments(baselines.segment_pieces(rel), q, 8), search.planned(ix, q), search.mixed(ix, q, planner.IndexMix("n_vb_z", "vnb", "nv_b_z"))]
+    packed = baselines.pack_rectangles(rel, leaf=16)
+    boxes = baselines.page_boxes(packed)
+    assert sum(r.n for r in boxes.collect()) == len(answer(rows, CombinedQuery(1, 255)))
+    found = [baselines.full_scan(rel, q), baselines.bounds_first(ix, q), baselines.value_first(ix, q), baselines.intersect_lists(ix, q), baselines.value_then_span(ix, q), baselines.span_then_value(ix, q), baselines.packed_rectangles(packed, boxes, q, 4), baselines.spatial_segments(baselines.segment_pieces(rel), q, 8), search.planned(ix, q), search.mixed(ix, q, planner.IndexMix("n_vb_z", "vnb", "nv_b_z"))]
     assert all(ids(f) == answer(rows, q) for f in found)
+    assert baselines.segment_pieces(rel).groupBy("id").count().agg(F.max("count")).first()[0] <= 9
 
 
 def test_planner_table():
@@ -105,6 +108,7 @@ def test_planner_table():
         assert planner.choose(kind) == planner.IndexMix("vnb", "vnb", "vnb")
     assert planner.choose("RS") == planner.IndexMix("n_vb_z", "n_vb_z", "nvb")
     assert planner.choose("RI") == planner.IndexMix("n_vb_z", "n_vb_z", "nv_b_z")
+    assert planner.choose("RI", {"n_vb_h", "vnb"}).left == "n_vb_h" and planner.cheapest("RI", 3, {"nvb": (5, 1), "vnb": (5, 1)}) == "nvb"
     assert planner.choose("RI", {"nvb"}) == planner.IndexMix("nvb", "nvb", "nvb")
     with pytest.raises(ValueError):
         planner.choose("V", {"nvb"})
@@ -153,11 +157,11 @@ def test_rectangle_of_the_worked_example():
 def test_thirteen_relations(spark):
     rows, rel = spans(spark)
     valid = [r for r in rows if r[1] is not None and r[2] is not None and r[1] <= r[2]]
-    rel = rel.filter("lo <= hi")
+    ix = search.in_memory(rel, 8, ("nb",))
     for a, b in ((40, 90), (7, 9), (1, 255)):
         for name in temporal.RELATIONS:
             test = eval(f"lambda lo, hi: {temporal.RELATION_SQL[name].format(a=a, b=b).replace(' = ', ' == ').replace('AND', 'and')}")
-            assert ids(temporal.relate(rel, name, a, b, 8)) == sorted(r[0] for r in valid if test(r[1], r[2])), name
+            assert ids(temporal.relate(ix, name, a, b, layout="nb")) == sorted(r[0] for r in valid if test(r[1], r[2])), name
 
 
 @pytest.mark.parametrize("now", [30, 70, 100, None])
@@ -166,7 +170,8 @@ def test_open_ends(spark, now):
     rel = temporal.register_open_ends(spark.createDataFrame(rows, "id string, lo long, hi long, hi_kind string, value long").withColumn("node", backbone.fork_node(F.col("lo"), F.col("hi"))))
     end = {"now": now if now is not None else -1, "infinity": 10**9}
     want = sorted(i for i, lo, hi, k, v in rows if (h := hi if hi is not None else end[k]) >= max(40, lo) and lo <= 80 and v == 1)
-    assert ids(temporal.search(rel, 40, 80, 8, now, 1, 1)) == want
+    for layout in ("nvb", "vnb", "n_vb_z", "nv_b_h"):
+        assert ids(temporal.search(search.in_memory(rel, 8, (layout,)), 40, 80, now, 1, 1, layout)) == want, layout
 
 
 def test_maintenance(spark):
@@ -234,7 +239,7 @@ def test_dyadic_cover():
 def test_written_layout_is_sorted_and_complete(spark, tmp_path):
     rows, rel = spans(spark)
     for layout in (layouts.NVB, layouts.NV_B_Z):
-        paths = layouts.write_layout(rel, layout, str(tmp_path))
+        paths = layouts.write_layout(rel, layout, str(tmp_path), height=8)
         df = spark.read.parquet(paths["hi"])
         assert df.count() == len(answer(rows, CombinedQuery(1, 255))) and df.columns[-1:] == ["bound" if layout.merged is None else "key"]
         files = layouts.manifest(spark, paths["hi"], layout).collect()
@@ -255,13 +260,55 @@ def test_plans_prune_and_do_not_shuffle(spark, tmp_path):
     assert "In(node" in plan and "GreaterThanOrEqual(bound,40)" in plan and "Exchange" not in plan and "CartesianProduct" not in plan
 
 
+def test_the_manifest_chooses_files(spark, tmp_path):
+    rows, rel = spans(spark, 2000)
+    for n in ("nvb", "vnb", "nv_b_z", "nv_b_h", "c_vlu"):
+        layouts.write_layout(rel, layouts.KNOWN[n], str(tmp_path), 16, 8)
+    ix = search.open_index(spark, 8, str(tmp_path), ("nvb", "vnb", "nv_b_z", "nv_b_h"))
+    q = CombinedQuery(40, 44, 3, 4)
+    for n in ix.available:
+        b = search.branch_plan(ix.layouts[n], q, probes.prepare(40, 44, 8), 3, 8)
+        few = ix.narrowed(n, b.tree, b.ranges)
+        assert 0 < len(few.inputFiles()) <= 6 < len(ix.scan(n, b.tree).inputFiles())
+        assert ids(search.combined(ix, q, n)) == answer(rows, q)
+    assert ids(search.planned(ix, q)) == answer(rows, q) and search.plan(ix, CombinedQuery(1, 255, 3, 4)).inner == "vnb"
+    empty = ix.narrowed("nvb", "lo", [(300, 400)])
+    assert empty.count() == 0 and empty.columns == ix.scan("nvb", "lo").columns
+
+
+@pytest.mark.parametrize("seed", range(4))
+def test_curve_layouts_keep_every_row_of_any_domain(spark, tmp_path, seed):
+    """Values and bounds past 2**25 and 2**31, negative values, growth after the index was written."""
+    r = random.Random(seed)
+    low, high = [(-50, 10), (30_000_000, 40_000_000), (-(2**40), 2**40), (2**33, 2**33 + 9)][seed]
+    height = (8, 27, 33, 20)[seed]
+    top = (1 << height) - 1
+    rows = []
+    for i in range(300):
+        lo = r.randint(1, top)
+        rows.append((f"s{i}", lo, min(top, lo + r.choice((0, 3, top // 50, top // 3))), "fixed", r.randint(low, high)))
+    rel = spark.createDataFrame(rows, "id string, lo long, hi long, hi_kind string, value long").withColumn("node", backbone.fork_node(F.col("lo"), F.col("hi")))
+    names = ("n_vb_z", "n_vb_h", "nv_b_z", "nv_b_h")
+    ix = search.write_index(rel, height, str(tmp_path), names)
+    more = [("past", top + 5, 2 * top, "fixed", high + 10_000_000), ("below", 1, top, "fixed", low - 77)]
+    grown, _ = maintain.grow(ix, domain.SpanDomain(height=height), 2 * top)
+    wider = maintain.insert(grown, spark.createDataFrame(more, "id string, lo long, hi long, hi_kind string, value long"))
+    for _ in range(3):
+        a, v = r.randint(1, top), r.randint(low, high)
+        q = CombinedQuery(a, min(top, a + r.choice((0, top // 9))), v, min(high, v + (high - low) // r.choice((3, 10**6))))
+        for n in names:
+            assert ids(search.combined(ix, q, n)) == answer(rows, q), (n, q)
+    q = CombinedQuery(top // 2, 2 * top, low - 100, high + 10_000_001)
+    for n in names:
+        assert ids(search.combined(wider, q, n)) == answer(rows + more, q), n
+
+
 def test_model_bounds_observed_runs(spark):
     _, rel = spans(spark)
     rel = rel.filter("lo <= hi AND value IS NOT NULL")
-    q = workloads.query_frame(spark, [(1, "VI", 40, 90, 7, 7), (1, "RS", 40, 40, 3, 20)])
-    got = meter.profile(rel, q, 8, ["vnb", "nvb", "n_vb_z"], ["VI", "RS"]).collect()
+    got = meter.profile(rel, [(1, "VI", 40, 90, 7, 7), (1, "RS", 40, 40, 3, 20)], 8, ["vnb", "nvb", "n_vb_z"], ["VI", "RS"]).collect()
     for r in got:
-        assert r.runs <= r.n_results <= r.candidates and r.pages <= r.candidates
+        assert r.runs <= r.n_results <= r.candidates and r.skip_pages <= r.pages <= r.candidates and r.cold_pages >= r.pages
     vi = [r for r in got if r.q_type == "VI" and r.technique == "vnb"]
     assert all(r.runs <= (len(probes.prepare(40, 90, 8).left) if r.branch == 1 else 8) for r in vi)
     per = {}
@@ -277,37 +324,55 @@ def test_experiments_draw_100_queries_over_the_data_and_all_steps(spark, sf):
     assert (top, v_top) == (hi.max(), v.max())
     wide = spark.createDataFrame([("a", 1, 5, 3), ("b", 2, 90, 70000), ("bad", 99, 1, 10**9)], "id string, lo long, hi long, value long")
     assert workloads.extent(wide) == (90, 70000)
-    made, rows = workloads.experiment(spark, sf, "ship_supp", ["VI"], ["vnb", "c_vlu"])
+    made, rows = workloads.experiment(spark, sf, "ship_supp", ["VI"], ["vnb", "c_vlu", meter.RECTANGLES])
     assert len(rows) == 100 and max(r[4] for r in rows) >= 0.9 * v_top
     want = {r[0]: int(((lo <= r[3]) & (hi >= r[2]) & (v >= r[4]) & (v <= r[5])).sum()) for r in rows}
-    for t in ("vnb", "c_vlu"):
-        got = {r.q_id: r.n_results for r in workloads.by_query(made.filter(F.col("technique") == t)).collect()}
-        assert {q: got.get(q, 0) for q in want} == want
+    for t in ("vnb", "c_vlu", meter.RECTANGLES):
+        assert {r.q_id: r.n_results for r in workloads.by_query(made.filter(F.col("technique") == t)).collect()} == want
     shown = registry.QUERIES["w_fig23_values"](spark, sf).collect()
     for j in workloads.STEPS:
         of = [r for r in shown if r.step == j]
-        assert {r.technique for r in of} == {*workloads.PLAIN, *workloads.MIXES, *workloads.THREE}
-        drawn = workloads.query_rows(top, ["VI"], 100, top * j // 100, None, v_top)
-        mean = sum(int(((lo <= r[3]) & (hi >= r[2]) & (v == r[4])).sum()) for r in drawn) / 100
+        assert {r.technique for r in of} == {*workloads.PLAIN, *workloads.MIXES}
+        queries = workloads.query_rows(top, ["VI"], 100, top * j // 100, None, v_top)
+        mean = sum(int(((lo <= r[3]) & (hi >= r[2]) & (v == r[4])).sum()) for r in queries) / 100
         assert {r.avg_n_results for r in of} == {round(mean, 4)}
 
 
-def test_figures_hold_baselines_mixes_and_both_relations(spark):
+def test_figures_hold_all_techniques_and_both_relations(spark):
     _, rel = spans(spark)
     rel = rel.filter("lo <= hi AND value IS NOT NULL AND id <> 'dup'")
     rows = [(r.id, r.lo, r.hi, r.value) for r in rel.collect()]
     q = (40, 90, 3, 20)
-    got = meter.profile(rel, workloads.query_frame(spark, [(1, "RI", *q)]), 8, workloads.ALL, ["RI"])
+    got = workloads.measured(rel, [(1, "RI", *q)], 8, workloads.ALL, ["RI"], True)
     by = {r.technique: r for r in workloads.by_query(got).collect()}
     meets = [x for x in rows if x[1] <= q[1] and x[2] >= q[0]]
     valued = [x for x in rows if q[2] <= x[3] <= q[3]]
-    assert set(by) == set(workloads.ALL) and {r.n_results for r in by.values()} == {len(set(meets) & set(valued))}
+    assert set(by) == {*workloads.ALL, *workloads.MIXES}
+    assert {r.n_results for t, r in by.items() if t != meter.SPATIAL} == {len(set(meets) & set(valued))} and by[meter.SPATIAL].n_results >= len(set(meets) & set(valued))
     assert by["intersection"].candidates == len(meets) + len(valued)
     assert by["pipe_value_first"].candidates == 2 * len(valued) and by["pipe_interval_first"].candidates == 2 * len(meets)
-    for n in ("w_fig17", "w_fig18"):
-        assert {n, f"{n}_uniform", f"{n}_hilbert", f"{n}_uniform_hilbert"} <= set(registry.QUERIES)
-    for n in ("w_fig19", "w_fig20"):
-        assert {n, f"{n}_ship_supp", f"{n}_hilbert", f"{n}_ship_supp_hilbert"} <= set(registry.QUERIES)
+    for name, of in workloads.MIXES.items():
+        assert by[name].pages <= min(by[t].pages for t in of)
+    for n, other in (("w_fig17", "uniform"), ("w_fig18", "uniform"), ("w_fig19", "ship_supp"), ("w_fig20", "ship_supp")):
+        assert {n + a + b for a in ("", f"_{other}") for b in ("", "_hilbert", "_spatial")} <= set(registry.QUERIES)
+
+
+def test_orderings_of_the_comparison(spark):
+    """Which method reads the fewest pages, at 60,000 uniform spans and 100 queries a type."""
+    sf = "/root/testdata/sf0.01"
+    pages = {}
+    for kind, name in (("VI", "ship_supp"), ("RS", "uniform"), ("RI", "uniform")):
+        m = workloads.experiment(spark, sf, name, [kind], [*workloads.PLAIN, "c_luv", "c_vlu", "pipe_interval_first"], mixes=True)[0]
+        pages[kind] = {r.technique: r.avg_pages for r in workloads.means(m, workloads.COUNT).collect()}
+    plain = lambda kind: {t: pages[kind][t] for t in workloads.PLAIN}
+    assert min(plain("VI"), key=plain("VI").get) == "vnb"
+    for kind in ("RS", "RI"):
+        assert pages[kind]["n_vb_z"] < pages[kind]["nvb"] < pages[kind]["vnb"]
+        assert pages[kind]["mix_n_vb_z+nv_b_z"] <= pages[kind]["n_vb_z"]
+        three = min(v for t, v in pages[kind].items() if t.count("+") == 2)
+        assert three <= min(v for t, v in pages[kind].items() if t.count("+") == 1) and three <= min(plain(kind).values())
+        assert pages[kind]["n_vb_z"] < min(pages[kind]["c_luv"], pages[kind]["pipe_interval_first"])
+    assert pages["RI"]["mix_n_vb_z+nv_b_z"] < pages["RI"]["n_vb_z"]
 
 
 def test_codecs(spark):
@@ -317,6 +382,7 @@ def test_codecs(spark):
     codec = codecs.fit(numbers, bits=12)
     assert [r.c for r in numbers.select(codec.encode(F.col("value")).alias("c")).collect()][0] == 0 and codec.bounds(-5, 2**30)[1] < 2**12
     assert codecs.fit(numbers.limit(0)) == codecs.ValueCodec()
+    assert codec.code(-(2**62)) == 0 and codec.code(2**62) == codec.top
 
 
 def test_sql_recogniser(spark):
@@ -332,10 +398,10 @@ def test_golden_counts(spark):
     ship = search.in_memory(datasets.relation(spark, sf, "ship"), 12)
     assert search.combined(ship, CombinedQuery(1000, 1000, 5000000, 6000000), "nvb").count() == 59
     assert search.combined(ship, CombinedQuery(1000, 1031, 5000000, 6000000), "nvb").count() == 133
-    life = temporal.register_open_ends(datasets.relation(spark, sf, "life_open"))
-    assert temporal.search(life, 2400, 2431, 12, None, 10000000, 20000000).count() == 1292
-    here = temporal.register_open_ends(datasets.relation(spark, sf, "presence"))
-    assert temporal.search(here, 2450000, 2520000, 22, 2500000, 1, 5000).count() == 261
+    life = search.in_memory(temporal.register_open_ends(datasets.relation(spark, sf, "life_open")), 12)
+    assert temporal.search(life, 2400, 2431, None, 10000000, 20000000).count() == 1292
+    here = search.in_memory(temporal.register_open_ends(datasets.relation(spark, sf, "presence")), 22)
+    assert temporal.search(here, 2450000, 2520000, 2500000, 1, 5000).count() == 261
 
 
 def test_generated_source(spark):
