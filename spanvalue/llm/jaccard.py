@@ -286,9 +286,9 @@ def _crossings(shared: DataFrame, suffixes: DataFrame, num: int, den: int) -> Da
 
 
 def verify(pairs: DataFrame, texts: DataFrame, size: int, num: int, den: int) -> DataFrame:
-    """The pairs (a, b) of classes that reach the threshold. ``texts``: c, text."""
-    counted = pairs.withColumn("k", F.count(F.lit(1)).over(Window.partitionBy("b")))
-    salted = counted.select("a", "b", F.pmod(F.xxhash64("a"), F.ceil(F.col("k") / 512)).alias("salt"))
+    """The pairs (a, b) of classes that reach the threshold. ``texts``: c, text. ``pairs`` is stored: it is read more than once."""
+    tested = pairs.groupBy("b").agg(F.count(F.lit(1)).alias("copies")).withColumn("salts", F.ceil(F.col("copies") / 512))
+    salted = spread_join(pairs, tested, ["b"], pairs.count()).select("a", "b", F.pmod(F.xxhash64("a"), "salts").alias("salt"))
     members = salted.join(texts.withColumnRenamed("c", "a"), "a").select("b", "salt", F.lit(1).alias("role"), "a", "text")
     middles = salted.select("b", "salt").distinct().join(texts.withColumnRenamed("c", "b"), "b").select("b", "salt", F.lit(0).alias("role"), F.col("b").alias("a"), "text")
     met = middles.unionByName(members).repartition("b", "salt").sortWithinPartitions("b", "salt", "role")
