@@ -6,9 +6,10 @@ the allowed epochs) is filled, and what it leaves goes to its siblings before an
 back up. All shares are integer arithmetic, so a rerun gives the same mixture. Each leaf
 then takes whole seeded epochs, and of the next epoch's seeded order the longest prefix that fits.
 
-The prefix is found without sorting a leaf in one task: an epoch's order is cut into 4,096
-buckets by hash, bucket sums show in which bucket the prefix ends, and only that bucket is
-ordered. Sums are partially aggregated, so a source with a third of all rows is no hot key.
+The prefix is found without sorting a leaf in one task: an epoch's order is cut into 16
+buckets by hash, bucket sums show in which bucket the prefix ends, that one is cut in turn,
+and only a bucket of the last of DIGITS hexadecimal digits is ordered. Sums are partially
+aggregated, so a source with a third of all rows is no hot key.
 
 Rows that repeat an id share their place in the order and are taken or left together. Null
 domains, languages, sources and ids are values like others; null texts have no tokens and
@@ -27,6 +28,8 @@ from pyspark.sql import functions as F
 from .common import cut, spaced_words, text_of
 
 LEVELS = ("domain", "lang", "source")
+#: Digits of the hashed order by which the end of a prefix is found: a leaf has 16 buckets at each step, and a bucket at the last holds one in 65,536 of its rows.
+DIGITS = (1, 2, 3, 4)
 #: Leaves up to which the table of shares is broadcast.
 MAX_BROADCAST_LEAVES = 500_000
 
@@ -114,18 +117,27 @@ def _with_leaf(rows: DataFrame, leaf: DataFrame, small: bool) -> DataFrame:
     return rows.alias("r").join(side, same).select("r.*", *[F.col(f"f.{c}") for c in leaf.columns if c not in LEVELS])
 
 
+def _edges(rows: DataFrame, leaf: DataFrame, small: bool, digits: int) -> DataFrame:
+    """Per leaf whose next epoch does not fit whole: its row of ``leaf`` with ``edge`` and ``before`` moved on to the bucket
+    of ``digits`` hexadecimal digits in which its prefix ends. Only rows in the edge so far are counted."""
+    met = _with_leaf(rows, leaf, small).filter(F.col("place").startswith(F.col("edge")))
+    sums = met.groupBy(*LEVELS, "part", "before", F.substring("place", 1, digits).alias("bucket")).agg(F.sum("n_tokens").alias("n"))
+    upto = Window.partitionBy(*LEVELS).orderBy("bucket").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    ends = sums.withColumn("upto", F.col("before") + F.sum("n").over(upto)).filter(F.col("upto") > F.col("part"))
+    first = ends.groupBy(*LEVELS, "part").agg(F.min(F.struct("bucket", "upto", "n")).alias("m"))
+    return cut(first.select(*LEVELS, "part", F.col("m.bucket").alias("edge"), (F.col("m.upto") - F.col("m.n")).alias("before")))
+
+
 def plan(narrow: DataFrame, mixture: Mixture) -> DataFrame:
     """Per leaf: domain, lang, source, epochs and ``last``, the last place of the prefix (empty: none of it)."""
     leaf = cut(shares(narrow, mixture))
     small = leaf.count() <= MAX_BROADCAST_LEAVES
-    placed = _with_leaf(narrow, leaf.select(*LEVELS, "epochs", "part"), small).withColumn("place", _order(mixture.seed, "id"))
-    bucketed = placed.withColumn("bucket", F.substring("place", 1, 3))
-    sums = bucketed.groupBy(*LEVELS, "part", "bucket").agg(F.sum("n_tokens").alias("n"))
-    upto = Window.partitionBy(*LEVELS).orderBy("bucket").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    ends = sums.withColumn("upto", F.sum("n").over(upto)).filter(F.col("upto") > F.col("part")).groupBy(*LEVELS).agg(F.min(F.struct("bucket", "upto", "n")).alias("m"))
-    edge = ends.select(*LEVELS, F.col("m.bucket").alias("edge"), (F.col("m.upto") - F.col("m.n")).alias("before"))
-    inner = _with_leaf(bucketed, edge, small).filter(F.col("bucket") == F.col("edge"))
-    peers = inner.groupBy(*LEVELS, "part", "before", "edge", "place").agg(F.sum("n_tokens").alias("n"))
+    rows = _with_leaf(narrow, leaf.select(*LEVELS, "epochs"), small).withColumn("place", _order(mixture.seed, "id")).drop("epochs")
+    edge = leaf.select(*LEVELS, "part", F.lit("").alias("edge"), F.lit(0).cast("long").alias("before"))
+    for digits in DIGITS:
+        edge = _edges(rows, edge, small, digits)
+    inner = _with_leaf(rows, edge, small).filter(F.col("place").startswith(F.col("edge")))
+    peers = inner.groupBy(*LEVELS, "part", "before", "place").agg(F.sum("n_tokens").alias("n"))
     run = F.sum("n").over(Window.partitionBy(*LEVELS).orderBy("place").rowsBetween(Window.unboundedPreceding, Window.currentRow))
     fits = peers.withColumn("run", run + F.col("before")).filter(F.col("run") <= F.col("part")).groupBy(*LEVELS).agg(F.max("place").alias("last"))
     same = lambda x, y: F.col(f"{x}.domain").eqNullSafe(F.col(f"{y}.domain")) & F.col(f"{x}.lang").eqNullSafe(F.col(f"{y}.lang")) & F.col(f"{x}.source").eqNullSafe(F.col(f"{y}.source"))
