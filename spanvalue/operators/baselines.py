@@ -17,7 +17,7 @@ from ..plans.backbone import fork_node
 from ..plans.probes import prepare
 from ..plans.query import CombinedQuery
 from ..sources.layouts import positions
-from .search import SpanIndex, _any, combined
+from .search import SpanIndex, _any, _one_of, combined
 
 
 def full_scan(rel: DataFrame, q: CombinedQuery) -> DataFrame:
@@ -121,5 +121,5 @@ def rectangle_probes(q: CombinedQuery, bits: int, max_runs: int) -> tuple[set[in
 def spatial_segments(pieces: DataFrame, q: CombinedQuery, bits: int, max_runs: int = 32) -> DataFrame:
     """Query rectangle as runs of Z keys; every run is an intersection query on the pieces. Duplicates go. No join: nodes and ranges are literals."""
     sides, runs = rectangle_probes(q, bits, max_runs)
-    reached = F.col("node").isin(sorted(sides)) | _any("node", runs)
+    reached = _one_of("node", sorted(sides)) | _any("node", runs)
     return pieces.filter(reached & q.predicate()).select("id").distinct()

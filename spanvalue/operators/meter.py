@@ -236,16 +236,23 @@ def probes_of(scan: Scan, q_lo: int, q_hi: int, height: int) -> int:
     return len(nodes.left if scan.nodes == "left" else nodes.right)
 
 
-def profile(rel: DataFrame, queries: list[tuple], height: int, techniques: list[str], kinds: list[str]) -> DataFrame:
+def _once(kept: dict, key, make):
+    if key not in kept:
+        kept[key] = make()
+    return kept[key]
+
+
+def profile(rel: DataFrame, queries: list[tuple], height: int, techniques: list[str], kinds: list[str], kept: dict | None = None) -> DataFrame:
     """technique, q_type, q_id, branch and measures: a row for each scan of each query, also where nothing is read.
 
-    ``queries``: (q_id, q_type, q_lo, q_hi, v1, v2). A dataset is built once, whoever reads it.
+    ``queries``: (q_id, q_type, q_lo, q_hi, v1, v2). A dataset is built once, whoever reads it; with
+    ``kept`` also for later calls on the same relation.
     """
     from ..plans.shared import cut
 
-    spark = rel.sparkSession
-    rel = cut(rel.filter("lo <= hi").select("id", "value", "lo", "hi", "node"))  # read once, sorted many times
-    n = rel.count()
+    spark, kept = rel.sparkSession, {} if kept is None else kept
+    rel = _once(kept, "relation", lambda: cut(rel.filter("lo <= hi").select("id", "value", "lo", "hi", "node")))  # read once, sorted many times
+    n = _once(kept, "rows", rel.count)
     files, levels = files_for(spark, n), depth(n)
     uses: dict[tuple, list[tuple[str, str, Scan]]] = {}
     for t in techniques:
@@ -256,7 +263,7 @@ def profile(rel: DataFrame, queries: list[tuple], height: int, techniques: list[
                 uses.setdefault(key, []).append((t, kind, s))
     out = None
     for (tree, order, curve), of in uses.items():
-        data = dataset(rel, tree, LAYOUTS[curve] if curve else None, order, files)
+        data = _once(kept, (tree, order, curve), lambda tree=tree, order=order, curve=curve: dataset(rel, tree, LAYOUTS[curve] if curve else None, order, files))
         for kind in kinds:
             own = [q for q in queries if q[1] == kind]
             scans = [(t, s) for t, k, s in of if k == kind]
@@ -270,13 +277,14 @@ def profile(rel: DataFrame, queries: list[tuple], height: int, techniques: list[
     return cut(out.withColumn("cold_pages", F.col("pages") + F.col("descents")).drop("descents").coalesce(8))
 
 
-def rectangles_profile(rel: DataFrame, queries: list[tuple], fanout: int = PAGE_ENTRIES) -> DataFrame:
+def rectangles_profile(rel: DataFrame, queries: list[tuple], fanout: int = PAGE_ENTRIES, kept: dict | None = None) -> DataFrame:
     """The same for the packed tree of rectangles: pages are the leaf and directory pages whose boxes meet the query; a directory page is read cold once."""
     from ..plans.shared import cut
     from .baselines import directory, pack_rectangles, page_boxes
 
-    packed = cut(pack_rectangles(rel))
-    boxes = cut(page_boxes(packed))
+    kept = {} if kept is None else kept
+    packed = _once(kept, "leaves", lambda: cut(pack_rectangles(rel)))
+    boxes = _once(kept, "boxes", lambda: cut(page_boxes(packed)))
     q = rel.sparkSession.createDataFrame(queries, "q_id int, q_type string, q_lo long, q_hi long, v1 long, v2 long").coalesce(1)
     meets = F.expr("x1 <= q_hi AND x2 >= q_lo AND y1 <= v2 AND y2 >= v1")
     ups = directory(boxes, fanout).join(F.broadcast(q), meets).groupBy("q_type", "q_id").agg(F.count(F.lit(1)).alias("ups"))
@@ -290,14 +298,14 @@ def rectangles_profile(rel: DataFrame, queries: list[tuple], fanout: int = PAGE_
     return every.select(F.lit(RECTANGLES).alias("technique"), "q_type", "q_id", F.lit(1).alias("branch"), "n_results", "candidates", "runs", pages.alias("pages"), "skip_pages", (pages + F.col("ups")).alias("cold_pages"))
 
 
-def spatial_profile(rel: DataFrame, queries: list[tuple], bits: int, max_runs: int = 32) -> DataFrame:
+def spatial_profile(rel: DataFrame, queries: list[tuple], bits: int, max_runs: int = 32, kept: dict | None = None) -> DataFrame:
     """The same for segments on a curve: pieces in both trees of an interval index on curve space; ``n_results`` counts pieces, as duplicates are read too."""
     from .baselines import rectangle_probes, segment_pieces
 
-    spark, out = rel.sparkSession, None
+    spark, out, kept = rel.sparkSession, None, {} if kept is None else kept
     pieces = segment_pieces(rel)
     for branch, lead in ((1, ("node", "last")), (3, ("node", "first"))):
-        data = positions(pieces, [*lead, "id"])
+        data = _once(kept, ("pieces", branch), lambda lead=lead: positions(pieces, [*lead, "id"]))
         levels = depth(data.count())
 
         def run(batches: Iterator[pa.RecordBatch], branch: int = branch) -> Iterator[pa.RecordBatch]:

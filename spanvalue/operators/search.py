@@ -8,7 +8,7 @@ search of a single query shuffles.
 
 from __future__ import annotations
 
-from collections.abc import Iterable, Mapping
+from collections.abc import Callable, Iterable, Mapping
 from dataclasses import dataclass, field
 from functools import reduce
 
@@ -76,7 +76,13 @@ def open_index(spark: SparkSession, height: int, path: str | Mapping[str, str],
 
 
 def _any(column: str, runs: list[tuple[int, int]]) -> Column:
-    return reduce(lambda a, b: a | b, [F.col(column).between(a, b) for a, b in runs], F.lit(False))
+    """One of the ranges, as one parsed expression: a search has up to a hundred of them."""
+    return F.expr(" OR ".join(f"{column} BETWEEN {a} AND {b}" for a, b in runs) or "false")
+
+
+def _one_of(column: str, values: Iterable[int]) -> Column:
+    found = ", ".join(map(str, values))
+    return F.expr(f"{column} IN ({found})" if found else "false")
 
 
 def curve_runs(layout: Layout, q: CombinedQuery, nodes: NodeSets, branch: int, height: int, cap: int | None = MAX_RUNS) -> list[tuple[int, int]] | None:
@@ -100,22 +106,18 @@ def curve_runs(layout: Layout, q: CombinedQuery, nodes: NodeSets, branch: int, h
 
 @dataclass(frozen=True)
 class Branch:
-    """One scan: the tree, ranges of the leading key part (None: all), and the whole filter."""
+    """One scan: the tree, ranges of the leading key part (None: all), the terms of its filter, and how to build it."""
 
     tree: str
     ranges: list[tuple] | None
-    filter: Column
     terms: int
+    filter: Callable[[], Column]
 
 
 def branch_plan(layout: Layout, q: CombinedQuery, nodes: NodeSets, branch: int, height: int) -> Branch:
     """How a layout answers a branch."""
-    tree, own, c = {
-        1: ("hi", nodes.left, F.col("bound") >= q.q_lo),
-        2: ("lo", nodes.right, F.col("bound") <= q.q_hi),
-        3: ("lo", None, F.col("node").between(*nodes.inner)),
-    }[branch]
-    c = c if own is None else F.col("node").isin(list(own)) & c
+    tree = "hi" if branch == 1 else "lo"
+    own = {1: nodes.left, 2: nodes.right, 3: None}[branch]
     runs = curve_runs(layout, q, nodes, branch, height)
     if layout.order[0] == "node":
         ranges = [nodes.inner] if own is None else [(n, n) for n in own]
@@ -123,7 +125,16 @@ def branch_plan(layout: Layout, q: CombinedQuery, nodes: NodeSets, branch: int,
         ranges = None if q.v1 is None else [(q.v1, q.v2)]
     else:
         ranges = runs
-    return Branch(tree, ranges, c & q.value_predicate() & (F.lit(True) if runs is None else _any("key", runs)), len(own or ()) + len(runs or ()))
+
+    def condition() -> Column:
+        if own is None:
+            c = _any("node", [nodes.inner])
+        else:
+            c = _one_of("node", own) & F.expr(f"bound >= {q.q_lo}" if branch == 1 else f"bound <= {q.q_hi}")
+        c = c & q.value_predicate()
+        return c if runs is None else c & _any("key", runs)
+
+    return Branch(tree, ranges, len(own or ()) + len(runs or ()), condition)
 
 
 def branches(ix: SpanIndex, q: CombinedQuery, mix: IndexMix) -> list[DataFrame]:
@@ -132,7 +143,7 @@ def branches(ix: SpanIndex, q: CombinedQuery, mix: IndexMix) -> list[DataFrame]:
     out = []
     for k, n in enumerate((mix.left, mix.right, mix.inner), 1):
         b = branch_plan(ix.layouts[n], q, nodes, k, ix.height)
-        out.append(ix.narrowed(n, b.tree, b.ranges).filter(b.filter).select("id", "value", "node", "bound"))
+        out.append(ix.narrowed(n, b.tree, b.ranges).filter(b.filter()).select("id", "value", "node", "bound"))
     return out
 
 

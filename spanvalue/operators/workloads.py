@@ -75,28 +75,33 @@ def drawn_sql(kinds: list[str], count: int = COUNT, steps: list[tuple[int, int]]
     return " UNION ALL ".join(parts)
 
 
-def measured(rel: DataFrame, queries: list[tuple], height: int, techniques: list[str], kinds: list[str], mixes: bool = False) -> DataFrame:
+def measured(rel: DataFrame, queries: list[tuple], height: int, techniques: list[str], kinds: list[str], mixes: bool = False, kept: dict | None = None) -> DataFrame:
     """technique, q_type, q_id, branch and measures of any techniques, with those of the mixes of layouts."""
     from ..plans.shared import cut
 
     parts = []
     if plain := [t for t in techniques if t not in (RECTANGLES, SPATIAL)]:
-        parts.append(profile(rel, queries, height, plain, kinds))
+        parts.append(profile(rel, queries, height, plain, kinds, kept))
     if mixes:
         parts += [mix_pages(parts[0], n, of) for n, of in MIXES.items()]
     if RECTANGLES in techniques:
-        parts.append(rectangles_profile(rel, queries))
+        parts.append(rectangles_profile(rel, queries, kept=kept))
     if SPATIAL in techniques:
         top, v_top = extent(rel)
-        parts.append(spatial_profile(rel, queries, max(top, v_top).bit_length()))
+        parts.append(spatial_profile(rel, queries, max(top, v_top).bit_length(), kept=kept))
     return cut(reduce(DataFrame.unionByName, [p.select("technique", "q_type", "q_id", "branch", *MEASURES) for p in parts]))
 
 
+#: Sorted datasets of the relations measured in a session: an experiment measures searches on indexes, it does not build them anew.
+_KEPT: dict[tuple, dict] = {}
+
+
 def experiment(spark: SparkSession, sf_dir: str, name: str, kinds: list[str], techniques: list[str], count: int = COUNT, steps: list[tuple[int, int]] | None = None, mixes: bool = False) -> tuple[DataFrame, list[tuple]]:
     """Measures by technique, type, query and branch of one relation, and the queries."""
+    kept = _KEPT.setdefault((spark.sparkContext.applicationId, sf_dir, name), {})
     rel = relation(spark, sf_dir, name)
-    rows = drawn(rel, kinds, count, steps)
-    return measured(rel, rows, RELATIONS[name][2], techniques, kinds, mixes), rows
+    rows = drawn(kept.get("relation", rel), kinds, count, steps)
+    return measured(rel, rows, RELATIONS[name][2], techniques, kinds, mixes, kept), rows
 
 
 def by_query(measures: DataFrame) -> DataFrame:

@@ -43,12 +43,23 @@ def _written(spark: SparkSession, sf_dir: str, what: str, write: Callable[[str],
     return _PATHS[key]
 
 
+_OPENED: dict[tuple, search.SpanIndex] = {}
+
+
 def index(spark: SparkSession, sf_dir: str, name: str, *names: str) -> search.SpanIndex:
-    """The written index of a relation, with the layouts asked for. Open ends stand at their reserved nodes."""
-    rel, height = relation(spark, sf_dir, name), RELATIONS[name][2]
-    rel = temporal.register_open_ends(rel) if name in _OPEN_ENDED else rel
-    at = {n: _written(spark, sf_dir, f"index-{name}-{n}", lambda path, n=n: layouts.write_layout(rel, layouts.KNOWN[n], path, height=height)) for n in names}
-    return search.open_index(spark, height, at, names)
+    """The written index of a relation, with the layouts asked for; each is written and opened once a session. Open ends stand at their reserved nodes."""
+    height = RELATIONS[name][2]
+    parts = []
+    for n in names:
+        key = (spark.sparkContext.applicationId, sf_dir, name, n)
+        if key not in _OPENED:
+            rel = relation(spark, sf_dir, name)
+            rel = temporal.register_open_ends(rel) if name in _OPEN_ENDED else rel
+            path = _written(spark, sf_dir, f"index-{name}-{n}", lambda path, n=n, rel=rel: layouts.write_layout(rel, layouts.KNOWN[n], path, height=height))
+            _OPENED[key] = search.open_index(spark, height, path, (n,))
+        parts.append(_OPENED[key])
+    merged = lambda field: {k: v for p in parts for k, v in getattr(p, field).items()}
+    return search.SpanIndex(height, merged("trees"), merged("layouts"), merged("stored"))
 
 
 def plain_sql(name: str, q: CombinedQuery, columns: str = "id") -> str:
