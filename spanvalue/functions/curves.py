@@ -113,8 +113,12 @@ def curve_key(x: Column, y: Column, bits: int, curve: str) -> Column:
     return zorder(x, y) if curve == "z" else hilbert(x, y, bits)
 
 
-def _corner(x: int, y: int, bits: int, curve: str) -> int:
-    return z_int(x, y) if curve == "z" else int(hilbert_array(np.array([x]), np.array([y]), bits)[0])
+def _corners(squares: list[tuple[int, int, int]], bits: int, curve: str) -> list[int]:
+    """Keys of the least corners of squares."""
+    if curve == "z":
+        return [z_int(x, y) for x, y, _ in squares]
+    at = np.array(squares, dtype=np.int64).reshape(-1, 3)
+    return hilbert_array(at[:, 0], at[:, 1], bits).tolist()
 
 
 def rect_runs(x1: int, x2: int, y1: int, y2: int, bits: int, curve: str = "z", max_runs: int | None = None) -> list[tuple[int, int]]:
@@ -142,7 +146,7 @@ def rect_runs(x1: int, x2: int, y1: int, y2: int, bits: int, curve: str = "z", m
             whole += part
             break
     out: list[tuple[int, int]] = []
-    for start, size in sorted((_corner(x, y, bits, curve) >> (2 * k) << (2 * k), 1 << (2 * k)) for x, y, k in whole):
+    for start, size in sorted((c >> (2 * k) << (2 * k), 1 << (2 * k)) for c, (_, _, k) in zip(_corners(whole, bits, curve), whole, strict=True)):
         if out and out[-1][1] + 1 == start:
             out[-1] = (out[-1][0], start + size - 1)
         else:

@@ -155,7 +155,7 @@ def _holds(part: dict[str, np.ndarray], conditions: list[tuple]) -> np.ndarray:
 def _lead_ranges(scan: Scan, q: CombinedQuery, nodes: NodeSets, sides: dict, layout: Layout | None, height: int) -> list[tuple]:
     lead = scan.order[0]
     if lead == "key":
-        return curve_runs(layout, q, nodes, scan.branch, height) or [(None, None)]
+        return (curve_runs(layout, q, nodes, scan.branch, height) if scan.branch == 3 else None) or [(None, None)]
     if scan.nodes and lead == "node":
         return [(n, n) for n in sides[scan.nodes]]
     for c in (*scan.probe, *scan.match):

@@ -349,7 +349,7 @@ def _pieces(s: SparkSession, d: str) -> DataFrame:
     return s.read.parquet(_written(s, d, "pieces", write))
 
 
-_BITS = 14  # bounds and values of ship_supp up to sf 1
+_BITS = 31  # of a curve coordinate, whatever the data
 TECHNIQUES: dict[str, Callable[[SparkSession, str, CombinedQuery], DataFrame]] = {
     "luv": lambda s, d, q: baselines.bounds_first(index(s, d, "ship_supp", "c_luv"), q),
     "vlu": lambda s, d, q: baselines.value_first(index(s, d, "ship_supp", "c_vlu"), q),
