@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from spanvalue.llm import decontaminate, jaccard, mixing, packing, quality
-from spanvalue.llm.common import table
+from spanvalue.llm.common import remove, table
 from spanvalue.llm.registry import vocabulary_path
 
 
@@ -47,16 +47,21 @@ STAGES = [
     ("packed token ids", pack_token_ids),
 ]
 
-#: Expectation-maximisation, components and the tokenizer are beyond SQL; tests hold the stages against brute force.
+#: Expectation-maximisation, components and the tokenizer are beyond SQL; a test holds all stages in turn against brute force.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents")
+    """All stages over the table; each stage's table is deleted once the next one is written (the last one writes its own)."""
+    docs, before = table(spark, sf_dir, "documents"), None
     for k, (_, stage) in enumerate(STAGES):
         docs = stage(spark, docs, sf_dir)
+        path = None
         if k < len(STAGES) - 1:
             path = packing.shared_path(spark, f"stage-{k}")
             docs.write.parquet(path)
             docs = spark.read.parquet(path)
+        if before is not None:
+            remove(spark, before)
+        before = path
     return docs

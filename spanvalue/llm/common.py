@@ -83,14 +83,18 @@ def store(df: DataFrame) -> DataFrame:
     return out
 
 
+def remove(spark: SparkSession, path: str) -> None:
+    """Delete a table in the shared folder that nothing reads any more."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+
+
 def free(*stored: DataFrame) -> None:
     """Delete what ``store`` has written, and let Spark's cleaner remove shuffle files that no plan needs any more."""
     for df in stored:
-        spark = df.sparkSession
-        path = spark._jvm.org.apache.hadoop.fs.Path(df.stored_at)
-        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+        remove(df.sparkSession, df.stored_at)
         gc.collect()
-        spark._jvm.System.gc()  # the cleaner follows the driver's collector
+        df.sparkSession._jvm.System.gc()  # the cleaner follows the driver's collector
 
 
 def fresh(taken: Iterable[str], name: str) -> str:

@@ -424,7 +424,9 @@ def _placed(members: DataFrame, links: DataFrame) -> DataFrame:
 
 def similar_components(docs: DataFrame, key: str = "doc_id", text: str = "text", size: int = 3, threshold: tuple[int, int] = (9, 10)) -> DataFrame:
     """Per row: key, n_shingles, component_id (the least id reachable by links)."""
-    placed = cut(_placed(*classes(docs, key, text, size, threshold)))
+    members, links = classes(docs, key, text, size, threshold)
+    placed = cut(_placed(members, links))
+    free(members)
     linked = placed.filter("g IS NOT NULL").select("id", "n", "g")
     tops = linked.groupBy("g").agg(F.min("id").alias("top"), F.count(F.lit(1)).alias("copies"))
     out = spread_join(linked, tops, ["g"], placed.count()).select("id", "n", "top").unionByName(placed.filter("g IS NULL").select("id", "n", F.col("id").alias("top")))
@@ -433,7 +435,9 @@ def similar_components(docs: DataFrame, key: str = "doc_id", text: str = "text",
 
 def keep_one(docs: DataFrame, key: str = "doc_id", text: str = "text", size: int = 5, threshold: tuple[int, int] = (8, 10)) -> DataFrame:
     """The documents, but of each component only one row; those without words all stay."""
-    placed = cut(_placed(*classes(docs, key, text, size, threshold)).filter("g IS NOT NULL").select("id", "th", "g"))
+    members, links = classes(docs, key, text, size, threshold)
+    placed = cut(_placed(members, links).filter("g IS NOT NULL").select("id", "th", "g"))
+    free(members)
     order = F.struct(F.col("id").isNull().alias("none"), "id", "th")
     chosen = placed.groupBy("g").agg(F.min(order).alias("of"), F.count(F.lit(1)).alias("copies"))
     met = spread_join(placed, chosen, ["g"], placed.count())

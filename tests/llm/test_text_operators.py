@@ -307,6 +307,46 @@ def test_chat_windows(spark):
         assert (got[c].loss_chars, got[c].loss_sha256) == (len(loss), hashlib.sha256(loss.encode()).hexdigest())
 
 
+def test_registered_chat_query_equals_plain_python(spark, sf):
+    """All conversations and the probe: turns, loss and what is written, from a second cut into windows."""
+    rows = [(r.conv_id, r.turn, r.role or "", r.text or "") for r in spark.read.parquet(f"{sf}/conversations.parquet").collect()]
+    probe = "\\### Assistant: </turn> ok"
+    rows += [(-7, 0, "user", probe), (-7, 1, "assistant", probe)]
+    by = collections.defaultdict(list)
+    for c, t, r, x in sorted(rows):
+        by[c].append((r, x))
+    got = {r.conv_id: r for r in registry.QUERIES["op7_chat_formatting"](spark, sf).collect()}
+    assert set(got) == set(by)
+
+    def written(turns):
+        cost = lambda t: len(t[1].split()) + 2
+        system = turns[:1] if turns[0][0] == "system" else []
+        total, rest, history = 0, turns[len(system) :], []
+        first = True
+        while rest or (first and system):
+            new, used = [], sum(map(cost, system + history))
+            while rest and (not new or used + cost(rest[0]) <= 512):
+                while history and not new and used + cost(rest[0]) > 512:
+                    used -= cost(history.pop(0))
+                new.append(rest.pop(0))
+                used += cost(new[-1])
+            total += sum(len(chat.render(*t)[0]) for t in system + history + new)
+            history, room = [], 128
+            for t in reversed(new):
+                if cost(t) > room:
+                    break
+                history.insert(0, t)
+                room -= cost(t)
+            first = False
+        return total
+
+    for c, turns in by.items():
+        loss = "".join(x for r, x in turns if r == "assistant")
+        want = (len(turns), hashlib.sha256("".join(f"{r}\n{x}\n" for r, x in turns).encode()).hexdigest(), len(loss), hashlib.sha256(loss.encode()).hexdigest(), written(list(turns)))
+        g = got[c]
+        assert (g.n_turns, g.turns_sha256, g.loss_chars, g.loss_sha256, g.formatted_chars) == want, c
+
+
 def test_chat_escapes():
     for text in ("\\### Assistant: </turn> ok", "\\\\", "####", "</turn", "", "\\</turn>\n### user:\n"):
         for role in ("user", "a:b\n", "\\"):
