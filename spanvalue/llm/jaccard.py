@@ -6,12 +6,12 @@
    prefix (a set of n can only reach the threshold with one that shares one of its first
    n - ceil(t n) + 1 shingles) and a 64-cell histogram for the suffix filter.
 3. Documents with one set are one class, whatever their number.
-4. Prefix shingles of two or more classes are shared keys. In a first round every key's
-   best connected class is tested with the others of the key: pairs grow with the rows, not
-   with the square of a group. Links found so far are contracted into components.
-5. A second round tests, key by key and in blocks for large keys, every pair of *different*
-   components that passes the length, positional and suffix filters. So each pair that can
-   reach the threshold is in one component already or is verified, and none is emitted twice.
+4. Prefix shingles of two or more classes are shared keys. ``similar_components`` tests, key
+   by key and in blocks for large keys, every pair of classes that passes the length,
+   positional and suffix filters; each is verified once, and all links are counted.
+5. ``keep_one`` needs components only: a first round tests every key's best connected class with
+   the others of the key, so pairs grow with the rows, not with the square of a group. Links
+   found so far are contracted, and only pairs of *different* components are tested as in 4.
 
 Shingle sets are compared as sorted 64-bit hashes in numpy, made from position-keyed sums of
 a word's bytes (no choice of bytes cancels out at two positions, as it can in a polynomial);
@@ -423,14 +423,26 @@ def _placed(members: DataFrame, links: DataFrame) -> DataFrame:
 
 
 def similar_components(docs: DataFrame, key: str = "doc_id", text: str = "text", size: int = 3, threshold: tuple[int, int] = (9, 10)) -> DataFrame:
-    """Per row: key, n_shingles, component_id (the least id reachable by links)."""
-    members, links = classes(docs, key, text, size, threshold)
-    placed = cut(_placed(members, links))
+    """Per row: key, n_shingles, component_id (the least id reachable by links), n_links (other rows that it links with).
+
+    Every pair of classes is tested, so no link is left out. Copies are counted and never
+    paired: a row links with the copies of its class and with all rows of the linked classes.
+    """
+    members, links = classes(docs, key, text, size, threshold, contract=False)
+    filled, rows = members.filter("c IS NOT NULL").select("id", "n", "c"), members.count()
+    kinds = filled.groupBy("c").agg(F.min("id").alias("least"), F.count(F.lit(1)).alias("copies"))
+    kinds = cut(kinds.join(components(links), "c", "left").withColumn("g", F.coalesce("label", "c")).drop("label"))
+    tops = kinds.groupBy("g").agg(F.min("least").alias("top"), F.count(F.lit(1)).alias("copies"))
+    placed = spread_join(kinds.select("c", "g"), tops, ["g"], kinds.count()).select("c", "top")
+    ends = links.select(F.col("a").alias("c"), F.col("b").alias("d")).unionByName(links.select(F.col("b").alias("c"), F.col("a").alias("d")))
+    sizes = ends.groupBy("d").agg(F.count(F.lit(1)).alias("copies")).join(kinds.select(F.col("c").alias("d"), F.col("copies").alias("size")), "d")
+    others = spread_join(ends, sizes, ["d"], 2 * links.count()).groupBy("c").agg(F.sum("size").alias("others"))
+    degree = (F.col("copies") - 1 + F.coalesce("others", F.lit(0))).alias("n_links")
+    about = cut(kinds.select("c", "copies").join(placed, "c").join(others, "c", "left").select("c", "copies", "top", degree))
+    empty = members.filter("c IS NULL").select("id", "n", F.col("id").alias("top"), F.lit(0).cast("long").alias("n_links"))
+    out = cut(spread_join(filled, about, ["c"], rows).select("id", "n", "top", "n_links").unionByName(empty))
     free(members)
-    linked = placed.filter("g IS NOT NULL").select("id", "n", "g")
-    tops = linked.groupBy("g").agg(F.min("id").alias("top"), F.count(F.lit(1)).alias("copies"))
-    out = spread_join(linked, tops, ["g"], placed.count()).select("id", "n", "top").unionByName(placed.filter("g IS NULL").select("id", "n", F.col("id").alias("top")))
-    return out.select(F.col("id").alias(key), F.col("n").alias("n_shingles"), F.col("top").alias("component_id"))
+    return out.select(F.col("id").alias(key), F.col("n").alias("n_shingles"), F.col("top").alias("component_id"), "n_links")
 
 
 def keep_one(docs: DataFrame, key: str = "doc_id", text: str = "text", size: int = 5, threshold: tuple[int, int] = (8, 10)) -> DataFrame:

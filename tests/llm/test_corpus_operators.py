@@ -30,7 +30,7 @@ def words_of(text):
 
 
 def brute_roots(rows, size, num, den):
-    """Shingle sets, and the number of the component of each row."""
+    """Shingle sets, and for each row the number of its component and of its links."""
     sets = []
     for i, t in rows:
         w = words_of(t)
@@ -43,7 +43,7 @@ def brute_roots(rows, size, num, den):
             x = up[x]
         return x
 
-    posting = defaultdict(list)
+    posting, links = defaultdict(list), [0] * len(sets)
     for k, (_, s) in enumerate(sets):
         for g in s:
             posting[g].append(k)
@@ -51,21 +51,23 @@ def brute_roots(rows, size, num, den):
         for j, both in Counter(j for g in s for j in posting[g] if j < k).items():
             if den * both >= num * (len(s) + len(sets[j][1]) - both):
                 up[root(k)] = root(j)
-    return [s for _, s in sets], [root(k) for k in range(len(sets))]
+                links[k] += 1
+                links[j] += 1
+    return [s for _, s in sets], [root(k) for k in range(len(sets))], links
 
 
 def brute_components(rows, size, num, den):
-    sets, roots = brute_roots(rows, size, num, den)
+    sets, roots, links = brute_roots(rows, size, num, den)
     top = {}
     for (i, _), g in zip(rows, roots, strict=True):
         if i is not None:
             top[g] = min(i, top.get(g, i))
-    return sorted(repr((i, len(s), top.get(g, i) if s else i)) for (i, _), s, g in zip(rows, sets, roots, strict=True))
+    return sorted(repr((i, len(s), top.get(g, i) if s else i, n)) for (i, _), s, g, n in zip(rows, sets, roots, links, strict=True))
 
 
 def brute_keep_one(rows, size, num, den):
     """The rows that stay: of each component the least id (null last)."""
-    sets, roots = brute_roots(rows, size, num, den)
+    sets, roots, _ = brute_roots(rows, size, num, den)
     best = {}
     for k, ((i, _), s, g) in enumerate(zip(rows, sets, roots, strict=True)):
         if s and (g not in best or (i is None, i or 0) < (rows[best[g]][0] is None, rows[best[g]][0] or 0)):
@@ -125,7 +127,7 @@ def test_jaccard_on_text_ids_and_empty_tables(spark):
 def test_rows_that_share_an_id_are_rows_of_their_own(spark):
     rows = [(1, "a b c d e"), (1, "v w x y z"), (2, "v w x y z"), (3, "a b c d e"), (None, "v w x y z"), (None, "q r s t u"), (None, "q r s t u")]
     frame = spark.createDataFrame(rows, "doc_id long, text string")
-    assert got(jaccard.similar_components(frame)) == sorted(map(repr, [(1, 3, 1), (1, 3, 1), (2, 3, 1), (3, 3, 1), (None, 3, 1), (None, 3, None), (None, 3, None)]))
+    assert got(jaccard.similar_components(frame)) == sorted(map(repr, [(1, 3, 1, 1), (1, 3, 1, 2), (2, 3, 1, 2), (3, 3, 1, 1), (None, 3, 1, 2), (None, 3, None, 1), (None, 3, None, 1)]))
     assert got(jaccard.keep_one(frame)) == sorted(map(repr, [(1, "a b c d e"), (1, "v w x y z"), (None, "q r s t u")]))
 
 
