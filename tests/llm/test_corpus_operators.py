@@ -131,6 +131,16 @@ def test_rows_that_share_an_id_are_rows_of_their_own(spark):
     assert got(jaccard.keep_one(frame)) == sorted(map(repr, [(1, "a b c d e"), (1, "v w x y z"), (None, "q r s t u")]))
 
 
+def test_links_of_a_group_are_counted_without_a_row_a_pair(spark, monkeypatch):
+    base, tested = [f"w{k}" for k in range(100)], []
+    rows = [(i, " ".join([*base[:50], f"x{i}", *base[51:]])) for i in range(120)]
+    whole = jaccard._verified
+    monkeypatch.setattr(jaccard, "_verified", lambda pairs, *rest: (tested.append(pairs.count()), whole(pairs, *rest))[1])
+    found = jaccard.similar_components(spark.createDataFrame(rows, "doc_id long, text string"), threshold=(9, 10))
+    assert got(found) == brute_components(rows, 3, 9, 10) and {r.n_links for r in found.collect()} == {119}
+    assert sum(tested) < 4 * len(rows)  # 7,140 pairs link
+
+
 def test_all_links(spark):
     rows = [(i, t) for i, t in near_copies() if i is not None and i < 60]
     frame = spark.createDataFrame(rows, "doc_id long, text string")
