@@ -356,3 +356,16 @@ def test_chat_escapes():
 
 def test_piece_symbols():
     assert len(set(bpe.byte_symbols().values())) == 256
+
+
+def test_encoder_asks_the_library_once_a_fresh_chunk():
+    from spanvalue import _tokenizer_assets
+
+    e = bpe.CachedEncoder(_tokenizer_assets.path("byte_bpe_50k.json"))
+    texts = ["Ab c,d  e\n f \n", "x\n\ny z ", " lead <|endoftext|>", "It's \u00e9\u00e8 c,d " + "q" * 90 + " end\t", "", "\x1c a\x1c b"]
+    asked, library = [], e._library
+    e._library = lambda some: (asked.append(len(some)), library(some))[1]
+    for _ in range(2):
+        assert [np.frombuffer(x, "<u4").tolist() for x in e.encode(texts)] == [e.library.encode(t, add_special_tokens=False).ids for t in texts]
+    assert len(asked) == 4 and "c,d" in e.of_chunk and not any("q" * 90 in c for c in e.of_chunk)  # a batch once, and the text with a special string
+    assert not any(c == " c" or c == ",d" for c in e.of_piece)
