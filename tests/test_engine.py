@@ -213,6 +213,9 @@ def test_joins_of_whole_relations_equal_brute_force(spark, sf):
     near = lambda x, y: meet(x, y) and x[4] is not None and y[4] is not None and abs(x[4] - y[4]) < 6
     pairs = Counter((r.id_a, r.id_b) for r in batch.overlap_value_join(rel, other, 6, 16).collect())
     assert pairs == Counter((x[0], y[0]) for x in mine for y in theirs if near(x, y))
+    for cell in (16, 300, None):  # the same pairs, counted and never made
+        assert got(batch.overlap_value_counts(rel, other, 6, cell)) == by_id(near)
+        assert got(batch.overlap_value_counts(rel, other, None, cell)) == by_id(meet)
     # registered queries: whole relations, not slices
     found = registry.QUERIES
     supp, life, ship = ([(r.id, r.lo, r.hi, None, r.value) for r in datasets.relation(spark, sf, n).collect()] for n in ("ship_supp", "life", "ship"))
@@ -229,6 +232,40 @@ def test_joins_of_whole_relations_equal_brute_force(spark, sf):
     assert got(found["join_interval_value"](spark, sf)) == over(ship, ship, lambda x, lo, hi, v: (x[1] <= hi) & (x[2] >= lo) & (abs(x[4] - v) < 500000))
 
 
+def test_joins_of_whole_relations_make_no_pair(spark, sf, monkeypatch):
+    r = np.random.default_rng(2)
+    for n in (0, 1, 7, 64, 1000):
+        x, y, px, py = (r.integers(0, 50, k) for k in (n, n, 90, 90))
+        assert batch.dominated(x, y, px, py).tolist() == [int(((x <= a) & (y <= b)).sum()) for a, b in zip(px, py, strict=True)]
+    _, rel = spans(spark)
+    whole = sorted(map(tuple, batch.overlap_value_counts(rel, rel, 6).collect()))
+    monkeypatch.setattr(batch, "PROBES", 8)  # a cell in many parts
+    assert sorted(map(tuple, batch.overlap_value_counts(rel, rel, 6).collect())) == whole
+    monkeypatch.setattr(batch, "overlap_value_join", None)
+    monkeypatch.setattr(batch, "overlap_join", None)
+    for name in ("join_interval_value", "join_interval_pairs"):
+        assert registry.QUERIES[name](spark, sf).count() > 0
+
+
+def test_a_large_build_side_is_not_broadcast(spark, sf, monkeypatch):
+    from spanvalue.operators import relational
+
+    plan = lambda: registry.QUERIES["join_broadcast"](spark, sf)._jdf.queryExecution().executedPlan().toString()
+    small, want = plan(), sorted(map(tuple, registry.QUERIES["join_broadcast"](spark, sf).collect()))
+    monkeypatch.setattr(relational, "MAX_BROADCAST_ROWS", 10)
+    assert "BroadcastHashJoin" in small and "BroadcastHashJoin" not in plan()
+    assert sorted(map(tuple, registry.QUERIES["join_broadcast"](spark, sf).collect())) == want
+
+
+def test_standing_spans_are_stabbed_once_a_point(spark, sf):
+    found = registry.QUERIES["stream_stab"](spark, sf)
+    assert all("run=" in f for f in found.inputFiles())  # a run a micro-batch, no running state
+    depth = Counter(r.n for r in found.collect())
+    days = datasets.table(spark, sf, "events").filter("event_type = 'purchase'").select((F.datediff("ts", F.lit("2024-01-01").cast("date")) * 80 + 1).alias("p"))
+    want = Counter(r.n for r in days.withColumn("k", F.monotonically_increasing_id()).join(datasets.relation(spark, sf, "ship_supp"), (F.col("lo") <= F.col("p")) & (F.col("hi") >= F.col("p"))).groupBy("k").agg(F.count("*").alias("n")).collect())
+    assert depth == want
+
+
 def test_dyadic_cover():
     for a in range(1, 64):
         for b in range(a, 64):
