@@ -132,14 +132,25 @@ def indexed(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def stabbed(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Standing spans stabbed by events: an equi-join on the nodes of each event's root path; per event the number of spans."""
+    """Standing spans stabbed by events; per event the number of spans. Equal spans stand once, with
+    their number, and a micro-batch stabs each of its points once, by an equi-join on the nodes of
+    its root path, so its work does not grow with events times spans. A batch that is tried again
+    overwrites its own run."""
     from ..plans.backbone import root_path
+    from ..plans.shared import cut
 
     day = F.datediff("ts", F.lit("2024-01-01").cast("date")) * 80 + 1
     points = events(spark, sf_dir).filter("event_type = 'purchase'").select("event_id", day.cast("long").alias("p"))
-    probes = points.select("event_id", "p", F.explode(root_path(F.col("p"), 12)).alias("node"))
-    spans = relation(spark, sf_dir, "ship_supp").select("lo", "hi", "node")
-    return drain_complete(probes.join(spans, "node").filter("lo <= p AND hi >= p").groupBy("event_id").agg(F.count(F.lit(1)).alias("n")))
+    spans = cut(relation(spark, sf_dir, "ship_supp").groupBy("node", "lo", "hi").agg(F.count(F.lit(1)).alias("m")))
+    base, state = new_path(spark, "stream-stabs"), new_path(spark, "stream-state")
+
+    def stab(batch: DataFrame, n: int) -> None:
+        probes = batch.select("p").distinct().select("p", F.explode(root_path(F.col("p"), 12)).alias("node"))
+        depth = spans.join(probes, "node").filter("lo <= p AND hi >= p").groupBy("p").agg(F.sum("m").alias("n"))
+        batch.join(depth, "p").select("event_id", "n").write.mode("overwrite").parquet(f"{base}/run={n}")
+
+    points.writeStream.foreachBatch(stab).option("checkpointLocation", state).trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema("event_id long, n long").parquet(base).select("event_id", "n")
 
 
 def joined(spark: SparkSession, sf_dir: str) -> DataFrame:
