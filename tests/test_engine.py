@@ -266,6 +266,18 @@ def test_standing_spans_are_stabbed_once_a_point(spark, sf):
     assert depth == want
 
 
+def test_measured_datasets_do_not_stay_on_disk(spark, sf):
+    import pathlib
+
+    from spanvalue.plans.shared import folder
+
+    root = pathlib.Path(folder(spark).removeprefix("file:"))
+    taken = lambda: sum(f.stat().st_size for f in root.rglob("*") if f.is_file())
+    before = taken()
+    assert workloads.figure(spark, sf, "uniform", "RI", 3, ["nvb"]).count() == 3
+    assert taken() - before < 100_000 and not list(root.glob("stored-*"))
+
+
 def test_dyadic_cover():
     for a in range(1, 64):
         for b in range(a, 64):
