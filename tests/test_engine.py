@@ -463,3 +463,25 @@ def test_rejects_and_empty(spark):
     assert {r.id: r.reason for r in layouts.rejects(rel).collect()} == {"null": "no lower bound", "nohi": "no upper bound", "bad": "ends before it starts", "noval": "no value"}
     assert search.combined(search.in_memory(rel.limit(0), 8), CombinedQuery(1, 255, 0, 9), "nvb").count() == 0
     assert domain.infer(rel) == domain.SpanDomain(0, 1, 8)
+
+
+def test_measures_write_no_sorted_dataset(spark, sf, monkeypatch):
+    """Orders are measured from shuffled ranges: what is written is a few rows a range and query, and ranges do not change a measure."""
+    from spanvalue.plans import shared
+
+    rel = datasets.relation(spark, sf, "ship_supp")
+    sizes, real = [], shared.stored
+
+    def spy(df):
+        out = real(df)
+        sizes.append(out.count())
+        return out
+
+    monkeypatch.setattr(shared, "stored", spy)
+    rows, found = workloads.query_rows(2500, ["RI"], 5, 25, 10, 100), []
+    for entries in (1500, 10**6):
+        monkeypatch.setattr(layouts, "BIN_ENTRIES", entries, raising=False)
+        made = workloads.measured(rel, rows, 12, ["nvb", "intersection", meter.RECTANGLES], ["RI"])
+        found.append(sorted(map(tuple, made.collect())))
+    assert found[0] == found[1]
+    assert max(sizes) < rel.count() // 4
