@@ -485,3 +485,17 @@ def test_measures_write_no_sorted_dataset(spark, sf, monkeypatch):
         found.append(sorted(map(tuple, made.collect())))
     assert found[0] == found[1]
     assert max(sizes) < rel.count() // 4
+
+
+def test_contracts_tables_and_models_come_from_given_tables(spark, sf):
+    import duckdb
+
+    con = duckdb.connect()
+    for t in ("orders", "lineitem"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
+    for n in ("contracts_registered", "contracts_prepare", "contracts_intersect", "contracts_combined", "ddl_table", "ddl_view", "model_runs"):
+        assert "lineitem" in registry.ORACLES[n], n
+        found = registry.QUERIES[n](spark, sf)
+        want = con.execute(f"SELECT {', '.join(found.columns)} FROM ({registry.ORACLES[n]}) x").fetchall()
+        assert want and sorted(map(tuple, found.collect())) == sorted(want), n
+    assert registry._counted(spark, sf) != (10, 20, 30, 40, 5) and registry.QUERIES["model_runs_curve"](spark, sf).count() == 32
