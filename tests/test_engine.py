@@ -499,3 +499,29 @@ def test_contracts_tables_and_models_come_from_given_tables(spark, sf):
         want = con.execute(f"SELECT {', '.join(found.columns)} FROM ({registry.ORACLES[n]}) x").fetchall()
         assert want and sorted(map(tuple, found.collect())) == sorted(want), n
     assert registry._counted(spark, sf) != (10, 20, 30, 40, 5) and registry.QUERIES["model_runs_curve"](spark, sf).count() == 32
+
+
+def test_spatial_pieces_that_no_query_reads_are_not_written(spark, sf, monkeypatch):
+    """Pieces of arrays are the pieces of the relation, and their measures those over the whole sorted list."""
+    from spanvalue.plans import shared
+
+    rel = datasets.relation(spark, sf, "uniform")
+    rows = sorted((r.node, r.first, r.last, r.id, r.lo, r.hi, r.value) for r in baselines.segment_pieces(rel).collect())
+    seg = rel.select("id", "lo", "hi", "value").toPandas()
+    of, first, last, node = baselines.pieces_of(*(seg[c].to_numpy() for c in ("lo", "hi", "value")))
+    assert sorted(zip(node.tolist(), first.tolist(), last.tolist(), seg["id"].to_numpy()[of].tolist(), strict=True)) == [r[:4] for r in rows]
+    sizes, real = [], shared.stored
+    monkeypatch.setattr(shared, "stored", lambda df: (out := real(df), sizes.append(out.count()))[0])
+    monkeypatch.setattr(layouts, "BIN_ENTRIES", 50, raising=False)
+    queries = workloads.query_rows(33554431, ["RI"], 3, 2_000_000, 2_000_000)
+    got = {(r.q_id, r.branch): r for r in meter.spatial_profile(rel, queries, 25).collect()}
+    for i, _, q_lo, q_hi, v1, v2 in queries:
+        sides, runs = baselines.rectangle_probes(CombinedQuery(q_lo, q_hi, v1, v2), 25, 32)
+        for branch, order in ((1, lambda r: (r[0], r[2], r[3])), (3, lambda r: (r[0], r[1], r[3]))):
+            ok = (lambda n: n in sides) if branch == 1 else (lambda n: any(a <= n <= b for a, b in runs))
+            read = [(p, r) for p, r in enumerate(sorted(rows, key=order)) if ok(r[0])]
+            hit = [p for p, r in read if r[4] <= q_hi and r[5] >= q_lo and v1 <= r[6] <= v2]
+            r = got[i, branch]
+            assert (r.candidates, r.pages, r.n_results, r.skip_pages) == (len(read), len({p // 256 for p, _ in read}), len(hit), len({p // 256 for p in hit}))
+            assert r.runs == sum(p - 1 not in set(hit) for p in hit)
+    assert max(sizes) < len(rows) // 4
