@@ -525,3 +525,20 @@ def test_spatial_pieces_that_no_query_reads_are_not_written(spark, sf, monkeypat
             assert (r.candidates, r.pages, r.n_results, r.skip_pages) == (len(read), len({p // 256 for p, _ in read}), len(hit), len({p // 256 for p in hit}))
             assert r.runs == sum(p - 1 not in set(hit) for p in hit)
     assert max(sizes) < len(rows) // 4
+
+
+def tied(spark, sf, tmp_path):
+    """A folder with 40 copies of the shipments, so that every island begins with equal spans, and its islands."""
+    items = datasets.table(spark, sf, "lineitem")
+    items.crossJoin(spark.range(40).select(F.col("id").alias("copy"))).repartition(7).drop("copy").write.parquet(f"{tmp_path}/lineitem.parquet")
+    want, last = [], None
+    for value, lo, hi in sorted({(r.value, r.lo, r.hi) for r in datasets.relation(spark, sf, "ship_supp").collect()}):
+        if value != last or lo > want[-1][3] + 1:
+            want.append([value, 1 if value != last else want[-1][1] + 1, lo, hi])
+        want[-1][3], last = max(want[-1][3], hi), value
+    return str(tmp_path), sorted(map(tuple, want))
+
+
+def test_islands_hold_where_each_begins_with_equal_spans(spark, sf, tmp_path):
+    folder, want = tied(spark, sf, tmp_path)
+    assert sorted(map(tuple, registry.QUERIES["coalesce_spans"](spark, folder).collect())) == want
