@@ -542,3 +542,11 @@ def tied(spark, sf, tmp_path):
 def test_islands_hold_where_each_begins_with_equal_spans(spark, sf, tmp_path):
     folder, want = tied(spark, sf, tmp_path)
     assert sorted(map(tuple, registry.QUERIES["coalesce_spans"](spark, folder).collect())) == want
+
+
+def test_covered_days_hold_where_islands_begin_with_equal_spans(spark, sf, tmp_path):
+    folder, islands = tied(spark, sf, tmp_path)
+    want = Counter()
+    for value, _, lo, hi in islands:
+        want[value] += hi - lo + 1
+    assert {r.value: r.days for r in registry.QUERIES["coverage_length"](spark, folder).collect()} == want
