@@ -257,6 +257,23 @@ def test_a_large_build_side_is_not_broadcast(spark, sf, monkeypatch):
     assert sorted(map(tuple, registry.QUERIES["join_broadcast"](spark, sf).collect())) == want
 
 
+def test_a_large_build_side_is_broadcast_in_blocks(spark, sf, monkeypatch):
+    """Whatever its size, the build side is broadcast: in blocks that hold each order once."""
+    from spanvalue.operators import relational
+
+    orders, items = datasets.table(spark, sf, "orders"), datasets.table(spark, sf, "lineitem")
+    rows = lambda made: sorted(map(tuple, made.collect()))
+    want = rows(registry.QUERIES["join_sort_merge"](spark, sf))
+    for most in (10**6, 1500, 400):
+        monkeypatch.setattr(relational, "MAX_BROADCAST_ROWS", most)
+        made = relational.broadcast_blocks(orders, items)
+        assert len(made) == -(-orders.count() // most)
+        for part in made:
+            assert "BroadcastHashJoin" in part._jdf.queryExecution().executedPlan().toString()
+        assert sum(r.n for part in made for r in part.collect()) == items.count()
+        assert rows(registry.QUERIES["join_broadcast"](spark, sf)) == want
+
+
 def test_standing_spans_are_stabbed_once_a_point(spark, sf):
     found = registry.QUERIES["stream_stab"](spark, sf)
     assert all("run=" in f for f in found.inputFiles())  # a run a micro-batch, no running state
