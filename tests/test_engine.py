@@ -482,6 +482,24 @@ def test_rejects_and_empty(spark):
     assert domain.infer(rel) == domain.SpanDomain(0, 1, 8)
 
 
+def test_shares_are_ranked_without_a_sort(spark, sf, monkeypatch):
+    """Sizes measure all shares by ranks, in blocks of queries, and shuffle no order; measures are those of sorted orders."""
+    from spanvalue.operators import ranks
+
+    monkeypatch.setattr(ranks, "MAX_MARKS", 30)
+    _, rel = spans(spark)
+    kinds, shares = workloads.KINDS, [F.col("lo") % 2 == 0, None]
+    queries = [[(i, k, a, a if k[1] == "S" else a + 25, v, v if k[0] == "V" else v + 9) for k in kinds for i, (a, v) in enumerate(((40, 7), (100, 3), (1, 12)), j)] for j in (1, 5)]
+    of = ["c_luv", "c_vlu", "intersection", "vnb", "nvb", "n_vb_z", "nv_b_z"]
+    columns = ("technique", "q_type", "q_id", "branch", *meter.MEASURES)
+    made = ranks.shares_profile(rel, shares, queries, 8, of).collect()
+    for j, own in enumerate(shares):
+        want = meter.profile(rel if own is None else rel.filter(own), queries[j], 8, of, kinds).collect()
+        assert sorted(tuple(r[c] for c in columns) for r in made if r.share == j) == sorted(tuple(r[c] for c in columns) for r in want)
+    monkeypatch.setattr(meter, "ranges_in_order", None)
+    assert workloads.sizes(spark, sf, "uniform", "RI", ["nvb", "n_vb_z"], 3).count() == 3 * (2 + len(workloads.MIXES) - sum(not {"nvb", "n_vb_z"} & set(m) for m in workloads.MIXES.values()))
+
+
 def test_measures_write_no_sorted_dataset(spark, sf, monkeypatch):
     """Orders are measured from shuffled ranges: what is written is a few rows a range and query, and ranges do not change a measure."""
     from spanvalue.plans import shared
